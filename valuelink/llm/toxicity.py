@@ -56,7 +56,7 @@ def ftrl(rows: list[tuple[np.ndarray, int]], epochs: int, alpha: float, beta: fl
     return weights(np.arange(size))
 
 
-def train(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", folds: int = 5, max_train: int = 20_000, epochs: int = 3, alpha: float = 0.1, beta: float = 1.0, l1: float = 1.0, l2: float = 1.0) -> dict[int, float]:
+def train(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", folds: int = 5, max_train: int = 20_000, epochs: int = 6, alpha: float = 1.0, beta: float = 1.0, l1: float = 10.0, l2: float = 1.0) -> dict[int, float]:
     """Weights by feature, learned from labelled rows whose crc32(doc_id) mod ``folds`` is not 0.
 
     Null labels and ids are passed over; of several labels of one doc_id the largest holds. Without any
