@@ -44,10 +44,20 @@ def ship(spark: SparkSession) -> None:
     sc._valuelink_shipped = True
 
 
-def documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Only (doc_id, text) of any frame, null text as empty; further columns cannot clash with ours."""
+def documents(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", rest: bool = False) -> DataFrame:
+    """(doc_id, text) of any frame, null text as empty; further columns are left or packed into ``rest``, so none can clash."""
     ship(df.sparkSession)
-    return df.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    own = [F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")]
+    if rest:
+        others = [F.col(f"`{c}`") for c in df.columns if c not in (id_col, text_col)]
+        own.append(F.struct(*others).alias("rest") if others else F.lit(True).alias("rest"))
+    return df.select(*own)
+
+
+def like(df: DataFrame, model: DataFrame, text: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The columns of ``model`` from (doc_id, the named text, rest); n_chars follows the text."""
+    made = {id_col: F.col("doc_id"), text_col: F.col(text), "n_chars": F.length(text).cast("long")}
+    return df.select(*[(made[c] if c in made else F.col(f"rest.`{c}`")).alias(c) for c in model.columns])
 
 
 def keyed(df: DataFrame) -> DataFrame:

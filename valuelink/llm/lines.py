@@ -56,16 +56,17 @@ def drop_bitmaps(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> Dat
     return word.groupBy("doc_id", "k").agg(F.array_sort(F.collect_list(F.struct("idx", "bits"))).alias("words"), F.sum(F.bit_count("bits")).alias("n_dropped"))
 
 
-def drop_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> DataFrame:
+def drop_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3, rest: bool = False) -> DataFrame:
     """(doc_id, text, n_lines, n_dropped, kept) for every row; kept is the text without the dropped lines.
 
+    With ``rest`` the other columns come along, packed in a struct of that name.
     Null and empty texts hold one empty line. Rows with a null doc_id count as one document before all
     others; equal rows come out equal; an empty table gives no rows.
     """
-    d = keyed(documents(docs))
+    d = keyed(documents(docs, rest=rest))
     b = drop_bitmaps(docs, min_chars, min_docs).withColumnsRenamed({"doc_id": "b_id", "k": "b_k"})
     j = d.join(b, (F.coalesce("doc_id", F.lit(NULL_ID)) == F.col("b_id")) & (F.col("k") == F.col("b_k")), "left")
     mask = F.expr(
         f"cast(array_join(transform(words, (e, i) -> concat(repeat('0', {BITS} * (e.idx - coalesce(get(words, i - 1).idx, -1) - 1)), rpad(reverse(bin(e.bits)), {BITS}, '0'))), '') as binary)"
     )
-    return j.withColumn("mask", mask).withColumn("lines", F.split("text", "\n")).select("doc_id", "text", F.size("lines").cast("long").alias("n_lines"), F.coalesce("n_dropped", F.lit(0)).cast("long").alias("n_dropped"), F.when(F.col("words").isNull(), F.col("text")).otherwise(F.expr("array_join(filter(lines, (x, i) -> coalesce(substring(mask, i + 1, 1) <> X'31', true)), '\n')")).alias("kept"))
+    return j.withColumn("mask", mask).withColumn("lines", F.split("text", "\n")).select("doc_id", "text", F.size("lines").cast("long").alias("n_lines"), F.coalesce("n_dropped", F.lit(0)).cast("long").alias("n_dropped"), F.when(F.col("words").isNull(), F.col("text")).otherwise(F.expr("array_join(filter(lines, (x, i) -> coalesce(substring(mask, i + 1, 1) <> X'31', true)), '\n')")).alias("kept"), *["rest"] * rest)

@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, fingerprints, lines, packing, simhash, substring, toxicity, vectors, warc
-from .common import read
+from . import bpe, fingerprints, lines, mixing, packing, simhash, substring, toxicity, vectors, warc
+from .common import documents, read
 
 
 def tokenizer_path(name: str) -> str:
@@ -60,7 +60,15 @@ def op9_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip(read(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"))
 
 
-QUERIES = {f.__name__: f for f in (op1_packing, op2_toxicity, op3_fingerprints, op4_substring_dedup, op5_line_dedup, op6_simhash, op7_vectors, op8_warc, op9_bpe)}
+def op10_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read(spark, sf_dir, "documents").select("doc_id", "text")
+    held = fold_of(F.col("doc_id"), 7) == 2
+    model, counts = mixing.train(documents(docs.where(~held)))
+    scored = mixing.score(docs, model, counts)
+    return scored.select("doc_id", held.alias("held_out"), "n_tokens", "n_known", F.lit(model.total).cast("long").alias("train_tokens"), "base_score", "score", "bits_per_byte")
+
+
+QUERIES = {f.__name__: f for f in (op1_packing, op2_toxicity, op3_fingerprints, op4_substring_dedup, op5_line_dedup, op6_simhash, op7_vectors, op8_warc, op9_bpe, op10_lm_score)}
 
 ORACLE_SQL = {
     "op5_line_dedup": r"""

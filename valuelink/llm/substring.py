@@ -98,18 +98,20 @@ def removal_intervals(docs: DataFrame, window: int = 50) -> DataFrame:
     ``whole`` marks copies of a document with a smaller id, which lose every word. Documents that lose nothing
     do not appear; a null doc_id counts as NULL_ID, smaller than all others.
     """
-    return _removals(_dealt(docs), window)
+    return _removals(_dealt(docs), window).withColumn("doc_id", F.nullif("doc_id", F.lit(NULL_ID)))
 
 
-def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
+def remove_repeats(docs: DataFrame, window: int = 50, rest: bool = False) -> DataFrame:
     """(doc_id, text, n_words, n_removed, kept) for every row; kept words are joined by one space.
 
+    With ``rest`` the other columns come along, packed in a struct of that name.
     Null text has no words; texts of under ``window`` words lose none. Rows that share a doc_id count as one
     document (their windows do not remove each other); equal rows come out equal.
     """
-    d = _dealt(docs)
-    r = _removals(d, window).withColumnsRenamed({"doc_id": "r_id", "k": "r_k"})
-    j = d.join(r, (F.col("doc_id") == F.col("r_id")) & (F.col("k") == F.col("r_k")), "left").select("doc_id", "text", "whole", "intervals")
+    d = _dealt(docs, rest)
+    r = _removals(d.drop("rest"), window).withColumnsRenamed({"doc_id": "r_id", "k": "r_k"})
+    j = d.join(r, (F.col("doc_id") == F.col("r_id")) & (F.col("k") == F.col("r_k")), "left").select("doc_id", "text", "whole", "intervals", *["rest"] * rest)
+    also = f", rest {j.schema['rest'].dataType.simpleString()}" if rest else ""
 
     def rows(batch):
         n_words, n_removed, kept = [], [], []
@@ -123,14 +125,14 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
             n_words.append(len(words))
             n_removed.append(len(words) - len(stay))
             kept.append(b" ".join(stay).decode())
-        return [batch.column(0), batch.column(1), n_words, n_removed, kept]
+        return [batch.column(0), batch.column(1), n_words, n_removed, kept, *batch.columns[4:]]
 
-    return map_batches(j, rows, "doc_id long, text string, n_words long, n_removed long, kept string").withColumn("doc_id", F.nullif("doc_id", F.lit(NULL_ID)))
+    return map_batches(j, rows, "doc_id long, text string, n_words long, n_removed long, kept string" + also).withColumn("doc_id", F.nullif("doc_id", F.lit(NULL_ID)))
 
 
-def _dealt(docs: DataFrame) -> DataFrame:
+def _dealt(docs: DataFrame, rest: bool = False) -> DataFrame:
     """Texts dealt out by document once; the exchange is shared by every later use in the same plan."""
-    d = keyed(documents(docs)).withColumn("doc_id", F.coalesce("doc_id", F.lit(NULL_ID)))
+    d = keyed(documents(docs, rest=rest)).withColumn("doc_id", F.coalesce("doc_id", F.lit(NULL_ID)))
     return d.repartition(partitions(docs.sparkSession), "doc_id", "k")
 
 

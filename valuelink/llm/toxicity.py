@@ -81,18 +81,20 @@ def train(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", folds: i
     return {r.i: r.w for r in rows.mapInArrow(learn, "i long, w double").collect()}
 
 
-def score(docs: DataFrame, model: dict[int, float]) -> DataFrame:
-    """(doc_id, text, score) for every row, empty and null texts too."""
+def score(docs: DataFrame, model: dict[int, float], rest: bool = False) -> DataFrame:
+    """(doc_id, text, score) for every row, empty and null texts too; with ``rest`` the other columns come along."""
     w = np.zeros((1 << BITS) + 1)
     for i, x in model.items():
         w[i] = x
     sent = docs.sparkSession.sparkContext.broadcast(w)
+    d = documents(docs, rest=rest)
+    also = f", rest {d.schema['rest'].dataType.simpleString()}" if rest else ""
 
     def rows(batch):
         w, out = sent.value, []
         for t in batch.column("text").to_pylist():
             f = features(t)
             out.append(w[-1] + w[np.unique(f[w[f] != 0])].sum())
-        return [batch.column("doc_id"), batch.column("text"), 1 / (1 + np.exp(-np.clip(np.array(out), -35, 35)))]
+        return [batch.column("doc_id"), batch.column("text"), 1 / (1 + np.exp(-np.clip(np.array(out), -35, 35))), *batch.columns[2:]]
 
-    return map_batches(documents(docs), rows, "doc_id long, text string, score double")
+    return map_batches(d, rows, "doc_id long, text string, score double" + also)
