@@ -29,6 +29,7 @@ from pyspark.sql import functions as F
 from .common import arrow_schema, cut, documents, ship
 
 VOCABULARY = 131_072
+LEAST_COUNT = 3
 SLOT_BITS = 20
 WORD_CONTEXTS, SPELL_CONTEXTS = 3, 2
 GATES = 16
@@ -237,7 +238,7 @@ def train(train_docs: DataFrame, vocabulary: int = VOCABULARY) -> tuple[Model, D
     counts = cut(count_words(train_docs))
     sums = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
     n_docs = train_docs.count()
-    top = counts.orderBy(F.desc("n"), "h").limit(vocabulary).toPandas()
+    top = counts.where(F.col("n") >= LEAST_COUNT).orderBy(F.desc("n"), "h").limit(vocabulary).toPandas()  # rarer words teach escape and spelling
     letters = _letters(train_docs)
     coder = Coder(top["h"].to_numpy(np.int64), top["n"].to_numpy(np.int64), n_docs, int(sums.n) - int(top["n"].sum()), letters)
     tables, mixers = _learn(train_docs, coder)
