@@ -34,9 +34,9 @@ SLOT_BITS = 20
 WORD_CONTEXTS, SPELL_CONTEXTS = 3, 2
 GATES = 16
 MAP_STEPS = 32
-#: Of so many steps one teaches the weights, the others only the counts.
-TEACH_EVERY = 8
-CHUNK = 60_000
+#: Words (a quarter as many spelled ones) that are counted at once. A task begins with small steps that double
+#: GROW times; of every later step one bit in TEACH_SHARE also teaches the weights, all bits are counted.
+CHUNK, GROW, TEACH_SHARE = 60_000, 5, 8
 BLOCKS = 64
 TINY = 1 / 4096
 
@@ -281,23 +281,28 @@ def _learn(train_docs: DataFrame, coder: Coder) -> tuple[list[np.ndarray], list[
 
         def take(which: int, bits):
             _, gate, at, bit = bits
+            n = len(bit) if step[which] < GROW else len(bit) // TEACH_SHARE
+            odds = np.stack([log_odds(t[s[:n]]) for t, s in zip(tables[which], at, strict=True)])
+            mixers[which].learn(odds, gate[:n], bit[:n])
+            taught[which] += n
             step[which] += 1
-            if step[which] % TEACH_EVERY == 0:
-                odds = np.stack([log_odds(t[s]) for t, s in zip(tables[which], at, strict=True)])
-                mixers[which].learn(odds, gate, bit)
-                taught[which] += len(bit)
             for t, s in zip(tables[which], at, strict=True):
                 t.reshape(-1)[:] += np.bincount(s * 2 + bit, minlength=2 * slots).astype(np.int32)
 
         def flush(symbols, firsts, spell):
             flat = np.concatenate(symbols)
-            for i in range(0, len(flat), CHUNK):
-                lead = min(i, 2)
-                which, gate, at, bit = coder.word_bits(flat[i - lead : i + CHUNK], np.flatnonzero(np.concatenate(firsts)[i - lead : i + CHUNK]))
+            first, i = np.concatenate(firsts), 0
+            while i < len(flat):
+                n, lead = CHUNK >> max(0, GROW - step[0]), min(i, 2)
+                which, gate, at, bit = coder.word_bits(flat[i - lead : i + n], np.flatnonzero(first[i - lead : i + n]))
                 live = which >= lead
                 take(0, (None, gate[live], [s[live] for s in at], bit[live]))
-            for i in range(0, len(spell), CHUNK // 4):
-                take(1, coder.spell_bits(spell[i : i + CHUNK // 4]))
+                i += n
+            i = 0
+            while i < len(spell):
+                n = CHUNK // 4 >> max(0, GROW - step[1])
+                take(1, coder.spell_bits(spell[i : i + n]))
+                i += n
 
         symbols, firsts, spell, n = [], [], [], 0
         for b in batches:
