@@ -98,7 +98,7 @@ def removal_intervals(docs: DataFrame, window: int = 50) -> DataFrame:
     ``whole`` marks copies of a document with a smaller id, which lose every word. Documents that lose nothing
     do not appear; a null doc_id counts as NULL_ID, smaller than all others.
     """
-    return _removals(_dealt(docs), window).withColumn("doc_id", F.nullif("doc_id", F.lit(NULL_ID)))
+    return _removals(docs, _dealt(docs), window).withColumn("doc_id", F.nullif("doc_id", F.lit(NULL_ID)))
 
 
 def remove_repeats(docs: DataFrame, window: int = 50, rest: bool = False) -> DataFrame:
@@ -109,7 +109,7 @@ def remove_repeats(docs: DataFrame, window: int = 50, rest: bool = False) -> Dat
     document (their windows do not remove each other); equal rows come out equal.
     """
     d = _dealt(docs, rest)
-    r = _removals(d.drop("rest"), window).withColumnsRenamed({"doc_id": "r_id", "k": "r_k"})
+    r = _removals(docs, d.drop("rest"), window).withColumnsRenamed({"doc_id": "r_id", "k": "r_k"})
     j = d.join(r, (F.col("doc_id") == F.col("r_id")) & (F.col("k") == F.col("r_k")), "left").select("doc_id", "text", "whole", "intervals", *["rest"] * rest)
     also = f", rest {j.schema['rest'].dataType.simpleString()}" if rest else ""
 
@@ -136,8 +136,10 @@ def _dealt(docs: DataFrame, rest: bool = False) -> DataFrame:
     return d.repartition(partitions(docs.sparkSession), "doc_id", "k")
 
 
-def _removals(d: DataFrame, window: int) -> DataFrame:
-    seen = cut(anchors(d, window).where(F.col("n_words") >= window))
+def _removals(docs: DataFrame, d: DataFrame, window: int) -> DataFrame:
+    """``d`` holds the same texts dealt out; the anchors need no exchange of the texts."""
+    plain = keyed(documents(docs)).withColumn("doc_id", F.coalesce("doc_id", F.lit(NULL_ID)))
+    seen = cut(anchors(plain, window).where(F.col("n_words") >= window))
     first = seen.groupBy("s1", "s2").agg(F.min("doc_id").alias("least"))
     ranked = seen.join(first, ["s1", "s2"])
     copies = ranked.where("doc_id <> least").select("doc_id", "k", F.lit(True).alias("whole"), F.lit(None).cast("array<struct<a:int,b:int>>").alias("intervals")).distinct()
