@@ -35,30 +35,22 @@ def byte_letters() -> dict[str, int]:
     return {chr(b): b for b in visible} | {chr(256 + i): b for i, b in enumerate(rest)}
 
 
-class TokenAutomaton:
-    """Compiled from a vocabulary file of the tokenizers library (BPE, byte-level)."""
+def merge_ids(model: dict, id_of) -> list[tuple[int, int, int]]:
+    pairs = [m.split(" ") if isinstance(m, str) else m for m in model["merges"]]
+    return [(id_of(a), id_of(b), id_of(a + b)) for a, b in pairs]
 
-    def __init__(self, path: str, keep: int = 300_000):
-        with open(path, encoding="utf-8") as f:
-            spec = json.load(f)
-        letters, model = byte_letters(), spec["model"]
-        special = {t["content"]: t["id"] for t in spec.get("added_tokens", [])}
-        self.ids = {bytes(letters[c] for c in t): i for t, i in model["vocab"].items() if t not in special}
-        self.labels = {i: b for b, i in self.ids.items()} | {i: t.encode() for t, i in special.items()}
-        self.special = {t: np.array([i], "<u4").tobytes() for t, i in special.items()}
-        self.cut_at = re.compile("(" + "|".join(map(re.escape, sorted(special, key=len, reverse=True))) + ")") if special else None
-        self.longest = max(map(len, self.ids))
-        self.keep, self.words, self.parts, self.arcs = keep, {}, {}, {}
-        self._compile([m.split(" ") if isinstance(m, str) else m for m in model["merges"]], letters)
 
-    def _compile(self, merges: list[list[str]], letters: dict[str, int]) -> None:
-        name = {t: self.ids[bytes(letters[c] for c in t)] for pair in merges for t in (*pair, "".join(pair))}
-        size = max(self.labels) + 1
+class MergeAutomaton:
+    """States and arcs from merges (u, v, w) of token ids in order of rank; ``ids`` are the labels, of any sequence type."""
+
+    def __init__(self, ids: dict, merges: list[tuple[int, int, int]]):
+        self.ids, self.arcs, self.longest = ids, {}, max(map(len, ids))
+        self.size_of = {i: len(t) for t, i in ids.items()}
+        size = max(ids.values()) + 1
         self.state_of = [0] * size  # where all arcs with this label lead
         self.origin, self.without, self.since = [-1], [-1], [-1]  # of states
         self.left, self.born = [-1] * size, [-1] * size  # of tokens
-        for rank, (a, b) in enumerate(merges):
-            u, v, w = name[a], name[b], name[a + b]
+        for rank, (u, v, w) in enumerate(merges):
             if self.born[w] >= 0 or not self._has_arc(self.state_of[u], v):
                 continue
             led = self.state_of[v]
@@ -89,7 +81,7 @@ class TokenAutomaton:
             known = self.arcs[key] = self._has_arc(self.state_of[token], then)
         return known
 
-    def path(self, piece: bytes) -> list[int]:
+    def path(self, piece) -> list[int]:
         """Labels of the one path that spells the piece."""
         whole = self.ids.get(piece)
         if whole is not None:
@@ -107,11 +99,27 @@ class TokenAutomaton:
                 size = min(self.longest, n - at)
             else:
                 dead.add(at)
-                size = len(self.labels[out.pop()])
+                size = self.size_of[out.pop()]
                 at -= size
                 size -= 1
         return out
 
+
+class TokenAutomaton(MergeAutomaton):
+    """Compiled from a vocabulary file of the tokenizers library (BPE, byte-level)."""
+
+    def __init__(self, path: str, keep: int = 300_000):
+        with open(path, encoding="utf-8") as f:
+            spec = json.load(f)
+        letters, model = byte_letters(), spec["model"]
+        special = {t["content"]: t["id"] for t in spec.get("added_tokens", [])}
+        self.ids = {bytes(letters[c] for c in t): i for t, i in model["vocab"].items() if t not in special}
+        self.labels = {i: b for b, i in self.ids.items()} | {i: t.encode() for t, i in special.items()}
+        self.special = {t: np.array([i], "<u4").tobytes() for t, i in special.items()}
+        self.cut_at = re.compile("(" + "|".join(map(re.escape, sorted(special, key=len, reverse=True))) + ")") if special else None
+        self.keep, self.words, self.parts = keep, {}, {}
+        super().__init__(self.ids, merge_ids(model, lambda t: self.ids[bytes(letters[c] for c in t)]))
+
     def _chunk(self, chunk: str) -> bytes:
         got = self.words.get(chunk)
         if got is None:

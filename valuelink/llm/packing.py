@@ -8,6 +8,7 @@ a document moves into a bin with room, changes places with a shorter one, or wit
 
 from __future__ import annotations
 
+import json
 import os
 import re
 import zlib
@@ -17,6 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import bpe
 from .common import cut, documents, map_batches
 
 SHARD = 200_000
@@ -27,16 +29,54 @@ MARKS = re.compile("[̀-ͯ]")
 _encoders: dict[str, WordEncoder] = {}
 
 
+#: Words whose ids the merge table gives directly: small Latin letters, then marks; the library gives all others.
+PLAIN = re.compile(rb"((?:[a-z]|\xc3[\x9f-\xb6\xb8-\xbf])*)([.,;:!?]*)")
+#: A byte that no text holds.
+WORD_END = b"\xff"
+
+
+def merger(vocabulary: dict[str, int]):
+    """A function from the bytes of one piece and WORD_END to ranks, and the ids by rank.
+
+    Every token of this vocabulary is its own encoding, so merging whatever forms the token of the lowest rank is
+    the same as following the list of merges. Ids grow with the order of merges; the marked bytes come first.
+    """
+    import tiktoken
+
+    letters = bpe.byte_letters()
+    spelled = {}
+    for token, i in vocabulary.items():
+        bare = token.removesuffix("</w>")
+        if bare and all(c in letters for c in bare):
+            raw = bytes(letters[c] for c in bare)
+            if WORD_END not in raw:
+                spelled[raw + WORD_END * (bare != token)] = i
+    order = sorted(spelled, key=lambda b: (len(b) - b.endswith(WORD_END) > 1, len(b) if len(b) - b.endswith(WORD_END) == 1 else 0, spelled[b]))
+    ranks = {b: r for r, b in enumerate([WORD_END, *order])}
+    for b in range(256):
+        ranks.setdefault(bytes([b]), len(ranks))
+    ids = np.zeros(len(ranks), "<u4")
+    for b, r in ranks.items():
+        ids[r] = spelled.get(b, 0)
+    coder = tiktoken.Encoding("words", pat_str=r"[\s\S]+", mergeable_ranks=ranks, special_tokens={})
+    return coder._encode_single_piece, ids
+
+
+
+
 class WordEncoder:
-    """Ids of the tokenizers library, kept per word: this vocabulary's splitting never crosses ASCII white space."""
+    """Ids as the tokenizers library gives them, kept per word: this vocabulary's splitting never crosses ASCII white space."""
 
-    def __init__(self, path: str, keep: int = 300_000):
+    def __init__(self, path: str, keep: int = 600_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.lib, self.keep, self.known = Tokenizer.from_file(path), keep, {}
         self.lib.no_padding()
         self.lib.no_truncation()
+        with open(path, encoding="utf-8") as f:
+            vocabulary = json.load(f)["model"]["vocab"]
+        self.merger, self.id_of_rank = merger(vocabulary)
 
     @staticmethod
     def words(text: str) -> list[bytes]:
@@ -45,16 +85,42 @@ class WordEncoder:
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian 32-bit ids of each text, without special tokens."""
         split = [self.words(t) for t in texts]
-        missing = list({w for words in split for w in words if w not in self.known})
-        if len(self.known) + len(missing) > self.keep:
+        if len(self.known) > self.keep:
             self.known.clear()
-            missing = list({w for words in split for w in words})
-        for at in range(0, len(missing), 20_000):
-            part = missing[at : at + 20_000]
-            for w, e in zip(part, self.lib.encode_batch_fast([w.decode() for w in part], add_special_tokens=False), strict=True):
-                self.known[w] = np.array(e.ids, "<u4").tobytes()
-        get = self.known.__getitem__
-        return [b"".join(map(get, words)) for words in split]
+        get = self.known.get
+        got = [list(map(get, words)) for words in split]
+        missing = {w for words, found in zip(split, got, strict=True) if None in found for w, x in zip(words, found, strict=True) if x is None}
+        if missing:
+            self._learn(list(missing))
+            got = [list(map(get, words)) if None in found else found for words, found in zip(split, got, strict=True)]
+        return [b"".join(found) for found in got]
+
+    def _learn(self, words: list[bytes]) -> None:
+        """Words the automaton does not take go to the library as one text; its ids are dealt back by their place."""
+        others, taken, flat, stops, merge, plain = [], [], [], [0], self.merger, PLAIN.fullmatch
+        for w in words:
+            m = plain(w)
+            if m is None:
+                others.append(w)
+                continue
+            letters, marks = m.groups()
+            if letters:
+                flat += merge(letters + WORD_END)
+            if marks:
+                flat += merge(marks + WORD_END)
+            taken.append(w)
+            stops.append(len(flat))
+        raw = self.id_of_rank[flat].tobytes() if flat else b""
+        self.known.update((w, raw[4 * a : 4 * b]) for w, a, b in zip(taken, stops, stops[1:], strict=False))
+        for at in range(0, len(others), 2_000):
+            part = others[at : at + 2_000]
+            texts = [w.decode() for w in part]
+            starts = np.cumsum([0] + [len(t) + 1 for t in texts])
+            e = self.lib.encode(" ".join(texts), add_special_tokens=False)
+            place = np.searchsorted(starts, np.array([o[0] for o in e.offsets], np.int64), "right") - 1
+            cuts = np.searchsorted(place, np.arange(len(part) + 1)).tolist()
+            raw = np.array(e.ids, "<u4").tobytes()
+            self.known.update((w, raw[4 * a : 4 * b]) for w, a, b in zip(part, cuts, cuts[1:], strict=False))
 
 
 def encoder(path: str) -> WordEncoder:
