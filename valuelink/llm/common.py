@@ -92,3 +92,12 @@ def arrow_schema(spark: SparkSession, schema: str) -> pa.Schema:
 
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
+def sampled(df: DataFrame, hash_col: str, n: int) -> DataFrame:
+    """The n rows with the smallest hash. A share of the hash space known to hold them is cut out first, so that
+    what the tasks send to the driver together follows n, not their number."""
+    total = max(1, df.count())
+    share = min(1.0, (2 * n + 100) / total)
+    bound = int(-(2**63) + share * (2**64 - 1)) if share < 1 else 2**63 - 1
+    return df.where(F.col(hash_col) <= bound).orderBy(hash_col).limit(n)

@@ -238,7 +238,14 @@ def train(train_docs: DataFrame, vocabulary: int = VOCABULARY) -> tuple[Model, D
     counts = cut(count_words(train_docs))
     sums = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
     n_docs = train_docs.count()
-    top = counts.where(F.col("n") >= LEAST_COUNT).orderBy(F.desc("n"), "h").limit(vocabulary).toPandas()  # rarer words teach escape and spelling
+    # rarer words teach escape and spelling; the least count is that at which the vocabulary still fits
+    by_count = counts.where(F.col("n") >= LEAST_COUNT).groupBy("n").agg(F.count("*").alias("words")).orderBy(F.desc("n")).limit(vocabulary).collect()
+    least, held = None, 0
+    for r in by_count:
+        if held + r.words > vocabulary:
+            break
+        least, held = r.n, held + r.words
+    top = counts.where(F.col("n") >= (2**62 if least is None else least)).toPandas().sort_values(["n", "h"], ascending=[False, True])
     letters = _letters(train_docs)
     coder = Coder(top["h"].to_numpy(np.int64), top["n"].to_numpy(np.int64), n_docs, int(sums.n) - int(top["n"].sum()), letters)
     tables, mixers = _learn(train_docs, coder)

@@ -14,7 +14,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents, map_batches
+from .common import documents, map_batches, sampled
 
 BITS = 20
 EDGES = b".,;:!?\"'()[]"
@@ -63,7 +63,7 @@ def train(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", folds: i
     usable label the model is empty and every score 0.5.
     """
     picked = labels.where(F.col(label_col).isNotNull() & F.col("doc_id").isNotNull() & (F.crc32(F.col("doc_id").cast("string").cast("binary")) % folds != 0)).groupBy(F.col("doc_id").cast("long").alias("l_id")).agg(F.max(label_col).cast("int").alias("y"))
-    picked = picked.orderBy(F.xxhash64("l_id"), "l_id").limit(max_train)
+    picked = sampled(picked.withColumn("h", F.xxhash64("l_id")), "h", max_train).drop("h")
     d = documents(docs)
     known = d.join(F.broadcast(picked), d["doc_id"] == picked["l_id"]).select("doc_id", "text", "y")
 

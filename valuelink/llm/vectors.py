@@ -24,6 +24,8 @@ from .components import connected_components, local_stars
 BLOCK = 8
 TILE = 4096
 STEP = 2048
+#: Rows up to which a table is broadcast; a larger one is joined.
+SMALL_TABLE = 100_000
 
 
 @functools.lru_cache(maxsize=8)
@@ -38,28 +40,28 @@ def usable(v):
     return v.isNotNull() & ~F.coalesce(broken, F.lit(True)) & F.exists(v, lambda x: x != 0)
 
 
-def link_counts(vectors: DataFrame, least_cosine: float = 0.9, grid: int = 2) -> DataFrame:
-    """(id, times, links, low): for each of the distinct vectors (id, times, v) the linked vectors' number
-    (times counted) as partial sums, and stars (id, low) of a linked group; ids must be unique."""
-    spark = vectors.sparkSession
-    ship(spark)
-    squared = 2 - 2 * least_cosine
-    wide = "dims int, block int, c1 int, c2 int, home boolean, id long, times long, v array<double>"
-    kind = arrow_schema(spark, wide)
+def unit(rows: list[bytes], dims: int, width: int) -> np.ndarray:
+    """Rotated unit vectors in double precision from packed ones."""
+    x = np.frombuffer(b"".join(rows), np.float32 if width == 4 else np.float64).reshape(-1, dims).astype(float)
+    x /= np.abs(x).max(1, keepdims=True)
+    return (x / np.linalg.norm(x, axis=1, keepdims=True)) @ rotation(dims)
+
 
-    def spread(batches):
+def spread(vectors: DataFrame, squared: float, grid: int, width: int, with_vector: bool) -> DataFrame:
+    """A row for each block and each grid cell that a vector is at home in or visits (cells after its own within reach)."""
+    schema = "dims int, block int, c1 int, c2 int, home boolean, id long, times long" + ", v binary" * with_vector
+    kind = arrow_schema(vectors.sparkSession, schema)
+
+    def run(batches):
         for batch in batches:
+            packed = batch.column(2).to_pylist()
             by_dims: dict[int, list[int]] = {}
-            rows = batch.column(2).to_pylist()
-            for i, v in enumerate(rows):
-                by_dims.setdefault(len(v), []).append(i)
+            for i, v in enumerate(packed):
+                by_dims.setdefault(len(v) // width, []).append(i)
             for dims, at in by_dims.items():
-                x = np.array([rows[i] for i in at], float)
-                x /= np.abs(x).max(1, keepdims=True)
-                x = (x / np.linalg.norm(x, axis=1, keepdims=True)) @ rotation(dims)
-                ids, times = batch.column(0).to_numpy()[at], batch.column(1).to_numpy()[at]
-                count = -(-dims // BLOCK)
-                for block in range(count):
+                x = unit([packed[i] for i in at], dims, width)
+                ids, times, own = batch.column(0).to_numpy()[at], batch.column(1).to_numpy()[at], batch.column(2).take(pa.array(at))
+                for block in range(-(-dims // BLOCK)):
                     part = x[:, block * BLOCK : (block + 1) * BLOCK]
                     reach = np.sqrt(squared * part.shape[1] / dims) + 1e-9
                     axes = min(grid, part.shape[1])
@@ -71,19 +73,29 @@ def link_counts(vectors: DataFrame, least_cosine: float = 0.9, grid: int = 2) ->
                             continue
                         near = np.where(step > 0, reach - gap, np.where(step < 0, gap, 0))
                         pick = np.flatnonzero((near**2).sum(1) <= reach**2)
-                        if not len(pick):
+                        n = len(pick)
+                        if not n:
                             continue
-                        c = np.zeros((len(pick), 2), np.int32)
+                        c = np.zeros((n, 2), np.int32)
                         c[:, :axes] = cell[pick] + step
-                        flat = pa.ListArray.from_arrays(pa.array(np.arange(len(pick) + 1) * dims, pa.int32()), pa.array(x[pick].ravel()))
-                        n = len(pick)
-                        yield pa.RecordBatch.from_arrays([pa.array(np.full(n, dims, np.int32)), pa.array(np.full(n, block, np.int32)), pa.array(c[:, 0]), pa.array(c[:, 1]), pa.array(np.full(n, not step.any())), pa.array(ids[pick]), pa.array(times[pick]), flat.cast(kind.field("v").type)], schema=kind)
+                        columns = [np.full(n, dims, np.int32), np.full(n, block, np.int32), c[:, 0], c[:, 1], np.full(n, not step.any()), ids[pick], times[pick]]
+                        yield pa.RecordBatch.from_arrays([*map(pa.array, columns), *([own.take(pa.array(pick))] if with_vector else [])], schema=kind)
 
+    return vectors.select("id", "times", "v").mapInArrow(run, schema)
+
+
+def link_counts(vectors: DataFrame, least_cosine: float = 0.9, grid: int = 2, width: int = 4) -> DataFrame:
+    """(id, links, low): for distinct vectors (id, times, v packed as floats of that width) the number of linked
+    vectors, times counted, as partial sums, and stars (id, low) of linked groups; ids must be unique."""
+    spark = vectors.sparkSession
+    ship(spark)
+    squared = 2 - 2 * least_cosine
     key = ["dims", "block", "c1", "c2"]
-    dealt = vectors.select("id", "times", "v").mapInArrow(spread, wide)
+    dealt = spread(vectors, squared, grid, width, True)
     # tiles: the home vectors of a cell in parts, each met by every part of the cell's visitors and later homes
-    sizes = vectors.select("id", "times", "v").mapInArrow(spread, wide).groupBy(*key).agg(F.count("*").alias("n")).where(F.col("n") > TILE)
-    sizes = sizes.select(*[F.col(k).alias(f"t_{k}") for k in key], F.ceil(F.col("n") / TILE).cast("int").alias("tiles"))
+    sizes = spread(vectors, squared, grid, width, False).groupBy(*key).agg(F.count("*").alias("n")).where(F.col("n") > TILE)
+    sizes = cut(sizes.select(*[F.col(k).alias(f"t_{k}") for k in key], F.ceil(F.col("n") / TILE).cast("int").alias("tiles")))
+    sizes = F.broadcast(sizes) if sizes.count() <= SMALL_TABLE else sizes
     tiled = dealt.join(sizes, [F.col(k) == F.col(f"t_{k}") for k in key], "left").withColumn("tiles", F.coalesce("tiles", F.lit(1))).withColumn("own", F.pmod(F.xxhash64("id"), F.col("tiles")).cast("int"))
     pairs = F.expr("if(home, transform(sequence(0, tiles - 1), t -> struct(least(own, t) as a, greatest(own, t) as b, own as own)), transform(sequence(0, tiles - 1), t -> struct(t as a, t as b, own as own)))")
     tiled = tiled.withColumn("tile", F.explode(pairs)).select(*key, F.col("tile.a").alias("ta"), F.col("tile.b").alias("tb"), "home", F.col("tile.own").alias("own"), "id", "times", "v")
@@ -93,15 +105,16 @@ def link_counts(vectors: DataFrame, least_cosine: float = 0.9, grid: int = 2) ->
 
     def meet(rows: list[tuple], head: tuple):
         dims, block, _, _, ta, tb = head
-        x, ids, times = (np.concatenate([r[i] for r in rows]) for i in (3, 1, 2))
+        ids, times = (np.concatenate([r[i] for r in rows]) for i in (1, 2))
+        x = unit([v for r in rows for v in r[3]], dims, width)
         home, own = (np.concatenate([r[i] for r in rows]) for i in (0, 4))
         first, stop = block * BLOCK, min((block + 1) * BLOCK, dims)
-        limit = squared * (stop - first) / dims + 1e-9
+        limit = np.float32(squared * (stop - first) / dims + 1e-5)  # a little wide; every candidate is verified in double precision
         starts = np.arange(0, dims, BLOCK)
         links, stars = np.zeros(len(ids), np.int64), []
         left = np.flatnonzero(home & (own == ta))
         right = np.flatnonzero(home & (own == tb)) if ta != tb else np.concatenate([left, np.flatnonzero(~home)])
-        part = np.ascontiguousarray(x[:, first:stop])
+        part = np.ascontiguousarray(x[:, first:stop], np.float32)
         norm = (part**2).sum(1)
         for i in range(0, len(left), STEP):
             a = left[i : i + STEP]
@@ -145,7 +158,7 @@ def link_counts(vectors: DataFrame, least_cosine: float = 0.9, grid: int = 2) ->
                     yield meet(held, head)
                     held = []
                 head = tuple(keys[i].tolist())
-                held.append((home[i:j], ids[i:j], times[i:j], values.slice(i, j - i).flatten().to_numpy().reshape(j - i, head[0]), own[i:j]))
+                held.append((home[i:j], ids[i:j], times[i:j], values.slice(i, j - i).to_pylist(), own[i:j]))
         if held:
             yield meet(held, head)
 
@@ -159,13 +172,22 @@ def near_vectors(df: DataFrame, least_cosine: float = 0.9, id_col: str = "vec_id
     other lengths do not link either. Equal vectors link with each other. A null id counts as the smallest and is
     its own component's name only where no other id is there. An empty table gives no rows.
     """
-    e = df.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NULL_ID)).alias("vec_id"), F.col(vector_col).cast("array<double>").alias("v"))
-    good = e.where(usable(F.col("v"))).withColumn("v", F.transform("v", lambda x: x + 0.0))
-    distinct = cut(good.groupBy("v").agg(F.min("vec_id").alias("id"), F.count("*").alias("times")))
-    found = cut(link_counts(distinct, least_cosine))
+    ship(df.sparkSession)
+    kind = "float" if "float" in dict(df.dtypes)[vector_col] else "double"
+    e = df.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NULL_ID)).alias("vec_id"), F.col(vector_col).cast(f"array<{kind}>").alias("v"))
+    good = e.where(usable(F.col("v"))).withColumn("v", F.transform("v", lambda x: F.when(x == 0, F.lit(0).cast(kind)).otherwise(x)))
+    distinct = cut(good.groupBy("v").agg(F.min("vec_id").alias("id"), F.count("*").alias("times")).select("id", "times", "v"))
+    width, code = (4, np.float32) if kind == "float" else (8, np.float64)
+
+    def pack(batches):
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([np.array(v, code).tobytes() for v in b.column(2).to_pylist()], pa.binary())], names=["id", "times", "v"])
+
+    packed = distinct.mapInArrow(pack, "id long, times long, v binary")
+    found = cut(link_counts(packed, least_cosine, width=width))
     links = found.groupBy("id").agg(F.sum("links").alias("links")).withColumnRenamed("id", "l_id")
     comp = connected_components(found.select("id", "low")).withColumnsRenamed({"node": "c_id"})
     told = distinct.join(links, F.col("id") == F.col("l_id"), "left").join(comp, F.col("id") == F.col("c_id"), "left").select(F.col("v").alias("d_v"), (F.coalesce("links", F.lit(0)) + F.col("times") - 1).alias("n_links"), F.coalesce("component", "id").alias("component_id"))
-    joined = e.join(told, usable(e["v"]) & (F.transform(e["v"], lambda x: x + 0.0) == told["d_v"]), "left")
+    joined = e.join(told, usable(e["v"]) & (F.transform(e["v"], lambda x: F.when(x == 0, F.lit(0).cast(kind)).otherwise(x)) == told["d_v"]), "left")
     comp_id = F.coalesce("component_id", "vec_id")
     return joined.select(F.nullif("vec_id", F.lit(NULL_ID)).alias("vec_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.nullif(comp_id, F.lit(NULL_ID)).alias("component_id"), (F.col("vec_id") == comp_id).alias("kept"))

@@ -16,7 +16,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import arrow_schema, cut, ship
+from .common import arrow_schema, cut, sampled, ship
 
 ARCHIVE_BYTES = 8 << 20
 SAMPLE_PAGES, SAMPLE_CHARS, DICTIONARY_BYTES = 400, 16_384, 65_536
@@ -147,8 +147,12 @@ def read_archives(archives: DataFrame, name_col: str = "archive", content_col: s
 
 def train_dictionary(pages: DataFrame, text_col: str = "html", id_col: str = "page_id") -> bytes:
     """From a bounded sample: the pages with the smallest hash of their id. Few or alike pages serve as they are."""
-    picked = pages.select(F.xxhash64(id_col).alias("h"), F.substring(F.coalesce(text_col, F.lit("")), 1, SAMPLE_CHARS).alias("t")).orderBy("h", "t").limit(SAMPLE_PAGES)
-    samples = [record("response", "urn:x-page:0", None, r.t.encode()) for r in picked.collect()]
+    h = F.xxhash64(id_col)
+    few = sampled(pages.select(h.alias("h")), "h", SAMPLE_PAGES)
+    most = few.agg(F.max("h")).first()[0]
+    text = F.substring(F.coalesce(text_col, F.lit("")), 1, SAMPLE_CHARS)
+    near = pages.where(h <= most).select(text.alias("t")).limit(2 * SAMPLE_PAGES).collect() if most is not None else []
+    samples = [record("response", "urn:x-page:0", None, t.encode()) for t in sorted(r.t for r in near)]
     try:
         return zstandard.train_dictionary(DICTIONARY_BYTES, samples).as_bytes()
     except zstandard.ZstdError:
