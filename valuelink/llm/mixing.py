@@ -3,7 +3,7 @@
 A text is a sequence of words (A-Z lower-cased, split at ASCII white space) and one end. The ``vocabulary`` most
 frequent words of the training texts, the end and an escape have Huffman codes; a word outside follows the
 escape, spelled in coded bytes. Every code bit is predicted by several hashed contexts (no word before it, one,
-two; for spelling two and three letters before it). Their log odds are mixed by weights that a gate
+two; for spelling one, two, three and five letters before it). Their log odds are mixed by weights that a gate
 selects, refined by an adaptive map from mixed odds to observed frequency, and add up to the
 log-probability of the text; divided by its bytes, to bits per byte.
 
@@ -31,14 +31,16 @@ from .common import arrow_schema, cut, documents, ship
 VOCABULARY = 131_072
 LEAST_COUNT = 3
 SLOT_BITS = 20
-WORD_CONTEXTS, SPELL_CONTEXTS = 3, 2
-GATES = 16
+WORD_CONTEXTS, SPELL_CONTEXTS = 3, 4
+GATES = 32
 MAP_STEPS = 32
 #: Words (a quarter as many spelled ones) that are counted at once. A task begins with small steps that double
 #: GROW times; of every later step one bit in TEACH_SHARE also teaches the weights, all bits are counted.
 CHUNK, GROW, TEACH_SHARE = 60_000, 5, 8
 BLOCKS = 64
 TINY = 1 / 4096
+#: Contexts whose trust chooses the gate, for words and for spelling.
+TRUSTED = ((1,), (2, 3))
 
 
 def words_of(text: str) -> list[bytes]:
@@ -117,7 +119,7 @@ class Coder:
         which, depth, node, bit = self._bits(self.code[symbols], self.size[symbols])
         m = np.uint64(0xC2B2AE3D27D4EB4F)
         contexts = (np.zeros_like(one), one * m + np.uint64(11), (two * m + one) * m + np.uint64(23))
-        return which, np.minimum(depth, GATES // 2 - 1), [self._slots(c, which, node) for c in contexts], bit
+        return which, np.minimum(depth >> 2, 3) << 2, [self._slots(c, which, node) for c in contexts], bit
 
     def spell_bits(self, words: list[bytes]):
         """Bits of spelled words; each ends with a space, which no word holds."""
@@ -126,14 +128,17 @@ class Coder:
         start = np.repeat(np.cumsum(sizes) - sizes, sizes)
         at = np.arange(len(x))
         y = x.astype(np.uint64) + np.uint64(1)
-        before = [np.where(at - k >= start, np.roll(y, k), np.uint64(0)) for k in (1, 2, 3)]
+        before = [np.where(at - k >= start, np.roll(y, k), np.uint64(0)) for k in (1, 2, 3, 4, 5)]
         which, depth, node, bit = self._bits(self.letter_code[x], self.letter_size[x])
         m = np.uint64(0xC2B2AE3D27D4EB4F)
-        two = (before[0] * np.uint64(257) + before[1]) * m + np.uint64(37)
-        three = ((before[0] * np.uint64(257) + before[1]) * np.uint64(257) + before[2]) * m + np.uint64(53)
+        contexts, h = [], np.zeros(len(y), np.uint64)
+        for k, letter in enumerate(before, 1):
+            h = h * np.uint64(257) + letter
+            if k in (1, 2, 3, 5):
+                contexts.append(h * m + np.uint64(k))
         owner = np.repeat(np.arange(len(words)), sizes)
-        gate = GATES // 2 + np.minimum(depth, 3) + 4 * (at - start >= 3)[which]
-        return owner[which], gate, [self._slots(c, which, node) for c in (two, three)], bit
+        gate = np.full(len(bit), GATES // 2)
+        return owner[which], gate, [self._slots(c, which, node) for c in contexts], bit
 
 
 def log_odds(tables: np.ndarray) -> np.ndarray:
@@ -141,11 +146,24 @@ def log_odds(tables: np.ndarray) -> np.ndarray:
     return np.log((tables[..., 1] + 0.4) / (tables[..., 0] + 0.4)).astype(np.float32)
 
 
+def trust(tables: np.ndarray) -> np.ndarray:
+    """How much was seen in a slot, as one of four levels."""
+    n = tables.sum(-1)
+    return ((n > 0).astype(np.uint8) + (n > 2) + (n > 15)).astype(np.uint8)
+
+
+def gated(kind: int, gate: np.ndarray, levels: list[np.ndarray]) -> np.ndarray:
+    """The gate also tells what was seen: after one word; for spelling after three letters and after five."""
+    return gate + levels[1] if kind == 0 else gate + (levels[2] << 2) + levels[3]
+
+
 class Mixer:
     """Weights by gate, and the adaptive map."""
 
     def __init__(self, inputs: int):
         self.w = np.full((GATES, inputs), 1.0 / inputs)
+        if inputs == WORD_CONTEXTS:
+            self.w[:] = 0.9, 0.1, 0.0  # the word counts alone are nearly right; what stands before may correct them
         self.map = np.zeros((GATES, MAP_STEPS + 1, 2))
 
     def mix(self, odds: np.ndarray, gate: np.ndarray) -> np.ndarray:
@@ -159,10 +177,10 @@ class Mixer:
         mixed = self.mix(odds, gate)
         p = 1 / (1 + np.exp(-np.clip(mixed, -30, 30)))
         seen = self.map[gate, self.steps(mixed)]
-        refined = (seen[:, 1] + 8 * p) / (seen[:, 0] + seen[:, 1] + 8)
+        refined = (seen[:, 1] + 64 * p) / (seen[:, 0] + seen[:, 1] + 64)
         return np.clip((p + refined) / 2, TINY / 16, 1 - TINY / 16)
 
-    def learn(self, odds: np.ndarray, gate: np.ndarray, bit: np.ndarray, rate: float = 0.02, batch: int = 4096) -> None:
+    def learn(self, odds: np.ndarray, gate: np.ndarray, bit: np.ndarray, rate: float = 0.3, batch: int = 4096) -> None:
         for i in range(0, len(bit), batch):
             o, g, b = odds[:, i : i + batch], gate[i : i + batch], bit[i : i + batch]
             mixed = self.mix(o, g)
@@ -170,7 +188,7 @@ class Mixer:
             miss = b - 1 / (1 + np.exp(-np.clip(mixed, -30, 30)))
             seen = np.maximum(np.bincount(g, minlength=GATES), 1)
             for k in range(len(o)):
-                self.w[:, k] += rate * np.bincount(g, miss * o[k], GATES) / seen * 8
+                self.w[:, k] += rate * np.bincount(g, miss * o[k], GATES) / seen
 
 
 def count_words(train: DataFrame) -> DataFrame:
@@ -195,14 +213,16 @@ def count_words(train: DataFrame) -> DataFrame:
 
 
 class Model:
-    def __init__(self, coder: Coder, odds: list[np.ndarray], mixers: list[Mixer], total: int, distinct: int):
-        self.coder, self.odds, self.mixers, self.total, self.distinct = coder, odds, mixers, total, distinct
+    def __init__(self, coder: Coder, tables: list[np.ndarray], mixers: list[Mixer], total: int, distinct: int):
+        self.coder, self.mixers, self.total, self.distinct = coder, mixers, total, distinct
+        self.odds, self.levels = [log_odds(t) for t in tables], [trust(t) for t in tables]
 
     def _costs(self, kind: int, bits) -> tuple[np.ndarray, np.ndarray]:
         """log10 chance of each bit that came, and what it belongs to."""
         which, gate, slots, bit = bits
         odds = np.stack([t[s] for t, s in zip(self.odds[kind], slots, strict=True)])
-        p = self.mixers[kind].chance(odds, gate)
+        used = TRUSTED[kind]
+        p = self.mixers[kind].chance(odds, gated(kind, gate, [t[s] if c in used else None for c, (t, s) in enumerate(zip(self.levels[kind], slots, strict=True))]))
         return which, np.log10(np.where(bit == 1, p, 1 - p))
 
     def score(self, texts: list[list[bytes]]) -> tuple[np.ndarray, list[np.ndarray]]:
@@ -249,7 +269,7 @@ def train(train_docs: DataFrame, vocabulary: int = VOCABULARY) -> tuple[Model, D
     letters = _letters(train_docs)
     coder = Coder(top["h"].to_numpy(np.int64), top["n"].to_numpy(np.int64), n_docs, int(sums.n) - int(top["n"].sum()), letters)
     tables, mixers = _learn(train_docs, coder)
-    model = Model(coder, [log_odds(t) for t in tables], mixers, int(sums.n) + n_docs, int(sums.v) + (n_docs > 0))
+    model = Model(coder, tables, mixers, int(sums.n) + n_docs, int(sums.v) + (n_docs > 0))
     return model, counts
 
 
@@ -290,7 +310,8 @@ def _learn(train_docs: DataFrame, coder: Coder) -> tuple[list[np.ndarray], list[
             _, gate, at, bit = bits
             n = len(bit) if step[which] < GROW else len(bit) // TEACH_SHARE
             odds = np.stack([log_odds(t[s[:n]]) for t, s in zip(tables[which], at, strict=True)])
-            mixers[which].learn(odds, gate[:n], bit[:n])
+            used = TRUSTED[which]
+            mixers[which].learn(odds, gated(which, gate[:n], [trust(t[s[:n]]) if c in used else None for c, (t, s) in enumerate(zip(tables[which], at, strict=True))]), bit[:n])
             taught[which] += n
             step[which] += 1
             for t, s in zip(tables[which], at, strict=True):

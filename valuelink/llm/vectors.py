@@ -22,7 +22,7 @@ from .common import NULL_ID, arrow_schema, cut, partitions, ship
 from .components import connected_components, local_stars
 
 BLOCK = 8
-TILE = 4096
+TILE = 32_768
 STEP = 2048
 #: Rows up to which a table is broadcast; a larger one is joined.
 SMALL_TABLE = 100_000
