@@ -3,7 +3,7 @@
 A text is a sequence of words (A-Z lower-cased, split at ASCII white space) and one end. The ``vocabulary`` most
 frequent words of the training texts, the end and an escape have Huffman codes; a word outside follows the
 escape, spelled in coded bytes. Every code bit is predicted by several hashed contexts (no word before it, one,
-two; for spelling one, two, three and five letters before it). Their log odds are mixed by weights that a gate
+two; for spelling two, three and five letters before it). Their log odds are mixed by weights that a gate
 selects, refined by an adaptive map from mixed odds to observed frequency, and add up to the
 log-probability of the text; divided by its bytes, to bits per byte.
 
@@ -31,16 +31,18 @@ from .common import arrow_schema, cut, documents, ship
 VOCABULARY = 131_072
 LEAST_COUNT = 3
 SLOT_BITS = 20
-WORD_CONTEXTS, SPELL_CONTEXTS = 3, 4
+#: Hashed contexts: one and two words before; two, three and five letters before.
+WORD_CONTEXTS, SPELL_CONTEXTS = 2, 3
 GATES = 32
 MAP_STEPS = 32
 #: Words (a quarter as many spelled ones) that are counted at once. A task begins with small steps that double
 #: GROW times; of every later step one bit in TEACH_SHARE also teaches the weights, all bits are counted.
-CHUNK, GROW, TEACH_SHARE = 60_000, 5, 8
+CHUNK, GROW, TEACH_SHARE, COUNT_EVERY = 8_000, 3, 8, 24
 BLOCKS = 64
-TINY = 1 / 4096
+TINY = 1 / 65_536
+LEVELS, LEVEL_STEP, ODDS_STEP = 2048, 80, 4
 #: Contexts whose trust chooses the gate, for words and for spelling.
-TRUSTED = ((1,), (2, 3))
+TRUSTED = ((0,), (1, 2))
 
 
 def words_of(text: str) -> list[bytes]:
@@ -81,6 +83,7 @@ class Coder:
     """Turns words into bits with their context slots. Symbols: 0 the end, 1 the escape, then the vocabulary."""
 
     def __init__(self, keys: np.ndarray, counts: np.ndarray, end: int, escape: int, letters: np.ndarray):
+        self.weight = np.array([end, escape, *counts.tolist()], np.float64)
         self.code, self.size = huffman([end, escape, *counts.tolist()])
         self.letter_code, self.letter_size = huffman(letters.tolist())
         self.symbol_of = {k: i + 2 for i, k in enumerate(keys.tolist())}
@@ -91,23 +94,48 @@ class Coder:
         """1 stands for words outside the vocabulary."""
         if len(self.seen) > 400_000:
             self.seen.clear()
-        for w in set(words).difference(self.seen):
-            self.seen[w] = self.symbol_of.get(word_key(w), 1)
-        return np.fromiter(map(self.seen.__getitem__, words), np.int64, len(words))
-
-    @staticmethod
-    def _bits(code: np.ndarray, size: np.ndarray):
-        """(which, depth, node, bit) of every bit of the codes."""
+        found = list(map(self.seen.get, words))
+        if None in found:
+            for w in {w for w, x in zip(words, found, strict=True) if x is None}:
+                self.seen[w] = self.symbol_of.get(word_key(w), 1)
+            found = list(map(self.seen.__getitem__, words))
+        return np.array(found, np.int64)
+
+    def _table(self, kind: int):
+        """(offset, node, bit, depth, log odds of a one) of the bits of all codes of words or letters; made once in each process."""
+        made = self.__dict__.setdefault("_made", {})
+        if kind not in made:
+            code, size = (self.code, self.size) if kind == 0 else (self.letter_code, self.letter_size)
+            offset = np.cumsum(size) - size
+            which = np.repeat(np.arange(len(size)), size)
+            depth = np.arange(len(which)) - offset[which]
+            c, n = code[which], size[which]
+            node, bit, odds = (1 << depth) | (c >> (n - depth)), (c >> (n - 1 - depth)) & 1, None
+            if kind == 0:  # without a word before, the counts of words tell all: no table is needed
+                _, at = np.unique(node, return_inverse=True)
+                w = self.weight[which]
+                odds = np.log((np.bincount(at, w * bit) + 0.4) / (np.bincount(at, w * (1 - bit)) + 0.4)).astype(np.float32)[at]
+            made[kind] = offset, node.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15), bit, depth, odds
+        return made[kind]
+
+    def __getstate__(self):
+        return {k: v for k, v in self.__dict__.items() if k != "_made"} | {"seen": {}}
+
+    def _bits(self, kind: int, symbols: np.ndarray):
+        """(which, depth, node, bit, odds) of every bit of the codes of the symbols in a row."""
+        offset, node, bit, depth, odds = self._table(kind)
+        size = (self.size if kind == 0 else self.letter_size).take(symbols)
         which = np.repeat(np.arange(len(size)), size)
-        depth = np.arange(len(which)) - np.repeat(np.cumsum(size) - size, size)
-        c, s = code[which], size[which]
-        return which, depth, (1 << depth) | (c >> (s - depth)), (c >> (s - 1 - depth)) & 1
+        at = np.arange(len(which)) + np.repeat(offset.take(symbols) - (np.cumsum(size) - size), size)
+        return which, depth.take(at), node.take(at), bit.take(at), None if odds is None else odds.take(at)
 
     @staticmethod
     def _slots(context: np.ndarray, which: np.ndarray, node: np.ndarray) -> np.ndarray:
-        h = context[which] ^ (node.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+        h = context.take(which)
+        h ^= node
         h *= np.uint64(0xD6E8FEB86659FD93)
-        return (h >> np.uint64(64 - SLOT_BITS)).astype(np.int32)
+        h >>= np.uint64(64 - SLOT_BITS)
+        return h.view(np.int64)
 
     def word_bits(self, symbols: np.ndarray, first: np.ndarray):
         """Bits of symbols in a row; ``first`` marks where texts begin, before which there is no word."""
@@ -116,10 +144,10 @@ class Coder:
         one[first] = 0
         two = np.concatenate([[0], one[:-1]]).astype(np.uint64)
         two[first] = 0
-        which, depth, node, bit = self._bits(self.code[symbols], self.size[symbols])
+        which, depth, node, bit, odds = self._bits(0, symbols)
         m = np.uint64(0xC2B2AE3D27D4EB4F)
-        contexts = (np.zeros_like(one), one * m + np.uint64(11), (two * m + one) * m + np.uint64(23))
-        return which, np.minimum(depth >> 2, 3) << 2, [self._slots(c, which, node) for c in contexts], bit
+        contexts = (one * m + np.uint64(11), (two * m + one) * m + np.uint64(23))
+        return which, np.minimum(depth >> 2, 3) << 2, [self._slots(c, which, node) for c in contexts], bit, odds
 
     def spell_bits(self, words: list[bytes]):
         """Bits of spelled words; each ends with a space, which no word holds."""
@@ -129,16 +157,16 @@ class Coder:
         at = np.arange(len(x))
         y = x.astype(np.uint64) + np.uint64(1)
         before = [np.where(at - k >= start, np.roll(y, k), np.uint64(0)) for k in (1, 2, 3, 4, 5)]
-        which, depth, node, bit = self._bits(self.letter_code[x], self.letter_size[x])
+        which, _, node, bit, _ = self._bits(1, x)
         m = np.uint64(0xC2B2AE3D27D4EB4F)
         contexts, h = [], np.zeros(len(y), np.uint64)
         for k, letter in enumerate(before, 1):
             h = h * np.uint64(257) + letter
-            if k in (1, 2, 3, 5):
+            if k in (2, 3, 5):
                 contexts.append(h * m + np.uint64(k))
         owner = np.repeat(np.arange(len(words)), sizes)
         gate = np.full(len(bit), GATES // 2)
-        return owner[which], gate, [self._slots(c, which, node) for c in contexts], bit
+        return owner[which], gate, [self._slots(c, which, node) for c in contexts], bit, None
 
 
 def log_odds(tables: np.ndarray) -> np.ndarray:
@@ -154,7 +182,7 @@ def trust(tables: np.ndarray) -> np.ndarray:
 
 def gated(kind: int, gate: np.ndarray, levels: list[np.ndarray]) -> np.ndarray:
     """The gate also tells what was seen: after one word; for spelling after three letters and after five."""
-    return gate + levels[1] if kind == 0 else gate + (levels[2] << 2) + levels[3]
+    return gate + levels[0] if kind == 0 else gate + (levels[1] << 2) + levels[2]
 
 
 class Mixer:
@@ -162,7 +190,7 @@ class Mixer:
 
     def __init__(self, inputs: int):
         self.w = np.full((GATES, inputs), 1.0 / inputs)
-        if inputs == WORD_CONTEXTS:
+        if inputs == WORD_CONTEXTS + 1:
             self.w[:] = 0.9, 0.1, 0.0  # the word counts alone are nearly right; what stands before may correct them
         self.map = np.zeros((GATES, MAP_STEPS + 1, 2))
 
@@ -172,13 +200,15 @@ class Mixer:
     def steps(self, mixed: np.ndarray) -> np.ndarray:
         return np.clip(np.rint((np.clip(mixed, -8, 8) + 8) * (MAP_STEPS / 16)), 0, MAP_STEPS).astype(np.int64)
 
-    def chance(self, odds: np.ndarray, gate: np.ndarray) -> np.ndarray:
-        """Of a one: the mean of the mixed chance and the map's frequency."""
-        mixed = self.mix(odds, gate)
-        p = 1 / (1 + np.exp(-np.clip(mixed, -30, 30)))
-        seen = self.map[gate, self.steps(mixed)]
-        refined = (seen[:, 1] + 64 * p) / (seen[:, 0] + seen[:, 1] + 64)
-        return np.clip((p + refined) / 2, TINY / 16, 1 - TINY / 16)
+    def prices(self) -> np.ndarray:
+        """log10 of the chance of a zero and of a one by gate and mixed odds in LEVELS steps: the mean of the
+        mixed chance and of the map's frequency. A text is scored by looking its bits up here."""
+        mixed = np.tile((np.arange(LEVELS) - LEVELS / 2) / LEVEL_STEP, (GATES, 1))
+        p = 1 / (1 + np.exp(-mixed))
+        seen = self.map[np.arange(GATES)[:, None], self.steps(mixed)]
+        refined = (seen[..., 1] + 64 * p) / (seen[..., 0] + seen[..., 1] + 64)
+        p = np.clip((p + refined) / 2, TINY, 1 - TINY)
+        return np.log10(np.stack([1 - p, p], -1)).astype(np.float32).ravel()
 
     def learn(self, odds: np.ndarray, gate: np.ndarray, bit: np.ndarray, rate: float = 0.3, batch: int = 4096) -> None:
         for i in range(0, len(bit), batch):
@@ -215,15 +245,26 @@ def count_words(train: DataFrame) -> DataFrame:
 class Model:
     def __init__(self, coder: Coder, tables: list[np.ndarray], mixers: list[Mixer], total: int, distinct: int):
         self.coder, self.mixers, self.total, self.distinct = coder, mixers, total, distinct
-        self.odds, self.levels = [log_odds(t) for t in tables], [trust(t) for t in tables]
+        # a slot is one byte: its odds in 64 steps, its trust in four
+        self.slots = [[(np.clip(np.rint(log_odds(t) * ODDS_STEP) + 32, 0, 63).astype(np.uint8) << 2) | trust(t) for t in own] for own in tables]
+        self.prices = [m.prices() for m in mixers]
+        value = ((np.arange(256) >> 2) - 32) / ODDS_STEP
+        hashed = [m.w[:, m.w.shape[1] - len(own) :] for m, own in zip(mixers, tables, strict=True)]
+        self.parts = [[(w[:, c, None] * value * LEVEL_STEP).astype(np.float32).ravel() for c in range(w.shape[1])] for w in hashed]
+        self.first = (mixers[0].w[:, 0] * LEVEL_STEP).astype(np.float32)
+        self.spelled: dict[bytes, float] = {}
 
     def _costs(self, kind: int, bits) -> tuple[np.ndarray, np.ndarray]:
         """log10 chance of each bit that came, and what it belongs to."""
-        which, gate, slots, bit = bits
-        odds = np.stack([t[s] for t, s in zip(self.odds[kind], slots, strict=True)])
-        used = TRUSTED[kind]
-        p = self.mixers[kind].chance(odds, gated(kind, gate, [t[s] if c in used else None for c, (t, s) in enumerate(zip(self.levels[kind], slots, strict=True))]))
-        return which, np.log10(np.where(bit == 1, p, 1 - p))
+        which, gate, at, bit, odds = bits
+        seen = [t.take(s) for t, s in zip(self.slots[kind], at, strict=True)]
+        gate = gated(kind, gate, [x & 3 for x in seen])
+        mixed = self.first.take(gate) * odds if odds is not None else np.zeros(len(bit), np.float32)
+        row = gate.astype(np.int64) << 8
+        for part, x in zip(self.parts[kind], seen, strict=True):
+            mixed += part.take(row + x)
+        level = np.clip(mixed, -LEVELS // 2, LEVELS // 2 - 1).astype(np.int64) + LEVELS // 2
+        return which, self.prices[kind].take(((gate.astype(np.int64) * LEVELS + level) << 1) + bit)
 
     def score(self, texts: list[list[bytes]]) -> tuple[np.ndarray, list[np.ndarray]]:
         """log10 probability of each text, and the symbols of each."""
@@ -239,13 +280,15 @@ class Model:
             which, cost = self._costs(0, self.coder.word_bits(flat[part], np.flatnonzero(firsts[part])))
             live = which >= lead
             out += np.bincount(text_of[part][which[live]], cost[live], len(texts))
-        spelled = [(w, i) for i, (words, s) in enumerate(zip(texts, symbols, strict=True)) for w, y in zip(words, s.tolist(), strict=False) if y == 1]
-        unique = list({w for w, _ in spelled})
-        price = {}
+        spelled = [(words[k], i) for i, (words, s) in enumerate(zip(texts, symbols, strict=True)) for k in np.flatnonzero(s == 1).tolist()]
+        price = self.spelled
+        if len(price) > 300_000:
+            price.clear()
+        unique = list({w for w, _ in spelled}.difference(price))
         for at in range(0, len(unique), CHUNK // 4):
             part = unique[at : at + CHUNK // 4]
             which, cost = self._costs(1, self.coder.spell_bits(part))
-            price |= zip(part, np.bincount(which, cost, len(part)).tolist(), strict=True)
+            price.update(zip(part, np.bincount(which, cost, len(part)).tolist(), strict=True))
         if spelled:
             out += np.bincount([i for _, i in spelled], [price[w] for w, _ in spelled], len(texts))
         return out, symbols
@@ -302,29 +345,39 @@ def _learn(train_docs: DataFrame, coder: Coder) -> tuple[list[np.ndarray], list[
     def run(batches):
         coder = sent.value
         tables = [np.zeros((n, slots, 2), np.int32) for n in shape]
-        mixers = [Mixer(n) for n in shape]
+        mixers = [Mixer(WORD_CONTEXTS + 1), Mixer(SPELL_CONTEXTS)]
         taught = [0, 0]
         step = [0, 0]
 
+        pending = [[[] for _ in range(n)] for n in shape]
+
+        def count(which: int) -> None:
+            for t, p in zip(tables[which], pending[which], strict=True):
+                if p:
+                    t.reshape(-1)[:] += np.bincount(np.concatenate(p), minlength=2 * slots).astype(np.int32)
+                    p.clear()
+
         def take(which: int, bits):
-            _, gate, at, bit = bits
+            _, gate, at, bit, odds = bits
             n = len(bit) if step[which] < GROW else len(bit) // TEACH_SHARE
-            odds = np.stack([log_odds(t[s[:n]]) for t, s in zip(tables[which], at, strict=True)])
-            used = TRUSTED[which]
-            mixers[which].learn(odds, gated(which, gate[:n], [trust(t[s[:n]]) if c in used else None for c, (t, s) in enumerate(zip(tables[which], at, strict=True))]), bit[:n])
+            seen = [t[s[:n]] for t, s in zip(tables[which], at, strict=True)]
+            inputs = [*([] if odds is None else [odds[:n]]), *map(log_odds, seen)]
+            mixers[which].learn(np.stack(inputs), gated(which, gate[:n], list(map(trust, seen))), bit[:n])
             taught[which] += n
             step[which] += 1
-            for t, s in zip(tables[which], at, strict=True):
-                t.reshape(-1)[:] += np.bincount(s * 2 + bit, minlength=2 * slots).astype(np.int32)
+            for p, s in zip(pending[which], at, strict=True):
+                p.append(s * 2 + bit)
+            if step[which] % COUNT_EVERY == 0 or step[which] <= GROW:
+                count(which)
 
         def flush(symbols, firsts, spell):
             flat = np.concatenate(symbols)
             first, i = np.concatenate(firsts), 0
             while i < len(flat):
                 n, lead = CHUNK >> max(0, GROW - step[0]), min(i, 2)
-                which, gate, at, bit = coder.word_bits(flat[i - lead : i + n], np.flatnonzero(first[i - lead : i + n]))
-                live = which >= lead
-                take(0, (None, gate[live], [s[live] for s in at], bit[live]))
+                which, gate, at, bit, odds = coder.word_bits(flat[i - lead : i + n], np.flatnonzero(first[i - lead : i + n]))
+                skip = int(np.searchsorted(which, lead))
+                take(0, (None, gate[skip:], [s[skip:] for s in at], bit[skip:], odds[skip:]))
                 i += n
             i = 0
             while i < len(spell):
@@ -337,15 +390,17 @@ def _learn(train_docs: DataFrame, coder: Coder) -> tuple[list[np.ndarray], list[
             for t in b.column("text").to_pylist():
                 words = words_of(t)
                 s = coder.symbols(words)
-                spell += [w for w, y in zip(words, s.tolist(), strict=True) if y == 1] if (s == 1).any() else []
+                spell += [words[k] for k in np.flatnonzero(s == 1).tolist()]
                 symbols.append(np.append(s, 0))
                 firsts.append(np.arange(len(s) + 1) == 0)
                 n += len(s) + 1
-                if n >= 16 * CHUNK:
+                if n >= 64 * CHUNK:
                     flush(symbols, firsts, spell)
                     symbols, firsts, spell, n = [], [], [], 0
         if symbols:
             flush(symbols, firsts, spell)
+        count(0)
+        count(1)
         for k, t in enumerate(tables):
             for c in range(shape[k]):
                 for i in range(BLOCKS):
@@ -370,7 +425,7 @@ def _learn(train_docs: DataFrame, coder: Coder) -> tuple[list[np.ndarray], list[
     raw = train_docs.mapInArrow(run, "part int, data binary")
     summed = raw.repartition(BLOCKS, "part").mapInArrow(add, "part int, data binary")
     tables = [np.zeros((n, slots, 2), np.int64) for n in shape]
-    mixers = [Mixer(n) for n in shape]
+    mixers = [Mixer(WORD_CONTEXTS + 1), Mixer(SPELL_CONTEXTS)]
     for r in summed.toLocalIterator():
         if r.part < 0:
             x, m = np.frombuffer(bytes(r.data), np.float64), mixers[-1 - r.part]
