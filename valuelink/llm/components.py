@@ -73,4 +73,4 @@ def connected_components(edges: DataFrame, max_rounds: int = 60, local: bool = T
         e = cut(e)
     else:
         raise RuntimeError(f"components did not settle in {max_rounds} rounds")
-    return e.groupBy("u").agg(F.min("v").alias("component")).withColumnRenamed("u", "node")
+    return e.union(e.select("v", "v")).toDF("u", "v").groupBy("u").agg(F.min("v").alias("component")).withColumnRenamed("u", "node")

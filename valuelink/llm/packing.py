@@ -268,9 +268,10 @@ def pack(docs: DataFrame, tokenizer: str, capacity: int = 2048, end_id: int = 0)
     dealt = pieces.repartition(shards, F.xxhash64("doc_id", "piece", "ids_crc32"))
 
     def run(batches):
-        table = pa.Table.from_batches(list(batches))
-        if not table.num_rows:
+        held = [b for b in batches if b.num_rows]
+        if not held:
             return
+        table = pa.Table.from_batches(held)
         from pyspark import TaskContext
 
         lengths = table.column("length").to_numpy()
