@@ -63,7 +63,7 @@ def primary_ties(primary: DataFrame, accessions: DataFrame, inds: DataFrame) ->
 
     top = accessions.where("is_candidate").join(primary.where("is_primary").select("tbl"), "tbl").select(F.concat_ws(".", "tbl", "col").alias("attr"))
     eq = equivalent_attributes(inds)
-    return eq.join(top.withColumnRenamed("attr", "a"), "a", "left_semi").join(top.withColumnRenamed("attr", "b"), "b", "left_semi")
+    return eq.join(top.withColumnRenamed("attr", "a"), "a", "left_semi").join(top.withColumnRenamed("attr", "b"), "b", "left_semi").select("a", "b")
 
 
 def secondary_paths(hints: DataFrame, primary: str, max_hops: int = 5) -> DataFrame:
