@@ -19,7 +19,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents, map_batches
+from .common import documents, hold, map_batches
 
 _WHITE = r"\t-\r \x85\xa0  -     　"
 #: Fixed value: how this family of vocabularies splits text before merging.
@@ -138,6 +138,7 @@ class TokenAutomaton(MergeAutomaton):
 
     def encode(self, text: str) -> bytes:
         """Little-endian 32-bit ids; the strings of special tokens become their ids."""
+        hold(self.words, self.parts, self.arcs)
         out, get = [], self.words.get
         for part in self.cut_at.split(text) if self.cut_at else (text,):
             if part in self.special:

@@ -101,3 +101,14 @@ def sampled(df: DataFrame, hash_col: str, n: int) -> DataFrame:
     share = min(1.0, (2 * n + 100) / total)
     bound = int(-(2**63) + share * (2**64 - 1)) if share < 1 else 2**63 - 1
     return df.where(F.col(hash_col) <= bound).orderBy(hash_col).limit(n)
+
+
+_held: list[dict] = []
+
+
+def hold(*caches: dict) -> None:
+    """Python workers live on from stage to stage: the caches of one operator replace those of another."""
+    if not _held or _held[0] is not caches[0]:
+        for c in _held:
+            c.clear()
+        _held[:] = caches

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bpe
-from .common import cut, documents, map_batches
+from .common import cut, documents, hold, map_batches
 
 SHARD = 200_000
 #: Tries of the local search for each shard.
@@ -67,7 +67,7 @@ def merger(vocabulary: dict[str, int]):
 class WordEncoder:
     """Ids as the tokenizers library gives them, kept per word: this vocabulary's splitting never crosses ASCII white space."""
 
-    def __init__(self, path: str, keep: int = 600_000):
+    def __init__(self, path: str, keep: int = 500_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -85,6 +85,7 @@ class WordEncoder:
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian 32-bit ids of each text, without special tokens."""
         split = [self.words(t) for t in texts]
+        hold(self.known)
         if len(self.known) > self.keep:
             self.known.clear()
         get = self.known.get

@@ -19,7 +19,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NULL_ID, cut, documents, keyed, map_batches, partitions
+from .common import NULL_ID, cut, documents, hold, keyed, map_batches, partitions
 
 GRAM = 8
 BASE = 0x9E3779B97F4A7C15
@@ -40,7 +40,8 @@ def powers(base: int, n: int) -> np.ndarray:
 
 
 def word_hashes(words: list[bytes]) -> np.ndarray:
-    if len(_words) > 400_000:
+    hold(_words)
+    if len(_words) > 300_000:
         _words.clear()
     for w in set(words).difference(_words):
         _words[w] = xxhash.xxh3_64_intdigest(w)

@@ -14,7 +14,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents, map_batches, sampled
+from .common import documents, hold, map_batches, sampled
 
 BITS = 20
 EDGES = b".,;:!?\"'()[]"
@@ -24,7 +24,8 @@ _words: dict[bytes, int] = {}
 def features(text: str) -> np.ndarray:
     """Hashed n-grams and skip-grams, repeats included."""
     words = text.encode().lower().split()
-    if len(_words) > 400_000:
+    hold(_words)
+    if len(_words) > 300_000:
         _words.clear()
     for w in set(words).difference(_words):
         _words[w] = xxhash.xxh3_64_intdigest(w.strip(EDGES))
@@ -56,7 +57,7 @@ def ftrl(rows: list[tuple[np.ndarray, int]], epochs: int, alpha: float, beta: fl
     return weights(np.arange(size))
 
 
-def train(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", folds: int = 5, max_train: int = 20_000, epochs: int = 6, alpha: float = 1.0, beta: float = 1.0, l1: float = 10.0, l2: float = 1.0) -> dict[int, float]:
+def train(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", folds: int = 5, max_train: int = 12_000, epochs: int = 6, alpha: float = 1.0, beta: float = 1.0, l1: float = 10.0, l2: float = 1.0) -> dict[int, float]:
     """Weights by feature, learned from labelled rows whose crc32(doc_id) mod ``folds`` is not 0.
 
     Null labels and ids are passed over; of several labels of one doc_id the largest holds. Without any
