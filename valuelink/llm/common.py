@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import zipfile
 from collections.abc import Callable, Iterator
@@ -15,6 +16,8 @@ from pyspark.sql import functions as F
 NULL_ID = -(2**63)
 #: ASCII white space, the separators of words.
 SPACES = " \t\n\x0b\x0c\r"
+#: Texts that a Python worker holds at once.
+STEP_ROWS = 1000
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
@@ -75,14 +78,24 @@ def map_batches(df: DataFrame, rows: Callable, schema: str) -> DataFrame:
     target = arrow_schema(df.sparkSession, schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            if batch.num_rows:
-                columns = rows(batch)
+        for whole in batches:
+            for at in range(0, whole.num_rows, STEP_ROWS):
+                columns = rows(whole.slice(at, STEP_ROWS))
                 yield pa.RecordBatch.from_arrays([c if isinstance(c, pa.Array) and c.type == t.type else pa.array(c, t.type) for c, t in zip(columns, target, strict=True)], schema=target)
+        trim()
 
     return df.mapInArrow(run, schema)
 
 
+def trim() -> None:
+    """Give freed memory back at the end of a task, where the C library can: workers live on for the next."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
 def arrow_schema(spark: SparkSession, schema: str) -> pa.Schema:
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import StructType

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bpe
-from .common import cut, documents, hold, map_batches
+from .common import cut, documents, hold, map_batches, trim
 
 SHARD = 200_000
 #: Tries of the local search for each shard.
@@ -285,5 +285,6 @@ def pack(docs: DataFrame, tokenizer: str, capacity: int = 2048, end_id: int = 0)
         offset[where] = before - np.repeat(before[starts], [len(b) for b in bins])
         table = table.append_column("sequence_id", pa.array(seq)).append_column("offset", pa.array(offset))
         yield from table.combine_chunks().to_batches(50_000)
+        trim()
 
     return dealt.mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")

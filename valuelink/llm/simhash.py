@@ -18,12 +18,12 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NULL_ID, documents, map_batches
+from .common import NULL_ID, documents, map_batches, trim
 from .components import connected_components, local_stars
 
 SEED = 42
 #: Variants that a task holds at once, at most about.
-TASK_VARIANTS = 4_000_000
+TASK_VARIANTS = 1_000_000
 
 
 def fingerprint_of(text: str, shingle: int = 4) -> int:
@@ -130,6 +130,7 @@ def ball_links(fps: DataFrame, distance: int = 4) -> DataFrame:
                 held.append(fp[i:j])
         if held:
             yield close(bucket, held)
+        trim()
 
     return dealt.mapInArrow(run, "u long, v long")
 

@@ -19,7 +19,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NULL_ID, cut, documents, hold, keyed, map_batches, partitions
+from .common import NULL_ID, cut, documents, hold, keyed, map_batches, partitions, trim
 
 GRAM = 8
 BASE = 0x9E3779B97F4A7C15
@@ -180,5 +180,6 @@ def _window_rows(d: DataFrame, wanted: DataFrame, window: int) -> DataFrame:
                 n, head = len(edge), pos[edge]
                 places = pa.ListArray.from_arrays(pa.array(np.concatenate([edge, [len(pos)]]), pa.int32()), pa.array(pos.astype(np.int32)))
                 yield pa.RecordBatch.from_arrays([pa.array(low[head].view(np.int64)), pa.array(h[head].view(np.int64)), pa.array(np.full(n, doc.as_py(), np.int64)), pa.array(np.full(n, k.as_py(), np.int64)), places], schema=kind)
+        trim()
 
     return j.mapInArrow(run, "anchor long, h long, doc_id long, k long, pos array<int>")

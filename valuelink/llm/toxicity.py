@@ -14,7 +14,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents, hold, map_batches, sampled
+from .common import documents, hold, map_batches, sampled, trim
 
 BITS = 20
 EDGES = b".,;:!?\"'()[]"
@@ -77,6 +77,8 @@ def train(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", folds: i
         seen = [(np.append(np.frombuffer(f, np.int32), 1 << BITS), y) for b in batches for y, f in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True)]
         w = ftrl(seen, epochs, alpha, beta, l1, l2) if seen else np.zeros(1)
         at = np.flatnonzero(w)
+        del seen
+        trim()
         yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array(w[at])], names=["i", "w"])
 
     return {r.i: r.w for r in rows.mapInArrow(learn, "i long, w double").collect()}
