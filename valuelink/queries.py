@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import os
+
 import tempfile
 import uuid
 from collections.abc import Callable
@@ -15,8 +15,7 @@ from valuelink.functions.attributes import attribute_registry
 from valuelink.operators import affix, baselines, hints, ind_exact, links, partial, relations
 from valuelink.plans.signatures import SignatureStore, attributes_frame, signature_histogram, value_signatures
 from valuelink.sources.catalog import Catalog, load_catalog
-from valuelink.sources.store import histogram_of, read_value_sets, round_trip, write_value_sets
-from valuelink.streaming import monitor
+from valuelink.sources.store import histogram_of, read_value_sets, write_value_sets
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLE_SQL: dict[str, str] = {}
@@ -302,7 +301,6 @@ def accession_shape(spark, d):
     return relations.accession_shape(table(spark, d, "customer"), "c_name")
 
 
-_ACC = O.accession(select="tbl").replace("with s as", "s as", 1)
 
 
 def _primary(where: str) -> str:
