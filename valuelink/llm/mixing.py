@@ -7,7 +7,7 @@ two; for spelling two, three and five letters before it). Their log odds are mix
 selects, refined by an adaptive map from mixed odds to observed frequency, and add up to the
 log-probability of the text; divided by its bytes, to bits per byte.
 
-Training is three passes, each reduced by Spark: counts of all words (by 64-bit hash); counts of ones and zeros
+Training is two passes, each reduced by Spark: counts of all words (by 64-bit hash) and letters; counts of ones and zeros
 for every context slot, in tables of fixed size; on the way each task learns the weights online from
 predictions made before it has counted the bits, and the tasks' weights are averaged by the bits they saw.
 What is broadcast (codes, tables, weights) has a size fixed by the parameters; the counts of all other words
@@ -18,11 +18,10 @@ from __future__ import annotations
 
 import heapq
 import math
-from collections import Counter
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -45,12 +44,104 @@ LEVELS, LEVEL_STEP, ODDS_STEP = 2048, 80, 4
 TRUSTED = ((0,), (1, 2))
 
 
-def words_of(text: str) -> list[bytes]:
-    return text.encode().lower().split()
+#: Bytes of texts that a task takes at once (a longer text alone), and of these hashed at once.
+SLICE_BYTES, HASH_BYTES = 4 << 20, 1 << 18
+#: The kinds of counts: of a word, of a letter, of texts.
+WORD, LETTER, TEXTS = 0, 1, 2
 
 
-def word_key(word: bytes) -> int:
-    return xxhash.xxh3_64_intdigest(word) - (1 << 63)
+def scrambled(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
+ROOT = 0x9E3779B97F4A7C15 | 5
+BYTE_VALUE = scrambled(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+
+
+def powers(base: int) -> np.ndarray:
+    out = np.full(HASH_BYTES, base, np.uint64)
+    out[0] = 1
+    return np.cumprod(out, dtype=np.uint64)
+
+
+UP, DOWN = powers(ROOT), powers(pow(ROOT, -1, 1 << 64))
+
+
+class Words:
+    """The words of some texts in a row: where each begins and ends in ``bytes`` (A-Z lower-cased), its 64-bit
+    hash, and in ``first`` the number of words before each text and after the last.
+
+    A hash is the difference of two running sums of byte values times powers, taken back to the word's start.
+    """
+
+    def __init__(self, data: bytes, offsets: np.ndarray):
+        self.bytes, self.sizes = np.frombuffer(data.lower(), np.uint8), np.diff(offsets)
+        begins = np.zeros(len(self.bytes) + 1, bool)
+        begins[offsets] = True
+        starts, ends, hashes = [], [], [[], []]
+        total, open_ = np.uint64(0), False
+        up, down = 1, 1
+        for at in range(0, len(self.bytes), HASH_BYTES):
+            x = self.bytes[at : at + HASH_BYTES]
+            letter = (x != 32) & ((x - np.uint8(9)) > 4)
+            before = np.concatenate([[open_], letter[:-1]]) & ~begins[at : at + len(x)]
+            start = np.flatnonzero(letter & ~before)
+            # a word ends where no letter follows; that of the block before may end at 0
+            cut_here = np.concatenate([[open_], letter[:-1]]) & (~letter | begins[at : at + len(x)])
+            end = np.flatnonzero(cut_here)
+            sums = np.cumsum(BYTE_VALUE.take(x) * UP[: len(x)] * np.uint64(up), dtype=np.uint64)
+            sums = np.concatenate([[total], total + sums]).astype(np.uint64)
+            starts.append(start + at)
+            ends.append(end + at)
+            hashes[0].append((sums.take(start), DOWN.take(start) * np.uint64(down)))
+            hashes[1].append(sums.take(end))
+            total, open_ = sums[-1], bool(letter[-1])
+            up, down = up * ROOT_BLOCK % (1 << 64), down * BACK_BLOCK % (1 << 64)
+        if open_:
+            ends.append(np.array([len(self.bytes)]))
+            hashes[1].append(np.array([total], np.uint64))
+        if not starts:
+            starts, ends, hashes = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [[(np.zeros(0, np.uint64),) * 2], [np.zeros(0, np.uint64)]]
+        self.start, self.end = np.concatenate(starts), np.concatenate(ends)
+        opened, back = (np.concatenate(x) for x in zip(*hashes[0], strict=True))
+        self.hash = scrambled((np.concatenate(hashes[1]) - opened) * back).view(np.int64)
+        self.first = np.searchsorted(self.start, offsets)
+
+    def with_ends(self, symbols: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The symbols, each text's followed by a 0, and the place of each text's first."""
+        texts = len(self.sizes)
+        out = np.zeros(len(symbols) + texts, np.int64)
+        out[np.arange(len(symbols)) + np.repeat(np.arange(texts), np.diff(self.first))] = symbols
+        return out, self.first[:-1] + np.arange(texts)
+
+    def spelled(self, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Bytes of some words, each followed by a space, and their sizes with it."""
+        sizes = self.end[which] - self.start[which] + 1
+        last = np.cumsum(sizes)
+        at = np.arange(last[-1] if len(last) else 0) + np.repeat(self.start[which] - (last - sizes), sizes)
+        at[last - 1] = 0
+        x = self.bytes.take(at) if len(at) else np.zeros(0, np.uint8)
+        x[last - 1] = 32
+        return x, sizes
+
+
+ROOT_BLOCK, BACK_BLOCK = pow(ROOT, HASH_BYTES, 1 << 64), pow(ROOT, -HASH_BYTES, 1 << 64)
+
+
+def slices(texts: pa.Array) -> Iterator[tuple[int, Words]]:
+    """(number of the first text, words of some texts in a row) without a Python object for each text."""
+    texts = texts.cast(pa.large_binary())
+    if not len(texts):
+        return
+    offsets = np.frombuffer(texts.buffers()[1], np.int64)[texts.offset : texts.offset + len(texts) + 1]
+    data, at = texts.buffers()[2], 0
+    while at < len(texts):
+        to = max(at + 1, int(np.searchsorted(offsets, offsets[at] + SLICE_BYTES, "right")) - 1)
+        own = data[int(offsets[at]) : int(offsets[to])].to_pybytes() if data is not None else b""
+        yield at, Words(own, offsets[at : to + 1] - offsets[at])
+        at = to
 
 
 def huffman(weights: list[int]) -> tuple[np.ndarray, np.ndarray]:
@@ -86,23 +177,34 @@ class Coder:
         self.weight = np.array([end, escape, *counts.tolist()], np.float64)
         self.code, self.size = huffman([end, escape, *counts.tolist()])
         self.letter_code, self.letter_size = huffman(letters.tolist())
-        self.symbol_of = {k: i + 2 for i, k in enumerate(keys.tolist())}
         self.count_of = np.concatenate([[end, 0], counts])
-        self.seen: dict[bytes, int] = {}
-
-    def symbols(self, words: list[bytes]) -> np.ndarray:
-        """1 stands for words outside the vocabulary."""
-        if len(self.seen) > 400_000:
-            self.seen.clear()
-        found = list(map(self.seen.get, words))
-        if None in found:
-            for w in {w for w, x in zip(words, found, strict=True) if x is None}:
-                self.seen[w] = self.symbol_of.get(word_key(w), 1)
-            found = list(map(self.seen.__getitem__, words))
-        return np.array(found, np.int64)
+        # an open table of the symbols by the upper bits of their keys, at most a quarter full
+        self.keys, self.shift = np.concatenate([[0, 0], keys]).astype(np.int64), 62 - max(4, len(keys)).bit_length()
+        self.table = np.zeros((1 << (64 - self.shift)) + 1, np.int32)
+        left, at = np.arange(2, len(self.keys)), self._place(self.keys[2:])
+        while len(left):
+            free = np.flatnonzero(self.table[at] == 0)
+            self.table[at[free]] = left[free]
+            stay = self.table[at] != left
+            left, at = left[stay], (at[stay] + 1) % len(self.table)
+
+    def _place(self, keys: np.ndarray) -> np.ndarray:
+        return (keys.view(np.uint64) >> np.uint64(self.shift)).view(np.int64)
+
+    def symbols(self, keys: np.ndarray) -> np.ndarray:
+        """Of words by their hash; 1 stands for words outside the vocabulary."""
+        at = self._place(keys)
+        out = self.table.take(at).astype(np.int64)
+        left = np.flatnonzero((out > 0) & (self.keys.take(out) != keys))
+        while len(left):
+            at[left] = (at[left] + 1) % len(self.table)
+            out[left] = self.table[at[left]]
+            left = left[(out[left] > 0) & (self.keys[out[left]] != keys[left])]
+        out[out == 0] = 1
+        return out
 
     def _table(self, kind: int):
-        """(offset, node, bit, depth, log odds of a one) of the bits of all codes of words or letters; made once in each process."""
+        """(offset, node, gate and bit, log odds of a one) of the bits of all codes of words or letters; made once in each process."""
         made = self.__dict__.setdefault("_made", {})
         if kind not in made:
             code, size = (self.code, self.size) if kind == 0 else (self.letter_code, self.letter_size)
@@ -111,27 +213,30 @@ class Coder:
             depth = np.arange(len(which)) - offset[which]
             c, n = code[which], size[which]
             node, bit, odds = (1 << depth) | (c >> (n - depth)), (c >> (n - 1 - depth)) & 1, None
+            gate = np.minimum(depth >> 2, 3) << 2 if kind == 0 else np.full(len(depth), GATES // 2)
             if kind == 0:  # without a word before, the counts of words tell all: no table is needed
                 _, at = np.unique(node, return_inverse=True)
                 w = self.weight[which]
                 odds = np.log((np.bincount(at, w * bit) + 0.4) / (np.bincount(at, w * (1 - bit)) + 0.4)).astype(np.float32)[at]
-            made[kind] = offset, node.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15), bit, depth, odds
+            made[kind] = offset, node.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15), (gate << 1 | bit).astype(np.uint8), odds
         return made[kind]
 
     def __getstate__(self):
-        return {k: v for k, v in self.__dict__.items() if k != "_made"} | {"seen": {}}
+        return {k: v for k, v in self.__dict__.items() if k != "_made"}
 
     def _bits(self, kind: int, symbols: np.ndarray):
-        """(which, depth, node, bit, odds) of every bit of the codes of the symbols in a row."""
-        offset, node, bit, depth, odds = self._table(kind)
+        """(bits of each, node, gate, bit, odds) of every bit of the codes of the symbols in a row."""
+        offset, node, meta, odds = self._table(kind)
         size = (self.size if kind == 0 else self.letter_size).take(symbols)
-        which = np.repeat(np.arange(len(size)), size)
-        at = np.arange(len(which)) + np.repeat(offset.take(symbols) - (np.cumsum(size) - size), size)
-        return which, depth.take(at), node.take(at), bit.take(at), None if odds is None else odds.take(at)
+        last = np.cumsum(size)
+        at = np.arange(last[-1] if len(last) else 0)
+        at += np.repeat(offset.take(symbols) - (last - size), size)
+        meta = meta.take(at)
+        return size, node.take(at), meta >> 1, meta & 1, None if odds is None else odds.take(at)
 
     @staticmethod
-    def _slots(context: np.ndarray, which: np.ndarray, node: np.ndarray) -> np.ndarray:
-        h = context.take(which)
+    def _slots(context: np.ndarray, size: np.ndarray, node: np.ndarray) -> np.ndarray:
+        h = np.repeat(context, size)
         h ^= node
         h *= np.uint64(0xD6E8FEB86659FD93)
         h >>= np.uint64(64 - SLOT_BITS)
@@ -144,29 +249,26 @@ class Coder:
         one[first] = 0
         two = np.concatenate([[0], one[:-1]]).astype(np.uint64)
         two[first] = 0
-        which, depth, node, bit, odds = self._bits(0, symbols)
+        size, node, gate, bit, odds = self._bits(0, symbols)
         m = np.uint64(0xC2B2AE3D27D4EB4F)
         contexts = (one * m + np.uint64(11), (two * m + one) * m + np.uint64(23))
-        return which, np.minimum(depth >> 2, 3) << 2, [self._slots(c, which, node) for c in contexts], bit, odds
+        return size, gate, [self._slots(c, size, node) for c in contexts], bit, odds
 
-    def spell_bits(self, words: list[bytes]):
-        """Bits of spelled words; each ends with a space, which no word holds."""
-        sizes = np.fromiter(map(len, words), np.int64, len(words)) + 1
-        x = np.frombuffer(b" ".join([*words, b""]), np.uint8).astype(np.int64)
+    def spell_bits(self, x: np.ndarray, sizes: np.ndarray):
+        """Bits of spelled words; each ends with a space, which no word holds. How many bits each word has comes first."""
         start = np.repeat(np.cumsum(sizes) - sizes, sizes)
         at = np.arange(len(x))
         y = x.astype(np.uint64) + np.uint64(1)
         before = [np.where(at - k >= start, np.roll(y, k), np.uint64(0)) for k in (1, 2, 3, 4, 5)]
-        which, _, node, bit, _ = self._bits(1, x)
+        size, node, gate, bit, _ = self._bits(1, x)
         m = np.uint64(0xC2B2AE3D27D4EB4F)
         contexts, h = [], np.zeros(len(y), np.uint64)
         for k, letter in enumerate(before, 1):
             h = h * np.uint64(257) + letter
             if k in (2, 3, 5):
                 contexts.append(h * m + np.uint64(k))
-        owner = np.repeat(np.arange(len(words)), sizes)
-        gate = np.full(len(bit), GATES // 2)
-        return owner[which], gate, [self._slots(c, which, node) for c in contexts], bit, None
+        own = np.add.reduceat(size, np.cumsum(sizes) - sizes) if len(sizes) else size
+        return own, gate, [self._slots(c, size, node) for c in contexts], bit, None
 
 
 def log_odds(tables: np.ndarray) -> np.ndarray:
@@ -222,24 +324,35 @@ class Mixer:
 
 
 def count_words(train: DataFrame) -> DataFrame:
-    """(h, n): the count of every word in the texts, by its hash."""
-    kind = arrow_schema(train.sparkSession, "h long, n long")
+    """(kind, h, n): the count of every word in the texts, by its hash, of every letter, and of the texts."""
+    kind = arrow_schema(train.sparkSession, "kind int, h long, n long")
 
     def run(batches):
-        counts: Counter = Counter()
+        letters, texts, held = np.zeros(256, np.int64), 0, []
 
-        def out():
-            return pa.RecordBatch.from_arrays([pa.array([word_key(w) for w in counts], pa.int64()), pa.array(list(counts.values()), pa.int64())], schema=kind)
+        def out(what, h, n):
+            return pa.RecordBatch.from_arrays([pa.array(np.full(len(h), what, np.int32)), pa.array(h), pa.array(n)], schema=kind)
 
-        for b in batches:
-            for t in b.column("text").to_pylist():
-                counts.update(words_of(t))
-            if len(counts) > 500_000:
-                yield out()
-                counts.clear()
-        yield out()
+        def merged():
+            h, at = np.unique(np.concatenate([x for x, _ in held]), return_inverse=True)
+            return h, np.rint(np.bincount(at, np.concatenate([n for _, n in held]), len(h))).astype(np.int64)
 
-    return train.mapInArrow(run, "h long, n long").groupBy("h").agg(F.sum("n").alias("n"))
+        for b in batches:
+            texts += b.num_rows
+            for _, w in slices(b.column("text")):
+                letters += np.bincount(w.bytes, minlength=256)
+                held.append(np.unique(w.hash, return_counts=True))
+                if sum(len(h) for h, _ in held) > 1_000_000:
+                    held[:] = [merged()]
+                    if len(held[0][0]) > 500_000:
+                        yield out(WORD, *held.pop())
+        if held:
+            yield out(WORD, *merged())
+        if texts:
+            yield out(LETTER, np.arange(256), letters)
+            yield out(TEXTS, np.zeros(1, np.int64), np.array([texts]))
+
+    return train.select("text").mapInArrow(run, "kind int, h long, n long").groupBy("kind", "h").agg(F.sum("n").alias("n"))
 
 
 class Model:
@@ -252,45 +365,40 @@ class Model:
         hashed = [m.w[:, m.w.shape[1] - len(own) :] for m, own in zip(mixers, tables, strict=True)]
         self.parts = [[(w[:, c, None] * value * LEVEL_STEP).astype(np.float32).ravel() for c in range(w.shape[1])] for w in hashed]
         self.first = (mixers[0].w[:, 0] * LEVEL_STEP).astype(np.float32)
-        self.spelled: dict[bytes, float] = {}
 
-    def _costs(self, kind: int, bits) -> tuple[np.ndarray, np.ndarray]:
-        """log10 chance of each bit that came, and what it belongs to."""
-        which, gate, at, bit, odds = bits
+    def _costs(self, kind: int, bits) -> np.ndarray:
+        """log10 chance of each symbol or word, by the bits that came."""
+        size, gate, at, bit, odds = bits
         seen = [t.take(s) for t, s in zip(self.slots[kind], at, strict=True)]
-        gate = gated(kind, gate, [x & 3 for x in seen])
+        gate = gated(kind, gate, [x & 3 for x in seen]).astype(np.int64)
         mixed = self.first.take(gate) * odds if odds is not None else np.zeros(len(bit), np.float32)
-        row = gate.astype(np.int64) << 8
+        row = gate << 8
         for part, x in zip(self.parts[kind], seen, strict=True):
             mixed += part.take(row + x)
-        level = np.clip(mixed, -LEVELS // 2, LEVELS // 2 - 1).astype(np.int64) + LEVELS // 2
-        return which, self.prices[kind].take(((gate.astype(np.int64) * LEVELS + level) << 1) + bit)
-
-    def score(self, texts: list[list[bytes]]) -> tuple[np.ndarray, list[np.ndarray]]:
-        """log10 probability of each text, and the symbols of each."""
-        symbols = [np.append(self.coder.symbols(w), 0) for w in texts]
-        flat, ends = np.concatenate(symbols), np.cumsum([len(s) for s in symbols])
-        text_of, first = np.repeat(np.arange(len(texts)), np.diff(ends, prepend=0)), np.concatenate([[0], ends[:-1]])
-        out = np.zeros(len(texts))
+        np.clip(mixed, -LEVELS // 2, LEVELS // 2 - 1, out=mixed)
+        gate *= LEVELS
+        gate += mixed.astype(np.int64)  # toward zero
+        gate += LEVELS // 2
+        cost = self.prices[kind].take((gate << 1) + bit)
+        return np.add.reduceat(cost, np.cumsum(size) - size, dtype=np.float64) if len(size) else cost
+
+    def score(self, w: Words) -> tuple[np.ndarray, np.ndarray]:
+        """log10 probability of each text, and the symbol of each word."""
+        symbols = self.coder.symbols(w.hash)
+        flat, first = w.with_ends(symbols)
         firsts = np.zeros(len(flat), bool)
         firsts[first] = True
+        cost = np.zeros(len(flat))
         for at in range(0, len(flat), CHUNK):
             lead = min(at, 2)  # the words before the chunk are its contexts
             part = slice(at - lead, at + CHUNK)
-            which, cost = self._costs(0, self.coder.word_bits(flat[part], np.flatnonzero(firsts[part])))
-            live = which >= lead
-            out += np.bincount(text_of[part][which[live]], cost[live], len(texts))
-        spelled = [(words[k], i) for i, (words, s) in enumerate(zip(texts, symbols, strict=True)) for k in np.flatnonzero(s == 1).tolist()]
-        price = self.spelled
-        if len(price) > 300_000:
-            price.clear()
-        unique = list({w for w, _ in spelled}.difference(price))
-        for at in range(0, len(unique), CHUNK // 4):
-            part = unique[at : at + CHUNK // 4]
-            which, cost = self._costs(1, self.coder.spell_bits(part))
-            price.update(zip(part, np.bincount(which, cost, len(part)).tolist(), strict=True))
-        if spelled:
-            out += np.bincount([i for _, i in spelled], [price[w] for w, _ in spelled], len(texts))
+            cost[at : at + CHUNK] = self._costs(0, self.coder.word_bits(flat[part], np.flatnonzero(firsts[part])))[lead:]
+        out = np.add.reduceat(cost, first)
+        outside = np.flatnonzero(symbols == 1)
+        if len(outside):
+            _, example, which = np.unique(w.hash[outside], return_index=True, return_inverse=True)
+            price = np.concatenate([self._costs(1, self.coder.spell_bits(*w.spelled(outside[example[at : at + CHUNK // 4]]))) for at in range(0, len(example), CHUNK // 4)])
+            out += np.bincount(np.searchsorted(w.first, outside, "right") - 1, price[which], len(out))
         return out, symbols
 
 
@@ -299,8 +407,12 @@ def train(train_docs: DataFrame, vocabulary: int = VOCABULARY) -> tuple[Model, D
     spark = train_docs.sparkSession
     ship(spark)
     counts = cut(count_words(train_docs))
+    rest = {(r.kind, r.h): r.n for r in counts.where(F.col("kind") != WORD).collect()}  # 257 rows at most
+    n_docs = rest.get((TEXTS, 0), 0)
+    letters = np.array([rest.get((LETTER, x), 0) for x in range(256)])
+    letters[32] += letters[9:14].sum()  # white space stands for the end of a word
+    counts = counts.where(F.col("kind") == WORD).select("h", "n")
     sums = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
-    n_docs = train_docs.count()
     # rarer words teach escape and spelling; the least count is that at which the vocabulary still fits
     by_count = counts.where(F.col("n") >= LEAST_COUNT).groupBy("n").agg(F.count("*").alias("words")).orderBy(F.desc("n")).limit(vocabulary).collect()
     least, held = None, 0
@@ -309,30 +421,12 @@ def train(train_docs: DataFrame, vocabulary: int = VOCABULARY) -> tuple[Model, D
             break
         least, held = r.n, held + r.words
     top = counts.where(F.col("n") >= (2**62 if least is None else least)).toPandas().sort_values(["n", "h"], ascending=[False, True])
-    letters = _letters(train_docs)
     coder = Coder(top["h"].to_numpy(np.int64), top["n"].to_numpy(np.int64), n_docs, int(sums.n) - int(top["n"].sum()), letters)
     tables, mixers = _learn(train_docs, coder)
     model = Model(coder, tables, mixers, int(sums.n) + n_docs, int(sums.v) + (n_docs > 0))
     return model, counts
 
 
-def _letters(train_docs: DataFrame) -> np.ndarray:
-    """How often each byte occurs in the training texts, white space standing for the end of a word."""
-
-    def run(batches):
-        total = np.zeros(256, np.int64)
-        for b in batches:
-            for t in b.column("text").to_pylist():
-                total += np.bincount(np.frombuffer(t.encode().lower(), np.uint8), minlength=256)
-        yield pa.RecordBatch.from_arrays([pa.array(np.arange(256)), pa.array(total)], names=["b", "n"])
-
-    out = np.zeros(256, np.int64)
-    for r in train_docs.mapInArrow(run, "b long, n long").groupBy("b").agg(F.sum("n").alias("n")).collect():
-        out[r.b] = r.n
-    out[32] += out[9:14].sum()
-    return out
-
-
 def _learn(train_docs: DataFrame, coder: Coder) -> tuple[list[np.ndarray], list[Mixer]]:
     """Counts by context slot over all training texts, and weights averaged over the tasks."""
     spark = train_docs.sparkSession
@@ -370,35 +464,27 @@ def _learn(train_docs: DataFrame, coder: Coder) -> tuple[list[np.ndarray], list[
             if step[which] % COUNT_EVERY == 0 or step[which] <= GROW:
                 count(which)
 
-        def flush(symbols, firsts, spell):
-            flat = np.concatenate(symbols)
-            first, i = np.concatenate(firsts), 0
+        def teach(w: Words) -> None:
+            symbols = coder.symbols(w.hash)
+            flat, first = w.with_ends(symbols)
+            firsts = np.zeros(len(flat), bool)
+            firsts[first] = True
+            i = 0
             while i < len(flat):
                 n, lead = CHUNK >> max(0, GROW - step[0]), min(i, 2)
-                which, gate, at, bit, odds = coder.word_bits(flat[i - lead : i + n], np.flatnonzero(first[i - lead : i + n]))
-                skip = int(np.searchsorted(which, lead))
+                size, gate, at, bit, odds = coder.word_bits(flat[i - lead : i + n], np.flatnonzero(firsts[i - lead : i + n]))
+                skip = int(size[:lead].sum())
                 take(0, (None, gate[skip:], [s[skip:] for s in at], bit[skip:], odds[skip:]))
                 i += n
-            i = 0
-            while i < len(spell):
+            outside, i = np.flatnonzero(symbols == 1), 0
+            while i < len(outside):
                 n = CHUNK // 4 >> max(0, GROW - step[1])
-                take(1, coder.spell_bits(spell[i : i + n]))
+                take(1, coder.spell_bits(*w.spelled(outside[i : i + n])))
                 i += n
 
-        symbols, firsts, spell, n = [], [], [], 0
         for b in batches:
-            for t in b.column("text").to_pylist():
-                words = words_of(t)
-                s = coder.symbols(words)
-                spell += [words[k] for k in np.flatnonzero(s == 1).tolist()]
-                symbols.append(np.append(s, 0))
-                firsts.append(np.arange(len(s) + 1) == 0)
-                n += len(s) + 1
-                if n >= 64 * CHUNK:
-                    flush(symbols, firsts, spell)
-                    symbols, firsts, spell, n = [], [], [], 0
-        if symbols:
-            flush(symbols, firsts, spell)
+            for _, w in slices(b.column("text")):
+                teach(w)
         count(0)
         count(1)
         for k, t in enumerate(tables):
@@ -422,7 +508,7 @@ def _learn(train_docs: DataFrame, coder: Coder) -> tuple[list[np.ndarray], list[
         for part, x in total.items():
             yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([packed(x) if part >= 0 else x.tobytes()], pa.binary())], schema=kind)
 
-    raw = train_docs.mapInArrow(run, "part int, data binary")
+    raw = train_docs.select("text").mapInArrow(run, "part int, data binary")
     summed = raw.repartition(BLOCKS, "part").mapInArrow(add, "part int, data binary")
     tables = [np.zeros((n, slots, 2), np.int64) for n in shape]
     mixers = [Mixer(WORD_CONTEXTS + 1), Mixer(SPELL_CONTEXTS)]
@@ -467,23 +553,26 @@ def score(docs: DataFrame, model: Model, counts: DataFrame) -> DataFrame:
         model = sent.value
         known = model.coder.count_of
         price = np.log10((known + 1) / base)
+        price[1] = 0.0
         for b in batches:
-            rid, ids, texts = b.column(0).to_numpy(), b.column(1).to_pylist(), b.column(2).to_pylist()
-            for at in range(0, len(texts), 64):
-                words = [words_of(t) for t in texts[at : at + 64]]
-                total, symbols = model.score(words)
-                rows = [[] for _ in kind]
-                for i, (w, s) in enumerate(zip(words, symbols, strict=True)):
-                    inside = s != 1
-                    own = (int(rid[at + i]), ids[at + i])
-                    first = (True, None, 0, len(s), int((known[s[inside]] > 0).sum()), float(price[s[inside]].sum()), float(total[i]), len(texts[at + i].encode()))
-                    rare = Counter(x for x, y in zip(w, s.tolist(), strict=False) if y == 1) if not inside.all() else {}
-                    for h, n in rare.items():
-                        for column, x in zip(rows, (*own, False, word_key(h), n, 0, 0, 0.0, 0.0, 0), strict=True):
-                            column.append(x)
-                    for column, x in zip(rows, (*own, *first), strict=True):
-                        column.append(x)
-                yield pa.RecordBatch.from_arrays([pa.array(c, t.type) for c, t in zip(rows, kind, strict=True)], schema=kind)
+            rid, ids = b.column(0).to_numpy(), b.column(1)
+            for at, w in slices(b.column(2)):
+                total, symbols = model.score(w)
+                flat, first = w.with_ends(symbols)
+                texts, outside = len(first), np.flatnonzero(symbols == 1)
+                text_of = np.searchsorted(w.first, outside, "right") - 1
+                order = np.lexsort((w.hash[outside], text_of))
+                h, text_of = w.hash[outside][order], text_of[order]
+                lead = np.flatnonzero(np.concatenate([[True], (h[1:] != h[:-1]) | (text_of[1:] != text_of[:-1])])) if len(h) else order
+                n = np.diff(lead, append=len(h))
+                zero, own = np.zeros(len(lead)), rid[at : at + texts]
+                columns = [
+                    (own, rid[at + text_of[lead]]), (ids.slice(at, texts), None), (np.ones(texts, bool), zero > 0), (None, h[lead]), (np.zeros(texts), n),
+                    (np.diff(first, append=len(flat)), zero), (np.add.reduceat((known > 0)[flat].astype(np.int64), first), zero),
+                    (np.add.reduceat(price[flat], first), zero), (total, zero), (w.sizes, zero),
+                ]
+                for k, size in enumerate((texts, len(lead))):
+                    yield pa.RecordBatch.from_arrays([pa.nulls(size, t.type) if c[k] is None else c[k] if isinstance(c[k], pa.Array) else pa.array(c[k].astype(t.type.to_pandas_dtype())) for c, t in zip(columns, kind, strict=True)], schema=kind)
 
     rows = d.mapInArrow(run, schema)
     found = rows.join(counts.select(F.col("h").alias("c_h"), F.col("n").alias("c")), F.col("h") == F.col("c_h"), "left")
