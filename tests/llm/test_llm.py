@@ -197,6 +197,32 @@ def test_mixing(spark, odd, none):
     assert mixing.score(odd, nothing, no_counts).count() == len(ROWS) and nothing.total == 0
 
 
+def test_words_of_mixing(monkeypatch):
+    """Words, their hashes and spelled bytes against bytes.split, over the edges of blocks, slices and texts."""
+    import pyarrow as pa
+
+    size, rng = 64, random.Random(1)
+    for name, value in {"HASH_BYTES": size, "SLICE_BYTES": 300, "UP": mixing.UP[:size], "DOWN": mixing.DOWN[:size], "ROOT_BLOCK": pow(mixing.ROOT, size, 1 << 64), "BACK_BLOCK": pow(mixing.ROOT, -size, 1 << 64)}.items():
+        monkeypatch.setattr(mixing, name, value)
+    texts = ["".join(rng.choice("aAb\u00e9 \t\n\x0b\x1c") for _ in range(rng.choice([0, 1, 5, 50, 400]))) for _ in range(300)]
+    hashes, met = {}, 0
+    for at, w in mixing.slices(pa.array(["left out", *texts])[1:]):
+        found = [w.bytes[a:b].tobytes() for a, b in zip(w.start, w.end, strict=True)]
+        for i in range(len(w.sizes)):
+            assert found[w.first[i] : w.first[i + 1]] == texts[at + i].encode().lower().split()
+        assert all(hashes.setdefault(x, h) == h for x, h in zip(found, w.hash.tolist(), strict=True))
+        letters, sizes = w.spelled(np.arange(0, len(found), 3))
+        assert letters.tobytes() == b"".join(x + b" " for x in found[::3]) and sizes.sum() == len(letters)
+        met += len(w.sizes)
+    assert met == len(texts) and len(set(hashes.values())) == len(hashes)
+
+
+def test_symbols_of_mixing():
+    keys = np.random.default_rng(1).integers(-(2**63), 2**63 - 1, 5000)
+    coder = mixing.Coder(keys[:4000], np.arange(4000, 0, -1), 10, 10, np.ones(256, np.int64))
+    assert coder.symbols(keys).tolist() == [*range(2, 4002), *[1] * 1000]
+
+
 def test_pipeline(spark, data):
     import corpus_pipeline
 

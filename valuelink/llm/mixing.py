@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_schema, cut, documents, ship
+from .common import arrow_schema, cut, documents, ship, trim
 
 VOCABULARY = 131_072
 LEAST_COUNT = 3
@@ -45,7 +45,7 @@ TRUSTED = ((0,), (1, 2))
 
 
 #: Bytes of texts that a task takes at once (a longer text alone), and of these hashed at once.
-SLICE_BYTES, HASH_BYTES = 4 << 20, 1 << 18
+SLICE_BYTES, HASH_BYTES = 2 << 20, 1 << 18
 #: The kinds of counts: of a word, of a letter, of texts.
 WORD, LETTER, TEXTS = 0, 1, 2
 
@@ -351,6 +351,8 @@ def count_words(train: DataFrame) -> DataFrame:
         if texts:
             yield out(LETTER, np.arange(256), letters)
             yield out(TEXTS, np.zeros(1, np.int64), np.array([texts]))
+        held.clear()
+        trim()
 
     return train.select("text").mapInArrow(run, "kind int, h long, n long").groupBy("kind", "h").agg(F.sum("n").alias("n"))
 
@@ -460,7 +462,7 @@ def _learn(train_docs: DataFrame, coder: Coder) -> tuple[list[np.ndarray], list[
             taught[which] += n
             step[which] += 1
             for p, s in zip(pending[which], at, strict=True):
-                p.append(s * 2 + bit)
+                p.append((s * 2 + bit).astype(np.int32))
             if step[which] % COUNT_EVERY == 0 or step[which] <= GROW:
                 count(which)
 
@@ -497,6 +499,8 @@ def _learn(train_docs: DataFrame, coder: Coder) -> tuple[list[np.ndarray], list[
             if taught[k]:
                 data = np.concatenate([[taught[k]], (m.w * taught[k]).ravel(), m.map.ravel()]).tobytes()
                 yield pa.RecordBatch.from_arrays([pa.array([-1 - k], pa.int32()), pa.array([data], pa.binary())], schema=kind)
+        del tables, mixers, pending
+        trim()
 
     def add(batches):
         """Sums the parts in a task before they are shuffled again, and after."""
@@ -573,6 +577,7 @@ def score(docs: DataFrame, model: Model, counts: DataFrame) -> DataFrame:
                 ]
                 for k, size in enumerate((texts, len(lead))):
                     yield pa.RecordBatch.from_arrays([pa.nulls(size, t.type) if c[k] is None else c[k] if isinstance(c[k], pa.Array) else pa.array(c[k].astype(t.type.to_pandas_dtype())) for c, t in zip(columns, kind, strict=True)], schema=kind)
+        trim()
 
     rows = d.mapInArrow(run, schema)
     found = rows.join(counts.select(F.col("h").alias("c_h"), F.col("n").alias("c")), F.col("h") == F.col("c_h"), "left")
