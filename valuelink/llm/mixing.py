@@ -3,7 +3,7 @@
 A text is a sequence of words (A-Z lower-cased, split at ASCII white space) and one end. The ``vocabulary`` most
 frequent words of the training texts, the end and an escape have Huffman codes; a word outside follows the
 escape, spelled in coded bytes. Every code bit is predicted by several hashed contexts (no word before it, one,
-two; for spelling two, three and five letters before it). Their log odds are mixed by weights that a gate
+two; for spelling one, two, three and five letters before it). Their log odds are mixed by weights that a gate
 selects, refined by an adaptive map from mixed odds to observed frequency, and add up to the
 log-probability of the text; divided by its bytes, to bits per byte.
 
@@ -30,18 +30,18 @@ from .common import arrow_schema, cut, documents, ship, trim
 VOCABULARY = 131_072
 LEAST_COUNT = 3
 SLOT_BITS = 20
-#: Hashed contexts: one and two words before; two, three and five letters before.
-WORD_CONTEXTS, SPELL_CONTEXTS = 2, 3
+#: Hashed contexts: one and two words before; one, two, three and five letters before.
+WORD_CONTEXTS, SPELL_CONTEXTS = 2, 4
 GATES = 32
 MAP_STEPS = 32
 #: Words (a quarter as many spelled ones) that are counted at once. A task begins with small steps that double
-#: GROW times; of every later step one bit in TEACH_SHARE also teaches the weights, all bits are counted.
-CHUNK, GROW, TEACH_SHARE, COUNT_EVERY = 8_000, 3, 8, 24
+#: GROW times; every bit teaches the weights and is counted.
+CHUNK, GROW, COUNT_EVERY = 8_000, 3, 24
 BLOCKS = 64
 TINY = 1 / 65_536
 LEVELS, LEVEL_STEP, ODDS_STEP = 2048, 80, 4
 #: Contexts whose trust chooses the gate, for words and for spelling.
-TRUSTED = ((0,), (1, 2))
+TRUSTED = ((0,), (2, 3))
 
 
 #: Bytes of texts that a task takes at once (a longer text alone), and of these hashed at once.
@@ -265,7 +265,7 @@ class Coder:
         contexts, h = [], np.zeros(len(y), np.uint64)
         for k, letter in enumerate(before, 1):
             h = h * np.uint64(257) + letter
-            if k in (2, 3, 5):
+            if k in (1, 2, 3, 5):
                 contexts.append(h * m + np.uint64(k))
         own = np.add.reduceat(size, np.cumsum(sizes) - sizes) if len(sizes) else size
         return own, gate, [self._slots(c, size, node) for c in contexts], bit, None
@@ -284,7 +284,7 @@ def trust(tables: np.ndarray) -> np.ndarray:
 
 def gated(kind: int, gate: np.ndarray, levels: list[np.ndarray]) -> np.ndarray:
     """The gate also tells what was seen: after one word; for spelling after three letters and after five."""
-    return gate + levels[0] if kind == 0 else gate + (levels[1] << 2) + levels[2]
+    return gate + levels[0] if kind == 0 else gate + (levels[2] << 2) + levels[3]
 
 
 class Mixer:
@@ -455,11 +455,10 @@ def _learn(train_docs: DataFrame, coder: Coder) -> tuple[list[np.ndarray], list[
 
         def take(which: int, bits):
             _, gate, at, bit, odds = bits
-            n = len(bit) if step[which] < GROW else len(bit) // TEACH_SHARE
-            seen = [t[s[:n]] for t, s in zip(tables[which], at, strict=True)]
-            inputs = [*([] if odds is None else [odds[:n]]), *map(log_odds, seen)]
-            mixers[which].learn(np.stack(inputs), gated(which, gate[:n], list(map(trust, seen))), bit[:n])
-            taught[which] += n
+            seen = [t[s] for t, s in zip(tables[which], at, strict=True)]
+            inputs = [*([] if odds is None else [odds]), *map(log_odds, seen)]
+            mixers[which].learn(np.stack(inputs), gated(which, gate, list(map(trust, seen))), bit)
+            taught[which] += len(bit)
             step[which] += 1
             for p, s in zip(pending[which], at, strict=True):
                 p.append((s * 2 + bit).astype(np.int32))
