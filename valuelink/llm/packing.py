@@ -22,8 +22,6 @@ from . import bpe
 from .common import cut, documents, hold, map_batches, trim
 
 SHARD = 200_000
-#: Tries of the local search for each shard.
-TRIES = 4_000
 #: Marks that compose with ASCII letters: where they occur, lower-casing first could change the composition.
 MARKS = re.compile("[̀-ͯ]")
 _encoders: dict[str, WordEncoder] = {}
@@ -77,10 +75,12 @@ class WordEncoder:
         with open(path, encoding="utf-8") as f:
             vocabulary = json.load(f)["model"]["vocab"]
         self.merger, self.id_of_rank = merger(vocabulary)
+        # special tokens are found as they are written, before lower-casing: texts with one in any case keep theirs
+        special = [re.escape(t.content) for t in self.lib.get_added_tokens_decoder().values()]
+        self.as_written = re.compile("|".join([MARKS.pattern, *special]), re.IGNORECASE)
 
-    @staticmethod
-    def words(text: str) -> list[bytes]:
-        return text.encode().split() if MARKS.search(text) else text.encode().lower().split()
+    def words(self, text: str) -> list[bytes]:
+        return text.encode().split() if self.as_written.search(text) else text.encode().lower().split()
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian 32-bit ids of each text, without special tokens."""
@@ -174,86 +174,111 @@ def best_fit(lengths: np.ndarray, capacity: int) -> list[list[int]]:
     return bins
 
 
-def improve(bins: list[list[int]], lengths: np.ndarray, capacity: int, tries: int = TRIES) -> list[list[int]]:
+class Search:
+    """Exact lookups over the underfull bins of a shard: every exchange that raises the sum of squared fills is found.
+
+    A bin may take part only if it is at least as full as the bin that gives, so every exchange raises that sum
+    and the search ends.
+    """
+
+    def __init__(self, bins: list[list[int]], lengths: np.ndarray, capacity: int):
+        self.capacity = capacity
+        self.item = np.array([i for b in bins for i in b], np.int64)
+        self.place = np.repeat(np.arange(len(bins)), [len(b) for b in bins])
+        self.size = lengths[self.item] if len(self.item) else np.zeros(0, np.int64)
+        self.room = capacity - np.bincount(self.place, self.size, len(bins)).astype(np.int64)
+
+    def shift(self, j: int, to: int) -> None:
+        self.room[self.place[j]] += self.size[j]
+        self.room[to] -= self.size[j]
+        self.place[j] = to
+
+    def move(self, j: int, src: int) -> bool:
+        """Into the fullest other bin with room."""
+        n = self.size[j]
+        ok = np.flatnonzero((self.room >= n) & (self.room < self.capacity) & (self.room - n < self.room[src]))
+        ok = ok[ok != src]
+        if len(ok):
+            self.shift(j, int(ok[np.argmin(self.room[ok])]))
+        return len(ok) > 0
+
+    def partners(self, src: int) -> tuple[np.ndarray, np.ndarray]:
+        slack = self.room[self.place]
+        return (self.place != src) & (slack <= self.room[src]), slack
+
+    def swap(self, j: int, src: int) -> bool:
+        """A shorter document elsewhere leaves room for ours."""
+        n, (other, slack) = self.size[j], self.partners(src)
+        ok = np.flatnonzero(other & (self.size < n) & (self.size + slack >= n))
+        if len(ok):
+            o = int(ok[np.argmin(self.size[ok] + slack[ok])])
+            to = int(self.place[o])
+            self.shift(o, src)
+            self.shift(j, to)
+        return len(ok) > 0
+
+    def two_for_one(self, j: int, src: int, block: int = 1 << 20) -> bool:
+        """Two shorter documents of one bin leave room for ours: all pairs of a bin, so many pairs at once."""
+        n, (other, slack) = self.size[j], self.partners(src)
+        ok = np.flatnonzero(other & (self.size < n) & (slack > 0))
+        ok = ok[np.argsort(self.place[ok], kind="stable")]
+        _, first, count = np.unique(self.place[ok], return_index=True, return_counts=True)
+        after = np.repeat(first + count, count) - np.arange(len(ok)) - 1  # documents of the bin that follow
+        ends, at = np.cumsum(after), 0
+        while at < len(ok):
+            to = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + block)))
+            a = np.repeat(np.arange(at, to), after[at:to])
+            b = a + 1 + np.arange(len(a)) - np.repeat(np.cumsum(after[at:to]) - after[at:to], after[at:to])
+            both = self.size[ok[a]] + self.size[ok[b]]
+            fit = np.flatnonzero((both < n) & (both + slack[ok[a]] >= n))
+            if len(fit):
+                best = fit[np.argmin(both[fit] + slack[ok[a[fit]]])]
+                into = int(self.place[ok[a[best]]])
+                for o in (int(ok[a[best]]), int(ok[b[best]])):
+                    self.shift(o, src)
+                self.shift(j, into)
+                return True
+            at = to
+        return False
+
+    def one_for_two(self, j: int, src: int) -> bool:
+        """Ours and a second document of our bin for one that is longer than either."""
+        n, (other, slack) = self.size[j], self.partners(src)
+        for m in np.flatnonzero(self.place == src).tolist():
+            pair = n + self.size[m]
+            ok = np.flatnonzero(other & (self.size < pair) & (self.size + slack >= pair) & (self.size > max(n, self.size[m]))) if m != j else ()
+            if len(ok):
+                o = int(ok[np.argmin(self.size[ok] + slack[ok])])
+                to = int(self.place[o])
+                self.shift(o, src)
+                self.shift(j, to)
+                self.shift(m, to)
+                return True
+        return False
+
+
+def improve(bins: list[list[int]], lengths: np.ndarray, capacity: int) -> list[list[int]]:
     """Empty the least filled bins by moves and swaps that raise the sum of squared fills.
 
-    Stops at the lower bound, after ``tries`` tried documents, or when no bin can give anything more.
+    Ends at the lower bound or when no bin has such a move left; a gain opens every bin again.
     """
     fill = np.array([lengths[b].sum() for b in bins], np.int64)
     full = [b for b, f in zip(bins, fill, strict=True) if f == capacity]
-    loose = [list(b) for b, f in zip(bins, fill, strict=True) if f < capacity]
-    room = capacity - fill[fill < capacity]
-    least = -(-int((capacity - room).sum()) // capacity)
-    item = np.array([i for b in loose for i in b], np.int64)
-    place = np.array([k for k, b in enumerate(loose) for _ in b], np.int64)
-    size = lengths[item] if len(item) else np.zeros(0, np.int64)
-    stuck: set[int] = set()
-
-    def shift(j: int, to: int) -> None:
-        room[place[j]] += size[j]
-        room[to] -= size[j]
-        place[j] = to
-
-    while tries > 0 and int((room < capacity).sum()) > least:
-        used = [k for k in np.argsort(-room).tolist() if room[k] < capacity and k not in stuck]
+    s = Search([b for b, f in zip(bins, fill, strict=True) if f < capacity], lengths, capacity)
+    least, stuck = -(-int(s.size.sum()) // capacity), set()
+    while int((s.room < capacity).sum()) > least:
+        used = [k for k in np.argsort(-s.room, kind="stable").tolist() if s.room[k] < capacity and k not in stuck]
         if not used:
             break
-        src, gained = used[0], False
-        for j in np.flatnonzero(place == src)[np.argsort(-size[place == src])].tolist():
-            tries -= 1
-            n, other = int(size[j]), place != src
-            slack = room[place]
-            # a bin at least as full as ours with room for the document
-            ok = np.flatnonzero((room >= n) & (room < capacity) & (np.arange(len(room)) != src) & (room - n < room[src]))
-            if len(ok):
-                shift(j, int(ok[np.argmin(room[ok])]))
-                gained = True
-                continue
-            # one for one: a shorter document elsewhere leaves room for ours
-            ok = np.flatnonzero(other & (size < n) & (size + slack >= n) & (slack <= room[src]))
-            if len(ok):
-                o = int(ok[np.argmin(size[ok] + slack[ok])])
-                to = int(place[o])
-                shift(o, src)
-                shift(j, to)
-                gained = True
-                continue
-            # two for one: two shorter documents of one bin for ours
-            ok = np.flatnonzero(other & (size < n) & (slack > 0) & (slack <= room[src]))
-            for to in np.unique(place[ok])[:64].tolist():
-                own = ok[place[ok] == to]
-                a, b = np.triu_indices(len(own), 1)
-                both = size[own[a]] + size[own[b]]
-                fit = np.flatnonzero((both < n) & (both + room[to] >= n))
-                if len(fit):
-                    best = fit[np.argmin(both[fit])]
-                    pair = int(own[a[best]]), int(own[b[best]])
-                    for o in pair:
-                        shift(o, src)
-                    shift(j, to)
-                    gained = True
-                    break
-            if gained:
-                continue
-            # one for two: our document and a second of our bin for one longer than either
-            mine = np.flatnonzero(place == src)
-            for m in mine[mine != j][:16].tolist():
-                pair = n + int(size[m])
-                ok = np.flatnonzero(other & (size < pair) & (size + slack >= pair) & (slack <= room[src]) & (size > max(n, int(size[m]))))
-                if len(ok):
-                    o = int(ok[np.argmin(size[ok] + slack[ok])])
-                    to = int(place[o])
-                    shift(o, src)
-                    shift(j, to)
-                    shift(m, to)
-                    gained = True
-                    break
-            if gained:
-                break
-        if not gained:
+        src = used[0]
+        own = np.flatnonzero(s.place == src)
+        gains = (act(j, src) for j in own[np.argsort(-s.size[own], kind="stable")].tolist() for act in (s.move, s.swap, s.two_for_one, s.one_for_two))
+        if any(gains):
+            stuck.clear()
+        else:
             stuck.add(src)
     rest: dict[int, list[int]] = {}
-    for i, k in zip(item.tolist(), place.tolist(), strict=True):
+    for i, k in zip(s.item.tolist(), s.place.tolist(), strict=True):
         rest.setdefault(k, []).append(i)
     return full + list(rest.values())
 
