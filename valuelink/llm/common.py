@@ -107,6 +107,25 @@ def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+def hot_share(spark: SparkSession) -> int:
+    """Keys with more than one in so many of all rows count as hot: four in each task at most, so there are at most so many of them."""
+    return max(1024, 4 * partitions(spark))
+
+
+def meet(left: DataFrame, right: DataFrame, on: list[tuple[str, str]], n: str, total: int, how: str = "inner") -> DataFrame:
+    """left joined to ``right``, which has one row for each key and in ``n`` how many rows of left hold it.
+
+    The rows of hot keys stay where they are: their right rows, of which there are ``hot_share`` at most, are
+    broadcast. All others meet in an equi-join, where no key has more than a quarter of a task's even share. ``left`` is
+    read twice and should stand on storage; the columns of ``right`` but ``n`` come along. No two columns share a name.
+    """
+    least = max(1, total // hot_share(left.sparkSession))
+    hot, cold = F.broadcast(right.where(F.col(n) > least).drop(n)), right.where(F.col(n) <= least).drop(n)
+
+    same = [F.col(a) == F.col(b) for a, b in on]
+    return left.join(hot, same).unionByName(left.join(hot, same, "left_anti").join(cold, same, how))
+
+
 def sampled(df: DataFrame, hash_col: str, n: int) -> DataFrame:
     """The n rows with the smallest hash. A share of the hash space known to hold them is cut out first, so that
     what the tasks send to the driver together follows n, not their number."""

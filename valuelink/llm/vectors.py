@@ -4,7 +4,7 @@ Unit vectors at a cosine of at least c stand within a squared distance of 2 - 2c
 the 64 coordinates split into blocks; some block holds at most its proportional share of the squared
 distance. In every block a range join over a grid on its first coordinates finds the vectors within that
 share, and candidates are verified by their full cosine. A pair is counted in the block where its distance is
-smallest (so once), and links leave the join as counts and stars, never as all pairs of a group.
+the smallest part of that block's share (so once), and links leave the join as counts and stars, never as all pairs of a group.
 Cells with many vectors are dealt out as tiles, so no task gets a hot cell whole. Equal vectors take part
 once, with their number.
 """
@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NULL_ID, arrow_schema, cut, partitions, ship
+from .common import NULL_ID, arrow_schema, cut, meet, partitions, ship
 from .components import connected_components, local_stars
 
 BLOCK = 8
@@ -111,6 +111,7 @@ def link_counts(vectors: DataFrame, least_cosine: float = 0.9, grid: int = 2, wi
         first, stop = block * BLOCK, min((block + 1) * BLOCK, dims)
         limit = np.float32(squared * (stop - first) / dims + 1e-5)  # a little wide; every candidate is verified in double precision
         starts = np.arange(0, dims, BLOCK)
+        widths = np.diff(starts, append=dims)  # a block's share of the squared distance goes with its width
         links, stars = np.zeros(len(ids), np.int64), []
         left = np.flatnonzero(home & (own == ta))
         right = np.flatnonzero(home & (own == tb)) if ta != tb else np.concatenate([left, np.flatnonzero(~home)])
@@ -134,7 +135,7 @@ def link_counts(vectors: DataFrame, least_cosine: float = 0.9, grid: int = 2, wi
                     u, w = u[close], w[close]
                     if not len(u):
                         continue
-                    here = np.add.reduceat((x[u] - x[w]) ** 2, starts, axis=1).argmin(1) == block
+                    here = (np.add.reduceat((x[u] - x[w]) ** 2, starts, axis=1) / widths).argmin(1) == block
                     u, w = u[here], w[here]
                     np.add.at(links, u, times[w])
                     np.add.at(links, w, times[u])
@@ -175,19 +176,27 @@ def near_vectors(df: DataFrame, least_cosine: float = 0.9, id_col: str = "vec_id
     ship(df.sparkSession)
     kind = "float" if "float" in dict(df.dtypes)[vector_col] else "double"
     e = df.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NULL_ID)).alias("vec_id"), F.col(vector_col).cast(f"array<{kind}>").alias("v"))
-    good = e.where(usable(F.col("v"))).withColumn("v", F.transform("v", lambda x: F.when(x == 0, F.lit(0).cast(kind)).otherwise(x)))
-    distinct = cut(good.groupBy("v").agg(F.min("vec_id").alias("id"), F.count("*").alias("times")).select("id", "times", "v"))
+    e = e.withColumn("v", F.when(usable(F.col("v")), F.transform("v", lambda x: F.when(x == 0, F.lit(0).cast(kind)).otherwise(x))))
+    e = cut(e.withColumns({"h1": F.xxhash64("v"), "h2": F.xxhash64(F.lit(1), "v")}))
+    good, bad = e.where("v is not null"), e.where("v is null")
+    # one node for each distinct vector: a vec_id may stand at several
+    distinct = good.groupBy("v", "h1", "h2").agg(F.min("vec_id").alias("least"), F.count("*").alias("times"))
+    distinct = cut(distinct.select(F.monotonically_increasing_id().alias("id"), "least", "times", "v", "h1", "h2"))
     width, code = (4, np.float32) if kind == "float" else (8, np.float64)
 
     def pack(batches):
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([np.array(v, code).tobytes() for v in b.column(2).to_pylist()], pa.binary())], names=["id", "times", "v"])
 
-    packed = distinct.mapInArrow(pack, "id long, times long, v binary")
+    packed = distinct.select("id", "times", "v").mapInArrow(pack, "id long, times long, v binary")
     found = cut(link_counts(packed, least_cosine, width=width))
     links = found.groupBy("id").agg(F.sum("links").alias("links")).withColumnRenamed("id", "l_id")
     comp = connected_components(found.select("id", "low")).withColumnsRenamed({"node": "c_id"})
-    told = distinct.join(links, F.col("id") == F.col("l_id"), "left").join(comp, F.col("id") == F.col("c_id"), "left").select(F.col("v").alias("d_v"), (F.coalesce("links", F.lit(0)) + F.col("times") - 1).alias("n_links"), F.coalesce("component", "id").alias("component_id"))
-    joined = e.join(told, usable(e["v"]) & (F.transform(e["v"], lambda x: F.when(x == 0, F.lit(0).cast(kind)).otherwise(x)) == told["d_v"]), "left")
-    comp_id = F.coalesce("component_id", "vec_id")
-    return joined.select(F.nullif("vec_id", F.lit(NULL_ID)).alias("vec_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.nullif(comp_id, F.lit(NULL_ID)).alias("component_id"), (F.col("vec_id") == comp_id).alias("kept"))
+    told = distinct.join(links, F.col("id") == F.col("l_id"), "left").join(comp, F.col("id") == F.col("c_id"), "left")
+    told = cut(told.select(F.col("h1").alias("t1"), F.col("h2").alias("t2"), (F.coalesce("links", F.lit(0)) + F.col("times") - 1).alias("n_links"), F.coalesce("component", "id").alias("root"), "least", "times"))
+    names = told.groupBy(F.col("root").alias("r")).agg(F.min("least").alias("component_id"), F.count("*").alias("members"))
+    told = meet(told, names, [("root", "r")], "members", told.count()).select("t1", "t2", "n_links", "component_id", "times")
+    # rows of one vector may be many: they meet their verdict by two 64-bit hashes, the hot ones without a shuffle
+    joined = meet(good.select("vec_id", "h1", "h2"), told, [("h1", "t1"), ("h2", "t2")], "times", good.count()).select("vec_id", "n_links", "component_id")
+    joined = joined.union(bad.select("vec_id", F.lit(0).cast("long"), "vec_id"))
+    return joined.select(F.nullif("vec_id", F.lit(NULL_ID)).alias("vec_id"), F.col("n_links").cast("long").alias("n_links"), F.nullif("component_id", F.lit(NULL_ID)).alias("component_id"), (F.col("vec_id") == F.col("component_id")).alias("kept"))
