@@ -19,7 +19,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NULL_ID, cut, documents, hold, keyed, map_batches, partitions, trim
+from .common import NULL_ID, cut, documents, hold, keyed, map_batches, meet, partitions, trim
 
 GRAM = 8
 BASE = 0x9E3779B97F4A7C15
@@ -141,8 +141,9 @@ def _removals(docs: DataFrame, d: DataFrame, window: int) -> DataFrame:
     """``d`` holds the same texts dealt out; the anchors need no exchange of the texts."""
     plain = keyed(documents(docs)).withColumn("doc_id", F.coalesce("doc_id", F.lit(NULL_ID)))
     seen = cut(anchors(plain, window).where(F.col("n_words") >= window))
-    first = seen.groupBy("s1", "s2").agg(F.min("doc_id").alias("least"))
-    ranked = seen.join(first, ["s1", "s2"])
+    # copies of one text may be many: only sequences that two documents hold are joined, the hot ones without a shuffle
+    first = seen.groupBy("s1", "s2").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most"), F.count("*").alias("n")).where("least < most").select(F.col("s1").alias("f1"), F.col("s2").alias("f2"), "least", "n")
+    ranked = meet(seen, first, [("s1", "f1"), ("s2", "f2")], "n", seen.count(), "left").withColumn("least", F.coalesce("least", "doc_id"))
     copies = ranked.where("doc_id <> least").select("doc_id", "k", F.lit(True).alias("whole"), F.lit(None).cast("array<struct<a:int,b:int>>").alias("intervals")).distinct()
     own = ranked.where("doc_id = least").select("doc_id", "k", F.explode("anchors").alias("anchor"))
     shared = own.groupBy("anchor").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("anchor")
