@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, ship
+from .common import cut, meet, ship
 
 
 def local_stars(pairs: Iterable[tuple[int, int]]) -> list[tuple[int, int]]:
@@ -66,8 +66,9 @@ def connected_components(edges: DataFrame, max_rounds: int = 60, local: bool = T
             break
         mark = sums
         both = e.union(e.select("v", "u")).toDF("u", "v")
-        low = both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("c"), F.least("u", "m").alias("m"))
-        e = both.where("v > u").join(low, F.col("u") == F.col("c")).select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+        low = both.groupBy("u").agg(F.min("v").alias("m"), F.count_if(F.col("v") > F.col("u")).alias("n")).where("n > 0").select(F.col("u").alias("c"), F.least("u", "m").alias("m"), "n")
+        # the centre of a star may have any number of edges; a node has few smaller neighbours, those of a round's stars
+        e = meet(both.where("v > u"), low, [("u", "c")], "n", sums[0]).select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         low = e.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("c"), "m")
         e = e.join(low, F.col("u") == F.col("c")).select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e")).select("e.*").where("u <> v").distinct()
         e = cut(e)

@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NULL_ID, documents, map_batches, trim
+from .common import NULL_ID, cut, documents, map_batches, meet, trim
 from .components import connected_components, local_stars
 
 SEED = 42
@@ -141,12 +141,10 @@ def near_classes(docs: DataFrame, shingle: int = 4, distance: int = 4) -> DataFr
     Equal fingerprints link, that of a text without words (0) included. A null doc_id counts as the
     smallest; repeated rows come out as often as they came in; an empty table gives no rows.
     """
-    from .common import cut
-
     marked = cut(fingerprints(docs, shingle))
-    own = marked.groupBy("fp").agg(F.min(F.coalesce("doc_id", F.lit(NULL_ID))).alias("least"))
+    own = cut(marked.groupBy("fp").agg(F.min(F.coalesce("doc_id", F.lit(NULL_ID))).alias("least"), F.count("*").alias("n")))
     labels = connected_components(ball_links(own.select("fp"), distance))
-    own = own.join(labels, own["fp"] == labels["node"], "left").select("fp", "least", F.coalesce("component", "fp").alias("comp"))
-    comp = own.groupBy("comp").agg(F.min("least").alias("component_id"))
-    label = own.join(comp, "comp").select(F.col("fp").alias("f"), F.nullif("component_id", F.lit(NULL_ID)).alias("component_id"))
-    return marked.join(label, F.col("fp") == F.col("f")).select("doc_id", "fp", "component_id")
+    own = cut(own.join(labels, own["fp"] == labels["node"], "left").select(F.col("fp").alias("f"), "least", "n", F.coalesce("component", "fp").alias("comp")))
+    comp = own.groupBy(F.col("comp").alias("c")).agg(F.min("least").alias("component_id"), F.count("*").alias("members"))
+    label = meet(own, comp, [("comp", "c")], "members", own.count()).select("f", "n", F.nullif("component_id", F.lit(NULL_ID)).alias("component_id"))
+    return meet(marked, label, [("fp", "f")], "n", marked.count()).select("doc_id", "fp", "component_id")
