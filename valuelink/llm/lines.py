@@ -4,8 +4,8 @@ A line's key is the line without ASCII white space at its ends, A-Z lower-cased.
 ``min_chars`` code points found in at least ``min_docs`` documents lose all their lines except those of the
 largest doc_id that holds them. Keys are compared by two 64-bit hashes.
 
-Keys with over 1/1024 of all lines (so at most 1024 of them, a proven bound) are aggregated map-side and
-broadcast; the lines of all other keys are range-partitioned by hash and sorted by document (largest first)
+Keys with more than a quarter of a task's even share of all lines (so at most four a task, a proven bound) are
+aggregated map-side and broadcast; the lines of all other keys are range-partitioned by hash and sorted by document (largest first)
 and position, where a window streams over them: the first row of a key names the document that keeps it.
 The decision is returned as sparse 63-bit words per document, never as text.
 """
@@ -17,9 +17,8 @@ import string
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import NULL_ID, SPACES, cut, documents, keyed, partitions
+from .common import NULL_ID, SPACES, cut, documents, hot_share, keyed, partitions
 
-HOT_SHARE = 1024
 BITS = 63
 
 
@@ -34,7 +33,7 @@ def repeated_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> D
     d = keyed(documents(docs)).withColumn("doc_id", F.coalesce("doc_id", F.lit(NULL_ID)))
     every = d.select("doc_id", "k", F.posexplode(F.split("text", "\n")).alias("pos", "line")).where(F.length(F.btrim("line", F.lit(SPACES))) >= min_chars)
     lines = cut(every.withColumn("key", line_key(F.col("line"))).select("doc_id", "k", "pos", F.xxhash64("key").alias("h1"), F.xxhash64(F.lit(1), F.col("key")).alias("h2")))
-    least = max(1, lines.count() // HOT_SHARE)
+    least = max(1, lines.count() // hot_share(docs.sparkSession))
     hot = lines.groupBy("h1", "h2").agg(F.count("*").alias("n")).where(F.col("n") > least).select("h1", "h2")
     wide = lines.join(F.broadcast(hot), ["h1", "h2"])
     verdict = wide.groupBy("h1", "h2").agg(F.max("doc_id").alias("keeper"), F.count_distinct("doc_id").alias("docs")).where(F.col("docs") >= min_docs)

@@ -16,7 +16,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import arrow_schema, cut, sampled, ship
+from .common import arrow_schema, cut, meet, sampled, ship
 
 ARCHIVE_BYTES = 8 << 20
 SAMPLE_PAGES, SAMPLE_CHARS, DICTIONARY_BYTES = 400, 16_384, 65_536
@@ -165,9 +165,9 @@ def payload_verdicts(pages: DataFrame, min_bytes: int = 1000) -> DataFrame:
     Digests alone are shuffled; a digest that a third of the pages share is reduced before the shuffle.
     """
     sha = pages.select("page_id", F.octet_length("html").alias("size"), F.sha1(F.encode("html", "utf-8")).alias("sha"))
-    large = sha.where(F.col("size") >= min_bytes)
-    last = large.groupBy("sha", "size").agg(F.max("page_id").alias("last"), F.count("*").alias("n")).where("n > 1").select(F.col("sha").alias("s"), F.col("size").alias("z"), "last")
-    return large.join(last, (F.col("sha") == F.col("s")) & (F.col("size") == F.col("z")) & (F.col("page_id") < F.col("last"))).select("page_id", "sha", F.col("last").alias("refers_to"))
+    large = cut(sha.where(F.col("size") >= min_bytes))
+    last = large.groupBy("sha", "size").agg(F.max("page_id").alias("last"), F.count("*").alias("n")).where("n > 1").select(F.col("sha").alias("s"), F.col("size").alias("z"), "last", "n")
+    return meet(large, last, [("sha", "s"), ("size", "z")], "n", large.count()).where("page_id < last").select("page_id", "sha", F.col("last").alias("refers_to"))
 
 
 def write_archives(pages: DataFrame, min_bytes: int = 1000) -> DataFrame:
