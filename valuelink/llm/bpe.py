@@ -1,11 +1,15 @@
-"""Byte-level BPE by a deterministic automaton over tokens.
+"""Byte-level BPE by a deterministic automaton over tokens, run by a transition table over bytes.
 
 The automaton begins as one state that every byte token leads back to. Each merge (u, v) -> w, in order of
 rank, adds its gadget where a u-arc can be followed by a v-arc: the state that u leads to is copied without its
 v-arc and u is led to the copy, and w leads where v led. All arcs with one label lead to one state, so a
 state is kept as (state it was copied from, token taken away, rank) and whether a state has an arc is
-answered from that table when first asked. Exactly one path spells a byte string: its BPE encoding. A word
-is encoded by following the longest arcs first; decoding emits the labels of the arcs.
+answered from that table when first asked. Exactly one path spells a byte string: its BPE encoding.
+
+Every prefix of that path spells the encoding of a prefix, so each byte has one token that ends there. A table of
+transitions (state and byte to state), compiled from the labels of all arcs, names in each state the longest
+label that ends at the byte and from it the shorter ones; the one whose arc leaves the token that ends before it
+is taken. No step goes back: a word costs one transition a byte. Decoding emits the labels of the arcs.
 """
 
 from __future__ import annotations
@@ -41,17 +45,18 @@ def merge_ids(model: dict, id_of) -> list[tuple[int, int, int]]:
 
 
 class MergeAutomaton:
-    """States and arcs from merges (u, v, w) of token ids in order of rank; ``ids`` are the labels, of any sequence type."""
+    """States and arcs from merges (u, v, w) of token ids in order of rank; ``ids`` tells the id of each label, single bytes among them."""
 
     def __init__(self, ids: dict, merges: list[tuple[int, int, int]]):
-        self.ids, self.arcs, self.longest = ids, {}, max(map(len, ids))
+        self.ids, self.arcs = ids, {}
         self.size_of = {i: len(t) for t, i in ids.items()}
         size = max(ids.values()) + 1
         self.state_of = [0] * size  # where all arcs with this label lead
         self.origin, self.without, self.since = [-1], [-1], [-1]  # of states
         self.left, self.born = [-1] * size, [-1] * size  # of tokens
         for rank, (u, v, w) in enumerate(merges):
-            if self.born[w] >= 0 or not self._has_arc(self.state_of[u], v):
+            labels = all(self.size_of[t] == 1 or self.born[t] >= 0 for t in (u, v))  # else no text ever holds one of them
+            if self.born[w] >= 0 or not labels or not self._has_arc(self.state_of[u], v):
                 continue
             led = self.state_of[v]
             self.origin.append(self.state_of[u])
@@ -59,6 +64,7 @@ class MergeAutomaton:
             self.since.append(rank)
             self.state_of[u] = len(self.origin) - 1
             self.state_of[w], self.left[w], self.born[w] = led, u, rank
+        self.compile()
 
     def _has_arc(self, state: int, token: int) -> bool:
         """A state lacks what was taken from it or its origins, and what was built upon that later."""
@@ -81,28 +87,55 @@ class MergeAutomaton:
             known = self.arcs[key] = self._has_arc(self.state_of[token], then)
         return known
 
-    def path(self, piece) -> list[int]:
+    def compile(self) -> None:
+        """The transition table over bytes, and by state and by token the longest (shorter) label that ends there."""
+        labels = {t: i for t, i in self.ids.items() if len(t) == 1 or self.born[i] >= 0}  # others label no arc
+        children, label, node_of = [{}], [-1], {}
+        for t, i in labels.items():
+            n = 0
+            for b in t:
+                if b not in children[n]:
+                    children[n][b] = len(children)
+                    children.append({})
+                    label.append(-1)
+                n = children[n][b]
+            label[n], node_of[i] = i, n
+        table, fall, longest = np.zeros((len(children), 256), np.int32), [0] * len(children), [-1] * len(children)
+        level = [0]
+        while level:
+            below = []
+            for n in level:
+                longest[n] = label[n] if label[n] >= 0 else longest[fall[n]]
+                table[n] = table[fall[n]]
+                for b, m in children[n].items():
+                    fall[m] = int(table[n, b])  # of the root: the root
+                    below.append(m)
+                for b, m in children[n].items():
+                    table[n, b] = m
+            level = below
+        self.table, self.longest = memoryview(table.reshape(-1)), longest
+        self.shorter = {i: longest[fall[n]] for i, n in node_of.items()}
+
+    def path(self, piece: bytes) -> list[int]:
         """Labels of the one path that spells the piece."""
-        whole = self.ids.get(piece)
-        if whole is not None:
-            return [whole]
-        n, at, out, dead, size = len(piece), 0, [], set(), min(self.longest, len(piece))
-        while at < n:
-            while size:
-                token = self.ids.get(piece[at : at + size])
-                if token is not None and at + size not in dead and (not out or self.follows(out[-1], token)):
+        table, longest, shorter, size_of, arcs, follows = self.table, self.longest, self.shorter, self.size_of, self.arcs, self.follows
+        state, ends = 0, []
+        for at, b in enumerate(piece):
+            state = table[state << 8 | b]
+            token = longest[state]
+            before = at - size_of[token]
+            while before >= 0:
+                known = arcs.get(ends[before] << 32 | token)
+                if known or (known is None and follows(ends[before], token)):
                     break
-                size -= 1
-            if size:
-                out.append(token)
-                at += size
-                size = min(self.longest, n - at)
-            else:
-                dead.add(at)
-                size = self.size_of[out.pop()]
-                at -= size
-                size -= 1
-        return out
+                token = shorter[token]
+                before = at - size_of[token]
+            ends.append(token)
+        out, at = [], len(ends) - 1
+        while at >= 0:
+            out.append(ends[at])
+            at -= size_of[ends[at]]
+        return out[::-1]
 
 
 class TokenAutomaton(MergeAutomaton):
