@@ -2,9 +2,9 @@
 
 The automaton begins as one state that every byte token leads back to. Each merge (u, v) -> w, in order of
 rank, adds its gadget where a u-arc can be followed by a v-arc: the state that u leads to is copied without its
-v-arc and u is led to the copy, and w leads where v led. All arcs with one label lead to one state, so a
-state is kept as (state it was copied from, token taken away, rank) and whether a state has an arc is
-answered from that table when first asked. Exactly one path spells a byte string: its BPE encoding.
+v-arc and u is led to the copy, and w leads where v led. All arcs with one label lead to one state, so
+states need no numbers: what gadgets took away, by label and rank, tells whether a state has an arc when it is
+first asked. Exactly one path spells a byte string: its BPE encoding.
 
 Every prefix of that path spells the encoding of a prefix, so each byte has one token that ends there. A table of
 transitions (state and byte to state), compiled from the labels of all arcs, names in each state the longest
@@ -49,33 +49,38 @@ class MergeAutomaton:
 
     def __init__(self, ids: dict, merges: list[tuple[int, int, int]]):
         self.ids, self.arcs = ids, {}
-        self.size_of = {i: len(t) for t, i in ids.items()}
         size = max(ids.values()) + 1
-        self.state_of = [0] * size  # where all arcs with this label lead
-        self.origin, self.without, self.since = [-1], [-1], [-1]  # of states
-        self.left, self.born = [-1] * size, [-1] * size  # of tokens
+        self.size_of = [0] * size
+        for t, i in ids.items():
+            self.size_of[i] = len(t)
+        #: (left, taken) arcs that a gadget took from the state that left leads to, by left << 32 | taken, with its rank.
+        self.taken: dict[int, int] = {}
+        self.left, self.right, self.born = [-1] * size, [-1] * size, [-1] * size  # of tokens
         for rank, (u, v, w) in enumerate(merges):
             labels = all(self.size_of[t] == 1 or self.born[t] >= 0 for t in (u, v))  # else no text ever holds one of them
-            if self.born[w] >= 0 or not labels or not self._has_arc(self.state_of[u], v):
+            if self.born[w] >= 0 or not labels or not self._has_arc(u, v):
                 continue
-            led = self.state_of[v]
-            self.origin.append(self.state_of[u])
-            self.without.append(v)
-            self.since.append(rank)
-            self.state_of[u] = len(self.origin) - 1
-            self.state_of[w], self.left[w], self.born[w] = led, u, rank
+            self.taken[u << 32 | v] = rank
+            self.left[w], self.right[w], self.born[w] = u, v, rank
         self.compile()
 
-    def _has_arc(self, state: int, token: int) -> bool:
-        """A state lacks what was taken from it or its origins, and what was built upon that later."""
-        spine, above = {}, 1 << 60
+    def _has_arc(self, token: int, then: int) -> bool:
+        """Whether the state that a token leads to has an arc of the other label.
+
+        It lacks what was taken from it, and what had been taken from the state of its right part when it was
+        born; and with an arc what was built upon that arc later.
+        """
+        spine, above = [], 1 << 60
+        while then >= 0:
+            spine.append((then, above))  # taken away no later than this rank, it bars the token above
+            above, then = self.born[then], self.left[then]
+        taken, limit = self.taken.get, 1 << 60
         while token >= 0:
-            spine[token] = above  # taken away no later than this rank, it bars the token above
-            above, token = self.born[token], self.left[token]
-        while state > 0:
-            if spine.get(self.without[state], -2) >= self.since[state]:
-                return False
-            state = self.origin[state]
+            for t, above in spine:
+                rank = taken(token << 32 | t)
+                if rank is not None and rank < limit and rank <= above:
+                    return False
+            limit, token = self.born[token], self.right[token]
         return True
 
     def follows(self, token: int, then: int) -> bool:
@@ -84,7 +89,7 @@ class MergeAutomaton:
         if known is None:
             if len(self.arcs) > 2_000_000:
                 self.arcs.clear()
-            known = self.arcs[key] = self._has_arc(self.state_of[token], then)
+            known = self.arcs[key] = self._has_arc(token, then)
         return known
 
     def compile(self) -> None:
@@ -114,7 +119,9 @@ class MergeAutomaton:
                     table[n, b] = m
             level = below
         self.table, self.longest = memoryview(table.reshape(-1)), longest
-        self.shorter = {i: longest[fall[n]] for i, n in node_of.items()}
+        self.shorter = [-1] * len(self.size_of)
+        for i, n in node_of.items():
+            self.shorter[i] = longest[fall[n]]
 
     def path(self, piece: bytes) -> list[int]:
         """Labels of the one path that spells the piece."""
@@ -123,7 +130,7 @@ class MergeAutomaton:
         for at, b in enumerate(piece):
             state = table[state << 8 | b]
             token = longest[state]
-            before = at - size_of[token]
+            before = at - size_of[token]  # the place where the token before ends, -1 if there is none
             while before >= 0:
                 known = arcs.get(ends[before] << 32 | token)
                 if known or (known is None and follows(ends[before], token)):
