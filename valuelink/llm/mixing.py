@@ -1,23 +1,30 @@
 """Language-model scores by logistic context mixing.
 
-A text is a sequence of words (A-Z lower-cased, split at ASCII white space) and one end. The ``vocabulary`` most
-frequent words of the training texts, the end and an escape have Huffman codes; a word outside follows the
-escape, spelled in coded bytes. Every code bit is predicted by several hashed contexts (no word before it, one,
-two; for spelling one, two, three and five letters before it). Their log odds are mixed by weights that a gate
-selects, refined by an adaptive map from mixed odds to observed frequency, and add up to the
-log-probability of the text; divided by its bytes, to bits per byte.
-
-Training is two passes, each reduced by Spark: counts of all words (by 64-bit hash) and letters; counts of ones and zeros
-for every context slot, in tables of fixed size; on the way each task learns the weights online from
-predictions made before it has counted the bits, and the tasks' weights are averaged by the bits they saw.
-What is broadcast (codes, tables, weights) has a size fixed by the parameters; the counts of all other words
-are joined, never broadcast.
+A text is a sequence of words (A-Z lower-cased, split at ASCII white space) and one end. The most frequent words of
+the training texts, the end and an escape have Huffman codes; a word outside follows the escape. Every code bit is
+predicted by several hashed contexts (no word before it, one, two); their log odds are mixed by weights that
+a gate selects and refined by an adaptive map from mixed odds to observed frequency. A word after the escape is
+either one of the training words without a code, by its discounted count, or spelled in coded bytes whose bits are
+predicted and mixed alike (one, two, three and five letters before). The log-probabilities add up; divided by
+the bytes of the text they are bits per byte.
+
+Training is three passes of the training texts, each reduced by Spark to whole-number sums, so the model is a function of
+the texts alone, however they are dealt out:
+
+1. counts of all words (by 64-bit hash) and letters;
+2. counts of ones and zeros for every context slot;
+3. for every bit, what its contexts predict without that very bit, as a histogram of mixer inputs. The weights
+   are learned online from the histogram, which holds every training bit, and the map is read off it.
+
+The vocabulary and the slots grow with the training texts up to ``VOCABULARY`` and ``MOST_SLOT_BITS``, which bound what is
+broadcast. The counts of all other words grow with the corpus without a bound and are joined, never broadcast.
 """
 
 from __future__ import annotations
 
 import heapq
 import math
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -27,21 +34,21 @@ from pyspark.sql import functions as F
 
 from .common import arrow_schema, cut, documents, ship, trim
 
-VOCABULARY = 131_072
-LEAST_COUNT = 3
-SLOT_BITS = 20
+#: Words with codes are the most frequent ones, at most so many, that occur LEAST_COUNT times.
+VOCABULARY, LEAST_COUNT = 262_144, 3
+#: Slots of a context of words: a quarter as many as training words, within these bounds; of a context of letters.
+LEAST_SLOT_BITS, MOST_SLOT_BITS, SPELL_SLOT_BITS = 16, 22, 20
 #: Hashed contexts: one and two words before; one, two, three and five letters before.
-WORD_CONTEXTS, SPELL_CONTEXTS = 2, 4
-GATES = 32
-MAP_STEPS = 32
-#: Words (a quarter as many spelled ones) that are counted at once. A task begins with small steps that double
-#: GROW times; every bit teaches the weights and is counted.
-CHUNK, GROW, COUNT_EVERY = 8_000, 3, 24
-BLOCKS = 64
+CONTEXTS = (2, 4)
+GATES, MAP_STEPS = 64, 32
+#: Words (a quarter as many spelled ones) that are turned to bits at once; bits that wait to be counted.
+CHUNK, WAITING = 8_000, 4_000_000
+#: Entries of a table that are shipped as one row.
+SHARE = 1 << 17
 TINY = 1 / 65_536
 LEVELS, LEVEL_STEP, ODDS_STEP = 2048, 80, 4
-#: Contexts whose trust chooses the gate, for words and for spelling.
-TRUSTED = ((0,), (2, 3))
+#: In the histogram of mixer inputs: bits of a level of log odds from contexts of words and of letters, and of the log odds without context.
+FINE = (5, 4)
 
 
 #: Bytes of texts that a task takes at once (a longer text alone), and of these hashed at once.
@@ -173,7 +180,8 @@ def huffman(weights: list[int]) -> tuple[np.ndarray, np.ndarray]:
 class Coder:
     """Turns words into bits with their context slots. Symbols: 0 the end, 1 the escape, then the vocabulary."""
 
-    def __init__(self, keys: np.ndarray, counts: np.ndarray, end: int, escape: int, letters: np.ndarray):
+    def __init__(self, keys: np.ndarray, counts: np.ndarray, end: int, escape: int, letters: np.ndarray, slot_bits: int = 20):
+        self.slot_bits = slot_bits, SPELL_SLOT_BITS
         self.weight = np.array([end, escape, *counts.tolist()], np.float64)
         self.code, self.size = huffman([end, escape, *counts.tolist()])
         self.letter_code, self.letter_size = huffman(letters.tolist())
@@ -213,7 +221,7 @@ class Coder:
             depth = np.arange(len(which)) - offset[which]
             c, n = code[which], size[which]
             node, bit, odds = (1 << depth) | (c >> (n - depth)), (c >> (n - 1 - depth)) & 1, None
-            gate = np.minimum(depth >> 2, 3) << 2 if kind == 0 else np.full(len(depth), GATES // 2)
+            gate = np.minimum(depth >> 2, 3) << 4 if kind == 0 else np.zeros(len(depth), np.int64)
             if kind == 0:  # without a word before, the counts of words tell all: no table is needed
                 _, at = np.unique(node, return_inverse=True)
                 w = self.weight[which]
@@ -234,12 +242,11 @@ class Coder:
         meta = meta.take(at)
         return size, node.take(at), meta >> 1, meta & 1, None if odds is None else odds.take(at)
 
-    @staticmethod
-    def _slots(context: np.ndarray, size: np.ndarray, node: np.ndarray) -> np.ndarray:
+    def _slots(self, kind: int, context: np.ndarray, size: np.ndarray, node: np.ndarray) -> np.ndarray:
         h = np.repeat(context, size)
         h ^= node
         h *= np.uint64(0xD6E8FEB86659FD93)
-        h >>= np.uint64(64 - SLOT_BITS)
+        h >>= np.uint64(64 - self.slot_bits[kind])
         return h.view(np.int64)
 
     def word_bits(self, symbols: np.ndarray, first: np.ndarray):
@@ -252,7 +259,7 @@ class Coder:
         size, node, gate, bit, odds = self._bits(0, symbols)
         m = np.uint64(0xC2B2AE3D27D4EB4F)
         contexts = (one * m + np.uint64(11), (two * m + one) * m + np.uint64(23))
-        return size, gate, [self._slots(c, size, node) for c in contexts], bit, odds
+        return size, gate, [self._slots(0, c, size, node) for c in contexts], bit, odds
 
     def spell_bits(self, x: np.ndarray, sizes: np.ndarray):
         """Bits of spelled words; each ends with a space, which no word holds. How many bits each word has comes first."""
@@ -268,33 +275,53 @@ class Coder:
             if k in (1, 2, 3, 5):
                 contexts.append(h * m + np.uint64(k))
         own = np.add.reduceat(size, np.cumsum(sizes) - sizes) if len(sizes) else size
-        return own, gate, [self._slots(c, size, node) for c in contexts], bit, None
-
-
-def log_odds(tables: np.ndarray) -> np.ndarray:
-    """Of a one, from (zeros, ones) by slot, drawn to even odds where little was seen."""
-    return np.log((tables[..., 1] + 0.4) / (tables[..., 0] + 0.4)).astype(np.float32)
+        return own, gate, [self._slots(1, c, size, node) for c in contexts], bit, None
 
 
-def trust(tables: np.ndarray) -> np.ndarray:
-    """How much was seen in a slot, as one of four levels."""
-    n = tables.sum(-1)
-    return ((n > 0).astype(np.uint8) + (n > 2) + (n > 15)).astype(np.uint8)
+def coded(zeros: np.ndarray, ones: np.ndarray) -> np.ndarray:
+    """One byte for the counts of a slot: log odds of a one in 64 steps, even where nothing was seen, and how much was seen in four."""
+    odds = np.log((np.maximum(ones, 0) + 0.4) / (np.maximum(zeros, 0) + 0.4))
+    n = np.maximum(ones, 0) + np.maximum(zeros, 0)
+    trust = (n > 0).astype(np.uint8) + (n > 2) + (n > 15)
+    return np.clip(np.rint(odds * ODDS_STEP) + 32, 0, 63).astype(np.uint8) << 2 | trust.astype(np.uint8)
 
 
-def gated(kind: int, gate: np.ndarray, levels: list[np.ndarray]) -> np.ndarray:
-    """The gate also tells what was seen: after one word; for spelling after three letters and after five."""
-    return gate + levels[0] if kind == 0 else gate + (levels[2] << 2) + levels[3]
+def gated(kind: int, gate: np.ndarray, seen: list[np.ndarray]) -> np.ndarray:
+    """The gate also tells how much was seen: after one word and after two; for spelling after three letters and after five."""
+    a, b = (seen[0], seen[1]) if kind == 0 else (seen[2], seen[3])
+    return gate.astype(np.int64) + ((a & 3) << 2) + (b & 3)
 
 
 class Mixer:
-    """Weights by gate, and the adaptive map."""
+    """Weights by gate, and the adaptive map, learned from a histogram of (gate, inputs, bit).
+
+    Its cells are taken in a fixed mixed order, some at a time: each step moves the weights of a gate along the gradient
+    of the bits at hand, by the inverse of the curvature met so far, so steps shrink as bits add up.
+    """
 
-    def __init__(self, inputs: int):
+    def __init__(self, kind: int, cells: np.ndarray, epochs: int = 2, steps: int = 64):
+        inputs, fine = (CONTEXTS[0] + 1, FINE[0]) if kind == 0 else (CONTEXTS[1], FINE[1])
         self.w = np.full((GATES, inputs), 1.0 / inputs)
-        if inputs == WORD_CONTEXTS + 1:
-            self.w[:] = 0.9, 0.1, 0.0  # the word counts alone are nearly right; what stands before may correct them
         self.map = np.zeros((GATES, MAP_STEPS + 1, 2))
+        at = np.flatnonzero(cells)
+        if not len(at):
+            return
+        n, bit = cells[at].astype(float), at & 1
+        x = np.stack([(((at >> 1 + fine * k) & ((1 << fine) - 1)) - (1 << fine - 1)) * (16 / (1 << fine)) for k in range(inputs)])
+        gate = at >> 1 + fine * inputs
+        curve = np.tile(np.eye(inputs), (GATES, 1, 1))
+        order = np.random.default_rng(7)
+        for _ in range(epochs):
+            for part in np.array_split(order.permutation(len(at)), steps):
+                g, xs, ns = gate[part], x[:, part], n[part]
+                p = 1 / (1 + np.exp(-np.clip(self.mix(xs, g), -30, 30)))
+                miss, bend = ns * (bit[part] - p), ns * p * (1 - p)
+                slope = np.stack([np.bincount(g, miss * xs[k], GATES) for k in range(inputs)], 1)
+                for j in range(inputs):
+                    for k in range(inputs):
+                        curve[:, j, k] += np.bincount(g, bend * xs[j] * xs[k], GATES)
+                self.w += np.linalg.solve(curve, slope[..., None])[..., 0]
+        np.add.at(self.map, (gate, self.steps(self.mix(x, gate)), bit), n)
 
     def mix(self, odds: np.ndarray, gate: np.ndarray) -> np.ndarray:
         return np.einsum("ib,bi->b", odds, self.w[gate])
@@ -312,16 +339,6 @@ class Mixer:
         p = np.clip((p + refined) / 2, TINY, 1 - TINY)
         return np.log10(np.stack([1 - p, p], -1)).astype(np.float32).ravel()
 
-    def learn(self, odds: np.ndarray, gate: np.ndarray, bit: np.ndarray, rate: float = 0.3, batch: int = 4096) -> None:
-        for i in range(0, len(bit), batch):
-            o, g, b = odds[:, i : i + batch], gate[i : i + batch], bit[i : i + batch]
-            mixed = self.mix(o, g)
-            np.add.at(self.map, (g, self.steps(mixed), b), 1)
-            miss = b - 1 / (1 + np.exp(-np.clip(mixed, -30, 30)))
-            seen = np.maximum(np.bincount(g, minlength=GATES), 1)
-            for k in range(len(o)):
-                self.w[:, k] += rate * np.bincount(g, miss * o[k], GATES) / seen
-
 
 def count_words(train: DataFrame) -> DataFrame:
     """(kind, h, n): the count of every word in the texts, by its hash, of every letter, and of the texts."""
@@ -357,14 +374,26 @@ def count_words(train: DataFrame) -> DataFrame:
     return train.select("text").mapInArrow(run, "kind int, h long, n long").groupBy("kind", "h").agg(F.sum("n").alias("n"))
 
 
+class Rare:
+    """The share of words without a code: the training count c of a word gives (c - discount) / total, spelling the rest."""
+
+    def __init__(self, total: int, words: int, once: int, twice: int):
+        self.total, self.discount = max(total, 1), min(0.75, once / (once + 2 * twice)) if once else 0.5
+        self.rest = self.discount * words / self.total if words else 1.0
+
+    def price(self, count, spelled):
+        """log10 probability, as columns."""
+        own = F.greatest((count - F.lit(self.discount)) / F.lit(float(self.total)), F.lit(0.0))
+        new = F.lit(math.log10(self.rest)) + spelled
+        return F.when(count > 0, F.log10(own + F.pow(F.lit(10.0), new))).otherwise(new)
+
+
 class Model:
-    def __init__(self, coder: Coder, tables: list[np.ndarray], mixers: list[Mixer], total: int, distinct: int):
-        self.coder, self.mixers, self.total, self.distinct = coder, mixers, total, distinct
-        # a slot is one byte: its odds in 64 steps, its trust in four
-        self.slots = [[(np.clip(np.rint(log_odds(t) * ODDS_STEP) + 32, 0, 63).astype(np.uint8) << 2) | trust(t) for t in own] for own in tables]
+    def __init__(self, coder: Coder, slots: list[list[np.ndarray]], mixers: list[Mixer], total: int, distinct: int, rare: Rare):
+        self.coder, self.mixers, self.slots, self.total, self.distinct, self.rare = coder, mixers, slots, total, distinct, rare
         self.prices = [m.prices() for m in mixers]
         value = ((np.arange(256) >> 2) - 32) / ODDS_STEP
-        hashed = [m.w[:, m.w.shape[1] - len(own) :] for m, own in zip(mixers, tables, strict=True)]
+        hashed = [m.w[:, m.w.shape[1] - len(own) :] for m, own in zip(mixers, slots, strict=True)]
         self.parts = [[(w[:, c, None] * value * LEVEL_STEP).astype(np.float32).ravel() for c in range(w.shape[1])] for w in hashed]
         self.first = (mixers[0].w[:, 0] * LEVEL_STEP).astype(np.float32)
 
@@ -372,7 +401,7 @@ class Model:
         """log10 chance of each symbol or word, by the bits that came."""
         size, gate, at, bit, odds = bits
         seen = [t.take(s) for t, s in zip(self.slots[kind], at, strict=True)]
-        gate = gated(kind, gate, [x & 3 for x in seen]).astype(np.int64)
+        gate = gated(kind, gate, seen)
         mixed = self.first.take(gate) * odds if odds is not None else np.zeros(len(bit), np.float32)
         row = gate << 8
         for part, x in zip(self.parts[kind], seen, strict=True):
@@ -384,24 +413,62 @@ class Model:
         cost = self.prices[kind].take((gate << 1) + bit)
         return np.add.reduceat(cost, np.cumsum(size) - size, dtype=np.float64) if len(size) else cost
 
-    def score(self, w: Words) -> tuple[np.ndarray, np.ndarray]:
-        """log10 probability of each text, and the symbol of each word."""
+    def score(self, w: Words) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """log10 probability of each text but for what follows its escapes, the symbol of each word, which words
+        have no code, and the log10 probability of their spelling."""
         symbols = self.coder.symbols(w.hash)
-        flat, first = w.with_ends(symbols)
-        firsts = np.zeros(len(flat), bool)
-        firsts[first] = True
-        cost = np.zeros(len(flat))
-        for at in range(0, len(flat), CHUNK):
-            lead = min(at, 2)  # the words before the chunk are its contexts
-            part = slice(at - lead, at + CHUNK)
-            cost[at : at + CHUNK] = self._costs(0, self.coder.word_bits(flat[part], np.flatnonzero(firsts[part])))[lead:]
-        out = np.add.reduceat(cost, first)
+        cost = [self._costs(0, bits)[lead:] for lead, bits in word_chunks(self.coder, w, symbols)]
+        _, first = w.with_ends(symbols)
+        out = np.add.reduceat(np.concatenate(cost), first)
         outside = np.flatnonzero(symbols == 1)
-        if len(outside):
-            _, example, which = np.unique(w.hash[outside], return_index=True, return_inverse=True)
-            price = np.concatenate([self._costs(1, self.coder.spell_bits(*w.spelled(outside[example[at : at + CHUNK // 4]]))) for at in range(0, len(example), CHUNK // 4)])
-            out += np.bincount(np.searchsorted(w.first, outside, "right") - 1, price[which], len(out))
-        return out, symbols
+        _, example, which = np.unique(w.hash[outside], return_index=True, return_inverse=True)
+        price = [self._costs(1, bits) for bits in spell_chunks(self.coder, w, outside[example])]
+        return out, symbols, outside, np.concatenate(price)[which] if price else np.zeros(0)
+
+
+def word_chunks(coder: Coder, w: Words, symbols: np.ndarray):
+    """(leading symbols that are there as contexts only, bits) of some symbols at a time; bits begin with those of the lead."""
+    flat, first = w.with_ends(symbols)
+    firsts = np.zeros(len(flat), bool)
+    firsts[first] = True
+    for at in range(0, len(flat), CHUNK):
+        lead = min(at, 2)
+        part = slice(at - lead, at + CHUNK)
+        yield lead, coder.word_bits(flat[part], np.flatnonzero(firsts[part]))
+
+
+def spell_chunks(coder: Coder, w: Words, which: np.ndarray):
+    for at in range(0, len(which), CHUNK // 4):
+        yield coder.spell_bits(*w.spelled(which[at : at + CHUNK // 4]))
+
+
+def every_bit(coder: Coder, w: Words):
+    """(kind, gate, slots, bit, odds) of the bits of all words and of all spelled words, some at a time."""
+    symbols = coder.symbols(w.hash)
+    for lead, (size, gate, at, bit, odds) in word_chunks(coder, w, symbols):
+        skip = int(size[:lead].sum())
+        yield 0, gate[skip:], [s[skip:] for s in at], bit[skip:], odds[skip:]
+    for _, gate, at, bit, odds in spell_chunks(coder, w, np.flatnonzero(symbols == 1)):
+        yield 1, gate, at, bit, odds
+
+
+class Counter:
+    """Counts numbers below ``size``; those at hand wait until there are many."""
+
+    def __init__(self, size: int, kind=np.int32):
+        self.n, self.waiting, self.held = np.zeros(size, kind), [], 0
+
+    def add(self, numbers: np.ndarray) -> None:
+        self.waiting.append(numbers.astype(np.int32))
+        self.held += len(numbers)
+        if self.held > WAITING:
+            self.flush()
+
+    def flush(self) -> np.ndarray:
+        if self.waiting:
+            self.n += np.bincount(np.concatenate(self.waiting), minlength=len(self.n)).astype(self.n.dtype)
+            self.waiting, self.held = [], 0
+        return self.n
 
 
 def train(train_docs: DataFrame, vocabulary: int = VOCABULARY) -> tuple[Model, DataFrame]:
@@ -414,127 +481,120 @@ def train(train_docs: DataFrame, vocabulary: int = VOCABULARY) -> tuple[Model, D
     letters = np.array([rest.get((LETTER, x), 0) for x in range(256)])
     letters[32] += letters[9:14].sum()  # white space stands for the end of a word
     counts = counts.where(F.col("kind") == WORD).select("h", "n")
-    sums = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
-    # rarer words teach escape and spelling; the least count is that at which the vocabulary still fits
+    # the least count with a code is that at which the vocabulary still fits
     by_count = counts.where(F.col("n") >= LEAST_COUNT).groupBy("n").agg(F.count("*").alias("words")).orderBy(F.desc("n")).limit(vocabulary).collect()
-    least, held = None, 0
+    least, held = 2**62, 0
     for r in by_count:
         if held + r.words > vocabulary:
             break
         least, held = r.n, held + r.words
-    top = counts.where(F.col("n") >= (2**62 if least is None else least)).toPandas().sort_values(["n", "h"], ascending=[False, True])
-    coder = Coder(top["h"].to_numpy(np.int64), top["n"].to_numpy(np.int64), n_docs, int(sums.n) - int(top["n"].sum()), letters)
-    tables, mixers = _learn(train_docs, coder)
-    model = Model(coder, tables, mixers, int(sums.n) + n_docs, int(sums.v) + (n_docs > 0))
-    return model, counts
-
-
-def _learn(train_docs: DataFrame, coder: Coder) -> tuple[list[np.ndarray], list[Mixer]]:
-    """Counts by context slot over all training texts, and weights averaged over the tasks."""
-    spark = train_docs.sparkSession
-    sent = spark.sparkContext.broadcast(coder)
-    kind = arrow_schema(spark, "part int, data binary")
-    slots = 1 << SLOT_BITS
-    shape = (WORD_CONTEXTS, SPELL_CONTEXTS)
-    share = slots * 2 // BLOCKS
+    top = counts.where(F.col("n") >= least).toPandas().sort_values(["n", "h"], ascending=[False, True])
+    low = F.col("n") < least
+    none = F.lit(0).cast("long")
+    sums = counts.agg(F.coalesce(F.sum("n"), none).alias("n"), F.count("*").alias("v"), F.coalesce(F.sum(F.when(low, F.col("n"))), none).alias("r"), F.count_if(low).alias("rv"), F.count_if(low & (F.col("n") == 1)).alias("once"), F.count_if(low & (F.col("n") == 2)).alias("twice")).first()
+    bits = min(MOST_SLOT_BITS, max(LEAST_SLOT_BITS, int(sums.n).bit_length() - 2))
+    coder = Coder(top["h"].to_numpy(np.int64), top["n"].to_numpy(np.int64), n_docs, int(sums.r), letters, bits)
+    slots, without = _count(train_docs, coder)
+    mixers = [Mixer(kind, cells) for kind, cells in enumerate(_histogram(train_docs, coder, without))]
+    rare = Rare(int(sums.r), int(sums.rv), int(sums.once), int(sums.twice))
+    return Model(coder, slots, mixers, int(sums.n) + n_docs, int(sums.v) + (n_docs > 0), rare), counts
+
+
+def _summed(train_docs: DataFrame, fill, finish) -> list:
+    """(part, data): the counters that fill(texts) gives in each task, added up in shares of SHARE entries; ``finish`` makes
+    the data of a share's sums. The tables have a fixed size at most, whatever the corpus."""
+    kind = arrow_schema(train_docs.sparkSession, "part int, data binary")
 
     def run(batches):
-        coder = sent.value
-        tables = [np.zeros((n, slots, 2), np.int32) for n in shape]
-        mixers = [Mixer(WORD_CONTEXTS + 1), Mixer(SPELL_CONTEXTS)]
-        taught = [0, 0]
-        step = [0, 0]
-
-        pending = [[[] for _ in range(n)] for n in shape]
-
-        def count(which: int) -> None:
-            for t, p in zip(tables[which], pending[which], strict=True):
-                if p:
-                    t.reshape(-1)[:] += np.bincount(np.concatenate(p), minlength=2 * slots).astype(np.int32)
-                    p.clear()
-
-        def take(which: int, bits):
-            _, gate, at, bit, odds = bits
-            seen = [t[s] for t, s in zip(tables[which], at, strict=True)]
-            inputs = [*([] if odds is None else [odds]), *map(log_odds, seen)]
-            mixers[which].learn(np.stack(inputs), gated(which, gate, list(map(trust, seen))), bit)
-            taught[which] += len(bit)
-            step[which] += 1
-            for p, s in zip(pending[which], at, strict=True):
-                p.append((s * 2 + bit).astype(np.int32))
-            if step[which] % COUNT_EVERY == 0 or step[which] <= GROW:
-                count(which)
-
-        def teach(w: Words) -> None:
-            symbols = coder.symbols(w.hash)
-            flat, first = w.with_ends(symbols)
-            firsts = np.zeros(len(flat), bool)
-            firsts[first] = True
-            i = 0
-            while i < len(flat):
-                n, lead = CHUNK >> max(0, GROW - step[0]), min(i, 2)
-                size, gate, at, bit, odds = coder.word_bits(flat[i - lead : i + n], np.flatnonzero(firsts[i - lead : i + n]))
-                skip = int(size[:lead].sum())
-                take(0, (None, gate[skip:], [s[skip:] for s in at], bit[skip:], odds[skip:]))
-                i += n
-            outside, i = np.flatnonzero(symbols == 1), 0
-            while i < len(outside):
-                n = CHUNK // 4 >> max(0, GROW - step[1])
-                take(1, coder.spell_bits(*w.spelled(outside[i : i + n])))
-                i += n
-
-        for b in batches:
-            for _, w in slices(b.column("text")):
-                teach(w)
-        count(0)
-        count(1)
-        for k, t in enumerate(tables):
-            for c in range(shape[k]):
-                for i in range(BLOCKS):
-                    part = t[c].reshape(-1)[i * share : (i + 1) * share]
-                    if part.any():
-                        yield pa.RecordBatch.from_arrays([pa.array([(k * 8 + c) * BLOCKS + i], pa.int32()), pa.array([packed(part)], pa.binary())], schema=kind)
-        for k, m in enumerate(mixers):
-            if taught[k]:
-                data = np.concatenate([[taught[k]], (m.w * taught[k]).ravel(), m.map.ravel()]).tobytes()
-                yield pa.RecordBatch.from_arrays([pa.array([-1 - k], pa.int32()), pa.array([data], pa.binary())], schema=kind)
-        del tables, mixers, pending
+        for number, counter in enumerate(fill(w for b in batches for _, w in slices(b.column("text")))):
+            n = counter.flush()
+            for i in range(0, len(n), SHARE):
+                if n[i : i + SHARE].any():
+                    yield pa.RecordBatch.from_arrays([pa.array([number << 16 | i // SHARE], pa.int32()), pa.array([packed(n[i : i + SHARE])], pa.binary())], schema=kind)
+            counter.n = np.zeros(0, np.int32)
         trim()
 
     def add(batches):
-        """Sums the parts in a task before they are shuffled again, and after."""
         total: dict[int, np.ndarray] = {}
         for b in batches:
             for part, data in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                x = unpacked(data) if part >= 0 else np.frombuffer(data, np.float64)
-                total[part] = total[part] + x if part in total else x.copy()
+                x = unpacked(data)
+                total[part] = total[part] + x if part in total else x
         for part, x in total.items():
-            yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([packed(x) if part >= 0 else x.tobytes()], pa.binary())], schema=kind)
+            yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([finish(x)], pa.binary())], schema=kind)
+        trim()
 
     raw = train_docs.select("text").mapInArrow(run, "part int, data binary")
-    summed = raw.repartition(BLOCKS, "part").mapInArrow(add, "part int, data binary")
-    tables = [np.zeros((n, slots, 2), np.int64) for n in shape]
-    mixers = [Mixer(WORD_CONTEXTS + 1), Mixer(SPELL_CONTEXTS)]
-    for r in summed.toLocalIterator():
-        if r.part < 0:
-            x, m = np.frombuffer(bytes(r.data), np.float64), mixers[-1 - r.part]
-            m.w = (x[1 : 1 + m.w.size] / x[0]).reshape(m.w.shape)
-            m.map = x[1 + m.w.size :].reshape(m.map.shape)
-        else:
-            table, i = divmod(r.part, BLOCKS)
-            tables[table // 8][table % 8].reshape(-1)[i * share : (i + 1) * share] = unpacked(bytes(r.data))
-    return tables, mixers
+    return raw.repartition(BLOCKS, "part").mapInArrow(add, "part int, data binary").collect()
 
 
-def packed(x: np.ndarray) -> bytes:
-    import zlib
+BLOCKS = 64
+
 
+def _count(train_docs: DataFrame, coder: Coder) -> tuple[list[list[np.ndarray]], list[list[np.ndarray]]]:
+    """Bytes of all slots by kind and context, and of each slot without one zero and without one one."""
+    sent = train_docs.sparkSession.sparkContext.broadcast(coder)
+
+    def fill(texts):
+        coder = sent.value
+        counters = [[Counter(2 << coder.slot_bits[k]) for _ in range(n)] for k, n in enumerate(CONTEXTS)]
+        for w in texts:
+            for kind, _, at, bit, _ in every_bit(coder, w):
+                for counter, s in zip(counters[kind], at, strict=True):
+                    counter.add((s << 1) + bit)
+        return [*counters[0], *counters[1]]
+
+    def finish(x):
+        zeros, ones = x.reshape(-1, 2).T
+        return zlib.compress(np.concatenate([coded(zeros, ones), np.stack([coded(zeros - 1, ones), coded(zeros, ones - 1)], 1).ravel()]).tobytes(), 1)
+
+    even = int(coded(np.zeros(1), np.zeros(1))[0])
+    slots = [[np.full(1 << coder.slot_bits[k], even, np.uint8) for _ in range(n)] for k, n in enumerate(CONTEXTS)]
+    without = [[np.full(2 << coder.slot_bits[k], even, np.uint8) for _ in range(n)] for k, n in enumerate(CONTEXTS)]
+    flat, flat_without = [*slots[0], *slots[1]], [*without[0], *without[1]]
+    for r in _summed(train_docs, fill, finish):
+        number, i, x = r.part >> 16, (r.part & 0xFFFF) * SHARE, np.frombuffer(zlib.decompress(bytes(r.data)), np.uint8)
+        n = len(x) // 3
+        flat[number][i // 2 : i // 2 + n] = x[:n]
+        flat_without[number][i : i + 2 * n] = x[n:]
+    return slots, without
+
+
+def _histogram(train_docs: DataFrame, coder: Coder, without: list[list[np.ndarray]]) -> list[np.ndarray]:
+    """By kind, how many training bits have the same (gate, log odds of the contexts without that bit, bit)."""
+    sent = train_docs.sparkSession.sparkContext.broadcast((coder, without))
+    sizes = [GATES << FINE[0] * (CONTEXTS[0] + 1) + 1, 16 << FINE[1] * CONTEXTS[1] + 1]
+
+    def fill(texts):
+        coder, without = sent.value
+        counters = [Counter(n, np.int64) for n in sizes]
+        for w in texts:
+            for kind, gate, at, bit, odds in every_bit(coder, w):
+                fine, top = FINE[kind], (1 << FINE[kind]) - 1
+                seen = [t.take((s << 1) + bit) for t, s in zip(without[kind], at, strict=True)]
+                cell = gated(kind, gate, seen)
+                for x in reversed(seen):
+                    cell <<= fine
+                    cell += x >> (8 - fine)
+                if odds is not None:
+                    cell <<= fine
+                    cell += np.clip(np.rint(odds * ((1 << fine) / 16)) + (1 << fine - 1), 0, top).astype(np.int64)
+                counters[kind].add((cell << 1) + bit)
+        return counters
+
+    cells = [np.zeros(n, np.int64) for n in sizes]
+    for r in _summed(train_docs, fill, packed):
+        number, i = r.part >> 16, (r.part & 0xFFFF) * SHARE
+        x = unpacked(bytes(r.data))
+        cells[number][i : i + len(x)] = x
+    return cells
+
+
+def packed(x: np.ndarray) -> bytes:
     return zlib.compress(x.astype(np.uint32 if x.max(initial=0) < 2**32 else np.int64).tobytes() + (b"4" if x.max(initial=0) < 2**32 else b"8"), 1)
 
 
 def unpacked(data: bytes) -> np.ndarray:
-    import zlib
-
     raw = zlib.decompress(data)
     return np.frombuffer(raw[:-1], np.uint32 if raw[-1:] == b"4" else np.int64).astype(np.int64)
 
@@ -542,13 +602,13 @@ def unpacked(data: bytes) -> np.ndarray:
 def score(docs: DataFrame, model: Model, counts: DataFrame) -> DataFrame:
     """(doc_id, n_tokens, n_known, base_score, score, bytes, bits_per_byte) for every row, null text as empty.
 
-    Words of the vocabulary are priced on the spot; the others, none of which can be hot, meet their counts in
-    an equi-join, each row carrying its document's partial sums once.
+    Words with a code are priced on the spot; the others, none of which can be hot, meet their counts in
+    an equi-join. Each row carries its document's partial sums once, under a key of its own that no word has.
     """
     spark = docs.sparkSession
     sent = spark.sparkContext.broadcast(model)
     base = model.total + model.distinct + 1
-    schema = "rid long, doc_id long, lead boolean, h long, n int, n_tokens long, n_known long, base_score double, score double, bytes long"
+    schema = "rid long, doc_id long, lead boolean, h long, n int, spelled double, n_tokens long, n_known long, base_score double, score double, bytes long"
     kind = arrow_schema(spark, schema)
     d = documents(docs).select(F.monotonically_increasing_id().alias("rid"), "doc_id", "text")
 
@@ -560,17 +620,18 @@ def score(docs: DataFrame, model: Model, counts: DataFrame) -> DataFrame:
         for b in batches:
             rid, ids = b.column(0).to_numpy(), b.column(1)
             for at, w in slices(b.column(2)):
-                total, symbols = model.score(w)
+                total, symbols, outside, spelled = model.score(w)
                 flat, first = w.with_ends(symbols)
-                texts, outside = len(first), np.flatnonzero(symbols == 1)
+                texts = len(first)
                 text_of = np.searchsorted(w.first, outside, "right") - 1
                 order = np.lexsort((w.hash[outside], text_of))
                 h, text_of = w.hash[outside][order], text_of[order]
                 lead = np.flatnonzero(np.concatenate([[True], (h[1:] != h[:-1]) | (text_of[1:] != text_of[:-1])])) if len(h) else order
                 n = np.diff(lead, append=len(h))
                 zero, own = np.zeros(len(lead)), rid[at : at + texts]
+                spread = scrambled(own.view(np.uint64)).view(np.int64)
                 columns = [
-                    (own, rid[at + text_of[lead]]), (ids.slice(at, texts), None), (np.ones(texts, bool), zero > 0), (None, h[lead]), (np.zeros(texts), n),
+                    (own, rid[at + text_of[lead]]), (ids.slice(at, texts), None), (np.ones(texts, bool), zero > 0), (spread, h[lead]), (np.zeros(texts), n), (np.zeros(texts), spelled[order][lead]),
                     (np.diff(first, append=len(flat)), zero), (np.add.reduceat((known > 0)[flat].astype(np.int64), first), zero),
                     (np.add.reduceat(price[flat], first), zero), (total, zero), (w.sizes, zero),
                 ]
@@ -580,9 +641,10 @@ def score(docs: DataFrame, model: Model, counts: DataFrame) -> DataFrame:
 
     rows = d.mapInArrow(run, schema)
     found = rows.join(counts.select(F.col("h").alias("c_h"), F.col("n").alias("c")), F.col("h") == F.col("c_h"), "left")
-    c = F.coalesce("c", F.lit(0))
+    c, word = F.coalesce("c", F.lit(0)), ~F.col("lead")
     summed = found.groupBy("rid").agg(
-        F.max("doc_id").alias("doc_id"), F.sum("n_tokens").alias("n_tokens"), F.sum(F.col("n_known") + F.when(c > 0, F.col("n")).otherwise(0)).alias("n_known"),
-        F.sum(F.col("base_score") + F.when(F.col("lead"), 0.0).otherwise(F.col("n") * F.log10((c + 1) / F.lit(float(base))))).alias("base_score"), F.sum("score").alias("score"), F.sum("bytes").alias("bytes"),
+        F.max("doc_id").alias("doc_id"), F.sum("n_tokens").alias("n_tokens"), F.sum(F.col("n_known") + F.when(word & (c > 0), F.col("n")).otherwise(0)).alias("n_known"),
+        F.sum(F.col("base_score") + F.when(word, F.col("n") * F.log10((c + 1) / F.lit(float(base)))).otherwise(0.0)).alias("base_score"),
+        F.sum(F.col("score") + F.when(word, F.col("n") * model.rare.price(c, F.col("spelled"))).otherwise(0.0)).alias("score"), F.sum("bytes").alias("bytes"),
     )
     return summed.drop("rid").withColumn("bits_per_byte", -F.col("score") / F.lit(math.log10(2)) / F.nullif("bytes", F.lit(0)))
