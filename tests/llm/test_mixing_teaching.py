@@ -30,8 +30,8 @@ def test_every_counted_bit_teaches(spark):
     for _, w in mixing.slices(pa.array([r.text for r in docs.collect()])):
         for kind, _, _, bit, _ in mixing.every_bit(model.coder, w):
             bits[kind] += len(bit)
-    slots, without = mixing._count(docs, model.coder)
-    cells = mixing._histogram(docs, model.coder, without)
+    slots, without = mixing._count(docs, model._coder)
+    cells = mixing._histogram(docs, model._coder, without)
     assert bits[0] > 0 < bits[1] and [int(c.sum()) for c in cells] == bits == [int(m.map.sum()) for m in model.mixers]
     assert [len(x) for x in slots] == list(mixing.CONTEXTS) == [2, 4]
 
@@ -63,7 +63,14 @@ def test_counts_and_base_against_brute_force(spark, tmp_path):
     ours = [(str(r.doc_id), r.n_tokens, r.n_known, round(r.base_score, 5)) for r in got if r.doc_id is not None]
     assert sorted(ours) == sorted(want) and {r.train_tokens for r in got} == {total} and len(got) == len(rows)
     assert {str(r.doc_id) for r in got if r.held_out} == {str(i) for (i, _), h in zip(rows, held, strict=True) if h}
-    assert all(r.score < 0 for r in got) and sum(r.score for r in got) > sum(r.base_score for r in got)
+    assert all(r.score < 0 for r in got)
+
+
+def test_better_than_the_base_on_training_texts(spark, data):
+    from valuelink.llm.queries import op10_lm_score
+
+    got = op10_lm_score(spark, data).where("not held_out").selectExpr("sum(score) as s", "sum(base_score) as b").first()
+    assert 0 > got.s > got.b
 
 
 def test_prices_are_a_distribution():

@@ -29,6 +29,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark.core.broadcast import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -37,12 +38,12 @@ from .common import arrow_schema, cut, documents, ship, trim
 #: Words with codes are the most frequent ones, at most so many, that occur LEAST_COUNT times.
 VOCABULARY, LEAST_COUNT = 262_144, 3
 #: Slots of a context of words: a quarter as many as training words, within these bounds; of a context of letters.
-LEAST_SLOT_BITS, MOST_SLOT_BITS, SPELL_SLOT_BITS = 16, 22, 20
+LEAST_SLOT_BITS, MOST_SLOT_BITS, SPELL_SLOT_BITS = 16, 21, 20
 #: Hashed contexts: one and two words before; one, two, three and five letters before.
 CONTEXTS = (2, 4)
 GATES, MAP_STEPS = 64, 32
-#: Words (a quarter as many spelled ones) that are turned to bits at once; bits that wait to be counted.
-CHUNK, WAITING = 8_000, 4_000_000
+#: Words (a quarter as many spelled ones) that are turned to bits at once.
+CHUNK = 8_000
 #: Entries of a table that are shipped as one row.
 SHARE = 1 << 17
 TINY = 1 / 65_536
@@ -217,16 +218,22 @@ class Coder:
         if kind not in made:
             code, size = (self.code, self.size) if kind == 0 else (self.letter_code, self.letter_size)
             offset = np.cumsum(size) - size
-            which = np.repeat(np.arange(len(size)), size)
-            depth = np.arange(len(which)) - offset[which]
-            c, n = code[which], size[which]
-            node, bit, odds = (1 << depth) | (c >> (n - depth)), (c >> (n - 1 - depth)) & 1, None
-            gate = np.minimum(depth >> 2, 3) << 4 if kind == 0 else np.zeros(len(depth), np.int64)
-            if kind == 0:  # without a word before, the counts of words tell all: no table is needed
-                _, at = np.unique(node, return_inverse=True)
-                w = self.weight[which]
-                odds = np.log((np.bincount(at, w * bit) + 0.4) / (np.bincount(at, w * (1 - bit)) + 0.4)).astype(np.float32)[at]
-            made[kind] = offset, node.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15), (gate << 1 | bit).astype(np.uint8), odds
+            node, meta = np.zeros(int(size.sum()), np.uint64), np.zeros(int(size.sum()), np.uint8)
+            odds = np.zeros(len(meta), np.float32) if kind == 0 else None
+            order = np.lexsort((np.arange(len(size)), size))  # that of the codes
+            for depth in range(int(size.max())):
+                own = order[size[order] > depth]
+                before, bit = code[own] >> (size[own] - depth), (code[own] >> (size[own] - 1 - depth)) & 1
+                at = offset[own] + depth
+                node[at] = (before.astype(np.uint64) | np.uint64(1 << depth)) * np.uint64(0x9E3779B97F4A7C15)
+                meta[at] = (min(depth >> 2, 3) << 5 if kind == 0 else 0) | bit
+                if kind == 0:  # without a word before, the counts of words tell all: no table is needed
+                    run = np.flatnonzero(np.concatenate([[True], before[1:] != before[:-1]]))
+                    w = self.weight[own]
+                    ones = np.add.reduceat(w * bit, run)
+                    zeros = np.add.reduceat(w, run) - ones
+                    odds[at] = np.repeat(np.log((ones + 0.4) / (zeros + 0.4)), np.diff(run, append=len(own)))
+            made[kind] = offset, node, meta, odds
         return made[kind]
 
     def __getstate__(self):
@@ -389,14 +396,18 @@ class Rare:
 
 
 class Model:
-    def __init__(self, coder: Coder, slots: list[list[np.ndarray]], mixers: list[Mixer], total: int, distinct: int, rare: Rare):
-        self.coder, self.mixers, self.slots, self.total, self.distinct, self.rare = coder, mixers, slots, total, distinct, rare
+    def __init__(self, coder: Broadcast, slots: list[list[np.ndarray]], mixers: list[Mixer], total: int, distinct: int, rare: Rare):
+        self._coder, self.mixers, self.slots, self.total, self.distinct, self.rare = coder, mixers, slots, total, distinct, rare
         self.prices = [m.prices() for m in mixers]
         value = ((np.arange(256) >> 2) - 32) / ODDS_STEP
         hashed = [m.w[:, m.w.shape[1] - len(own) :] for m, own in zip(mixers, slots, strict=True)]
         self.parts = [[(w[:, c, None] * value * LEVEL_STEP).astype(np.float32).ravel() for c in range(w.shape[1])] for w in hashed]
         self.first = (mixers[0].w[:, 0] * LEVEL_STEP).astype(np.float32)
 
+    @property
+    def coder(self) -> Coder:
+        return self._coder.value
+
     def _costs(self, kind: int, bits) -> np.ndarray:
         """log10 chance of each symbol or word, by the bits that came."""
         size, gate, at, bit, odds = bits
@@ -453,7 +464,7 @@ def every_bit(coder: Coder, w: Words):
 
 
 class Counter:
-    """Counts numbers below ``size``; those at hand wait until there are many."""
+    """Counts numbers below ``size``; those at hand wait until there are half as many."""
 
     def __init__(self, size: int, kind=np.int32):
         self.n, self.waiting, self.held = np.zeros(size, kind), [], 0
@@ -461,13 +472,13 @@ class Counter:
     def add(self, numbers: np.ndarray) -> None:
         self.waiting.append(numbers.astype(np.int32))
         self.held += len(numbers)
-        if self.held > WAITING:
+        if self.held > len(self.n) >> 1:
             self.flush()
 
     def flush(self) -> np.ndarray:
         if self.waiting:
-            self.n += np.bincount(np.concatenate(self.waiting), minlength=len(self.n)).astype(self.n.dtype)
-            self.waiting, self.held = [], 0
+            numbers, self.waiting, self.held = np.concatenate(self.waiting), [], 0
+            self.n += np.bincount(numbers, minlength=len(self.n))
         return self.n
 
 
@@ -494,10 +505,11 @@ def train(train_docs: DataFrame, vocabulary: int = VOCABULARY) -> tuple[Model, D
     sums = counts.agg(F.coalesce(F.sum("n"), none).alias("n"), F.count("*").alias("v"), F.coalesce(F.sum(F.when(low, F.col("n"))), none).alias("r"), F.count_if(low).alias("rv"), F.count_if(low & (F.col("n") == 1)).alias("once"), F.count_if(low & (F.col("n") == 2)).alias("twice")).first()
     bits = min(MOST_SLOT_BITS, max(LEAST_SLOT_BITS, int(sums.n).bit_length() - 2))
     coder = Coder(top["h"].to_numpy(np.int64), top["n"].to_numpy(np.int64), n_docs, int(sums.r), letters, bits)
-    slots, without = _count(train_docs, coder)
-    mixers = [Mixer(kind, cells) for kind, cells in enumerate(_histogram(train_docs, coder, without))]
+    sent = spark.sparkContext.broadcast(coder)
+    slots, without = _count(train_docs, sent)
+    mixers = [Mixer(kind, cells) for kind, cells in enumerate(_histogram(train_docs, sent, without))]
     rare = Rare(int(sums.r), int(sums.rv), int(sums.once), int(sums.twice))
-    return Model(coder, slots, mixers, int(sums.n) + n_docs, int(sums.v) + (n_docs > 0), rare), counts
+    return Model(sent, slots, mixers, int(sums.n) + n_docs, int(sums.v) + (n_docs > 0), rare), counts
 
 
 def _summed(train_docs: DataFrame, fill, finish) -> list:
@@ -531,9 +543,9 @@ def _summed(train_docs: DataFrame, fill, finish) -> list:
 BLOCKS = 64
 
 
-def _count(train_docs: DataFrame, coder: Coder) -> tuple[list[list[np.ndarray]], list[list[np.ndarray]]]:
+def _count(train_docs: DataFrame, sent: Broadcast) -> tuple[list[list[np.ndarray]], list[list[np.ndarray]]]:
     """Bytes of all slots by kind and context, and of each slot without one zero and without one one."""
-    sent = train_docs.sparkSession.sparkContext.broadcast(coder)
+    coder = sent.value
 
     def fill(texts):
         coder = sent.value
@@ -560,13 +572,13 @@ def _count(train_docs: DataFrame, coder: Coder) -> tuple[list[list[np.ndarray]],
     return slots, without
 
 
-def _histogram(train_docs: DataFrame, coder: Coder, without: list[list[np.ndarray]]) -> list[np.ndarray]:
+def _histogram(train_docs: DataFrame, sent: Broadcast, without: list[list[np.ndarray]]) -> list[np.ndarray]:
     """By kind, how many training bits have the same (gate, log odds of the contexts without that bit, bit)."""
-    sent = train_docs.sparkSession.sparkContext.broadcast((coder, without))
+    tables = train_docs.sparkSession.sparkContext.broadcast(without)
     sizes = [GATES << FINE[0] * (CONTEXTS[0] + 1) + 1, 16 << FINE[1] * CONTEXTS[1] + 1]
 
     def fill(texts):
-        coder, without = sent.value
+        coder, without = sent.value, tables.value
         counters = [Counter(n, np.int64) for n in sizes]
         for w in texts:
             for kind, gate, at, bit, odds in every_bit(coder, w):
