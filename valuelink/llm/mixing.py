@@ -24,7 +24,7 @@ from __future__ import annotations
 
 import heapq
 import math
-import zlib
+import struct
 from collections.abc import Iterator
 
 import numpy as np
@@ -233,21 +233,23 @@ class Coder:
                     ones = np.add.reduceat(w * bit, run)
                     zeros = np.add.reduceat(w, run) - ones
                     odds[at] = np.repeat(np.log((ones + 0.4) / (zeros + 0.4)), np.diff(run, append=len(own)))
-            made[kind] = offset, node, meta, odds
+            # odds as a level of the histogram, from the lowest
+            level = None if odds is None else np.clip(np.rint(odds * ((1 << FINE[0]) / 16)) + (1 << FINE[0] - 1), 0, (1 << FINE[0]) - 1).astype(np.uint8)
+            made[kind] = offset, node, meta, {"odds": odds, "level": level, None: None}
         return made[kind]
 
     def __getstate__(self):
         return {k: v for k, v in self.__dict__.items() if k != "_made"}
 
-    def _bits(self, kind: int, symbols: np.ndarray):
-        """(bits of each, node, gate, bit, odds) of every bit of the codes of the symbols in a row."""
-        offset, node, meta, odds = self._table(kind)
+    def _bits(self, kind: int, symbols: np.ndarray, prior: str | None = None):
+        """(bits of each, node, gate, bit, prior) of every bit of the codes of the symbols in a row."""
+        offset, node, meta, priors = self._table(kind)
         size = (self.size if kind == 0 else self.letter_size).take(symbols)
         last = np.cumsum(size)
         at = np.arange(last[-1] if len(last) else 0)
         at += np.repeat(offset.take(symbols) - (last - size), size)
         meta = meta.take(at)
-        return size, node.take(at), meta >> 1, meta & 1, None if odds is None else odds.take(at)
+        return size, node.take(at), meta >> 1, meta & 1, None if priors[prior] is None else priors[prior].take(at)
 
     def _slots(self, kind: int, context: np.ndarray, size: np.ndarray, node: np.ndarray) -> np.ndarray:
         h = np.repeat(context, size)
@@ -256,14 +258,15 @@ class Coder:
         h >>= np.uint64(64 - self.slot_bits[kind])
         return h.view(np.int64)
 
-    def word_bits(self, symbols: np.ndarray, first: np.ndarray):
-        """Bits of symbols in a row; ``first`` marks where texts begin, before which there is no word."""
+    def word_bits(self, symbols: np.ndarray, first: np.ndarray, prior: str | None = None):
+        """Bits of symbols in a row; ``first`` marks where texts begin, before which there is no word. ``prior``: what
+        comes along of the log odds without context, "odds", their "level" or nothing."""
         s = symbols.astype(np.uint64) + np.uint64(1)
         one = np.concatenate([[0], s[:-1]]).astype(np.uint64)
         one[first] = 0
         two = np.concatenate([[0], one[:-1]]).astype(np.uint64)
         two[first] = 0
-        size, node, gate, bit, odds = self._bits(0, symbols)
+        size, node, gate, bit, odds = self._bits(0, symbols, prior)
         m = np.uint64(0xC2B2AE3D27D4EB4F)
         contexts = (one * m + np.uint64(11), (two * m + one) * m + np.uint64(23))
         return size, gate, [self._slots(0, c, size, node) for c in contexts], bit, odds
@@ -428,7 +431,7 @@ class Model:
         """log10 probability of each text but for what follows its escapes, the symbol of each word, which words
         have no code, and the log10 probability of their spelling."""
         symbols = self.coder.symbols(w.hash)
-        cost = [self._costs(0, bits)[lead:] for lead, bits in word_chunks(self.coder, w, symbols)]
+        cost = [self._costs(0, bits)[lead:] for lead, bits in word_chunks(self.coder, w, symbols, "odds")]
         _, first = w.with_ends(symbols)
         out = np.add.reduceat(np.concatenate(cost), first)
         outside = np.flatnonzero(symbols == 1)
@@ -437,7 +440,7 @@ class Model:
         return out, symbols, outside, np.concatenate(price)[which] if price else np.zeros(0)
 
 
-def word_chunks(coder: Coder, w: Words, symbols: np.ndarray):
+def word_chunks(coder: Coder, w: Words, symbols: np.ndarray, prior: str | None):
     """(leading symbols that are there as contexts only, bits) of some symbols at a time; bits begin with those of the lead."""
     flat, first = w.with_ends(symbols)
     firsts = np.zeros(len(flat), bool)
@@ -445,7 +448,7 @@ def word_chunks(coder: Coder, w: Words, symbols: np.ndarray):
     for at in range(0, len(flat), CHUNK):
         lead = min(at, 2)
         part = slice(at - lead, at + CHUNK)
-        yield lead, coder.word_bits(flat[part], np.flatnonzero(firsts[part]))
+        yield lead, coder.word_bits(flat[part], np.flatnonzero(firsts[part]), prior)
 
 
 def spell_chunks(coder: Coder, w: Words, which: np.ndarray):
@@ -453,14 +456,14 @@ def spell_chunks(coder: Coder, w: Words, which: np.ndarray):
         yield coder.spell_bits(*w.spelled(which[at : at + CHUNK // 4]))
 
 
-def every_bit(coder: Coder, w: Words):
-    """(kind, gate, slots, bit, odds) of the bits of all words and of all spelled words, some at a time."""
+def every_bit(coder: Coder, w: Words, prior: str | None = None):
+    """(kind, gate, slots, bit, prior) of the bits of all words and of all spelled words, some at a time."""
     symbols = coder.symbols(w.hash)
-    for lead, (size, gate, at, bit, odds) in word_chunks(coder, w, symbols):
+    for lead, (size, gate, at, bit, told) in word_chunks(coder, w, symbols, prior):
         skip = int(size[:lead].sum())
-        yield 0, gate[skip:], [s[skip:] for s in at], bit[skip:], odds[skip:]
-    for _, gate, at, bit, odds in spell_chunks(coder, w, np.flatnonzero(symbols == 1)):
-        yield 1, gate, at, bit, odds
+        yield 0, gate[skip:], [s[skip:] for s in at], bit[skip:], told if told is None else told[skip:]
+    for _, gate, at, bit, _ in spell_chunks(coder, w, np.flatnonzero(symbols == 1)):
+        yield 1, gate, at, bit, None
 
 
 class Counter:
@@ -558,14 +561,14 @@ def _count(train_docs: DataFrame, sent: Broadcast) -> tuple[list[list[np.ndarray
 
     def finish(x):
         zeros, ones = x.reshape(-1, 2).T
-        return zlib.compress(np.concatenate([coded(zeros, ones), np.stack([coded(zeros - 1, ones), coded(zeros, ones - 1)], 1).ravel()]).tobytes(), 1)
+        return packed(np.concatenate([coded(zeros, ones), np.stack([coded(zeros - 1, ones), coded(zeros, ones - 1)], 1).ravel()]))
 
     even = int(coded(np.zeros(1), np.zeros(1))[0])
     slots = [[np.full(1 << coder.slot_bits[k], even, np.uint8) for _ in range(n)] for k, n in enumerate(CONTEXTS)]
     without = [[np.full(2 << coder.slot_bits[k], even, np.uint8) for _ in range(n)] for k, n in enumerate(CONTEXTS)]
     flat, flat_without = [*slots[0], *slots[1]], [*without[0], *without[1]]
     for r in _summed(train_docs, fill, finish):
-        number, i, x = r.part >> 16, (r.part & 0xFFFF) * SHARE, np.frombuffer(zlib.decompress(bytes(r.data)), np.uint8)
+        number, i, x = r.part >> 16, (r.part & 0xFFFF) * SHARE, unpacked(bytes(r.data))
         n = len(x) // 3
         flat[number][i // 2 : i // 2 + n] = x[:n]
         flat_without[number][i : i + 2 * n] = x[n:]
@@ -581,16 +584,16 @@ def _histogram(train_docs: DataFrame, sent: Broadcast, without: list[list[np.nda
         coder, without = sent.value, tables.value
         counters = [Counter(n, np.int64) for n in sizes]
         for w in texts:
-            for kind, gate, at, bit, odds in every_bit(coder, w):
-                fine, top = FINE[kind], (1 << FINE[kind]) - 1
+            for kind, gate, at, bit, level in every_bit(coder, w, "level"):
+                fine = FINE[kind]
                 seen = [t.take((s << 1) + bit) for t, s in zip(without[kind], at, strict=True)]
                 cell = gated(kind, gate, seen)
                 for x in reversed(seen):
                     cell <<= fine
                     cell += x >> (8 - fine)
-                if odds is not None:
+                if level is not None:
                     cell <<= fine
-                    cell += np.clip(np.rint(odds * ((1 << fine) / 16)) + (1 << fine - 1), 0, top).astype(np.int64)
+                    cell += level
                 counters[kind].add((cell << 1) + bit)
         return counters
 
@@ -602,13 +605,19 @@ def _histogram(train_docs: DataFrame, sent: Broadcast, without: list[list[np.nda
     return cells
 
 
+CODEC, KINDS = pa.Codec("lz4_raw"), "uint8 uint16 uint32 int64".split()
+
+
 def packed(x: np.ndarray) -> bytes:
-    return zlib.compress(x.astype(np.uint32 if x.max(initial=0) < 2**32 else np.int64).tobytes() + (b"4" if x.max(initial=0) < 2**32 else b"8"), 1)
+    """Whole numbers in as few bytes each as the largest needs, compressed; the kind and their number come first."""
+    kind = sum(int(x.max(initial=0)) >= 1 << n for n in (8, 16, 32))
+    return struct.pack("<BI", kind, len(x)) + CODEC.compress(x.astype(KINDS[kind]).tobytes(), asbytes=True)
 
 
 def unpacked(data: bytes) -> np.ndarray:
-    raw = zlib.decompress(data)
-    return np.frombuffer(raw[:-1], np.uint32 if raw[-1:] == b"4" else np.int64).astype(np.int64)
+    kind, n = struct.unpack_from("<BI", data)
+    one = np.dtype(KINDS[kind])
+    return np.frombuffer(CODEC.decompress(data[5:], n * one.itemsize, asbytes=True), one).astype(np.int64)
 
 
 def score(docs: DataFrame, model: Model, counts: DataFrame) -> DataFrame:
