@@ -4,20 +4,22 @@ from __future__ import annotations
 
 import math
 
-import pandas as pd
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from valuelink.functions.attributes import Attribute
-from valuelink.plans.signatures import BITS, SignatureStore, bits_of, materialize, signature_histogram, value_long, value_signatures, words
+from valuelink.plans.signatures import BITS, SignatureStore, bits_of, signature_histogram, value_long, value_signatures, words
 from valuelink.sources.catalog import Catalog
 
 RESULT = ["dep_table", "dep_col", "ref_table", "ref_col", "dep_distinct", "ref_distinct", "matched", "missing", "coverage", "ref_unique"]
 
 
 def fold(histogram: DataFrame, names: list[str]) -> DataFrame:
-    """(dep, w0..): the attributes that hold every value of dep, as words."""
-    return histogram.select(F.explode(bits_of(names)).alias("dep"), *names).groupBy("dep").agg(*[F.bit_and(w).alias(w) for w in names])
+    """(dep, w0.., n_distinct): the attributes that hold every value of dep, as words, and how many values that are."""
+    return histogram.select(F.explode(bits_of(names)).alias("dep"), *names, "n_values").groupBy("dep").agg(*[F.bit_and(w).alias(w) for w in names], F.sum("n_values").alias("n_distinct"))
 
 
 def decode(folded: DataFrame, names: list[str]) -> DataFrame:
@@ -26,11 +28,11 @@ def decode(folded: DataFrame, names: list[str]) -> DataFrame:
 
 def named(pairs: DataFrame, store: SignatureStore) -> DataFrame:
     """The common result columns for (dep, ref, matched)."""
-    p = materialize(store.profile())
+    p = store.sizes()
     dep = p.select(F.col("id").alias("dep"), F.col("tbl").alias("dep_table"), F.col("col").alias("dep_col"), F.col("n_distinct").alias("dep_distinct"))
     ref = p.select(F.col("id").alias("ref"), F.col("tbl").alias("ref_table"), F.col("col").alias("ref_col"), F.col("n_distinct").alias("ref_distinct"), F.col("is_unique").alias("ref_unique"))
     if "matched" not in pairs.columns:
-        pairs = pairs.join(dep.select("dep", F.col("dep_distinct").alias("matched")), "dep")
+        pairs = pairs.join(F.broadcast(dep.select("dep", F.col("dep_distinct").alias("matched"))), "dep")
     joined = pairs.join(F.broadcast(dep), "dep").join(F.broadcast(ref), "ref")
     return joined.withColumn("missing", F.col("dep_distinct") - F.col("matched")).withColumn("coverage", F.col("matched") / F.col("ref_distinct")).select(*RESULT)
 
@@ -50,15 +52,17 @@ def discover_inds(cat: Catalog, strategy: str = "signature", mode: str = "typed"
     strategy: "signature" folds the histogram; "pairs" counts pairs in it; "ordered" merges range-partitioned
     sorted values; "waves" refutes on slices of the value space first and reads only what is still alive.
     """
-    store = store or SignatureStore(cat, mode, **options)
+    store = store or SignatureStore(cat, mode, histogram=strategy in ("signature", "pairs"), **options)
     if strategy == "signature":
         pairs = decode(fold(store.histogram, store.words), store.words)
     elif strategy == "pairs":
         pairs = store.overlaps().join(store.distincts(), F.col("dep") == F.col("id")).where("matched = n_distinct").select("dep", "ref")
     elif strategy == "ordered":
-        pairs = decode(ordered_fold(store.cat, store.registry).select("dep", *store.words), store.words)
+        rows = ordered_fold(store.cat, store.registry).select("dep", F.col("values_read").alias("n"), bits_of(store.words).alias("refs")).collect()  # a row an attribute
+        store.known = {r.dep: r.n for r in rows}
+        pairs = store.spark.createDataFrame([(r.dep, x) for r in rows for x in r.refs if x != r.dep], "dep int, ref int")
     elif strategy == "waves":
-        pairs = waves(store.cat, store.registry)[0]
+        pairs, _, store.known = waves(store.cat, store.registry)
     else:
         raise ValueError(f"unknown strategy {strategy}")
     out = named(allowed(pairs, store, dep, ref), store)
@@ -68,85 +72,124 @@ def discover_inds(cat: Catalog, strategy: str = "signature", mode: str = "typed"
 
 
 def ordered_fold(cat: Catalog, registry: list[Attribute]) -> DataFrame:
-    """(dep, w0.., values_read, comparisons) by walking sorted values, in parallel over ranges of values.
+    """(dep, w0.., values_read, values_tested, comparisons) by walking sorted values, in parallel over ranges of values.
 
     Distinct (value, attribute) rows are range-partitioned and sorted, so each task sees the values of its range
     in order and those that are equal in a row: the equal-minimum set. An inclusion holds if it holds on every
-    range. Each value of each attribute is read once; comparisons are those of a heap of that many cursors.
+    range. An attribute leaves a range's walk once it has no live candidate and is none of another; its later
+    values are not tested. Comparisons are counted as they are made by a heap of the attributes then live: a push and a
+    pop of each tested value by the depth of the heap, and one to tell whether it equals the minimum.
     """
     names = words(registry)
     order = ["family", "number", "string"]
     rows = value_long(cat, registry, masks=False).distinct()
-    rows = rows.repartitionByRange(*order).sortWithinPartitions(*order, "attr")
-    log = math.log2(max(2, len(registry)))
-    schema = "dep int, " + ", ".join(f"{w} long" for w in names) + ", values_read long, comparisons double"
+    rows = rows.repartitionByRange(*order).sortWithinPartitions(*order, "attr").select(*order, "attr")
+    schema = "dep int, " + ", ".join(f"{w} long" for w in names) + ", values_read long, values_tested long, comparisons double"
+    size = max(a.id for a in registry) + 1
+    family = {f: sum(1 << a.id for a in registry if a.family == f) for f in {a.family for a in registry}}
+    start = [family[next(a.family for a in registry if a.id == i)] if any(a.id == i for a in registry) else 0 for i in range(size)]
 
     def walk(batches):
-        live: dict[int, int] = {}
-        read: dict[int, int] = {}
-        current, members = None, 0
-
-        def settle(mask: int) -> None:
-            m = mask
-            while m:
-                low = m & -m
-                a = low.bit_length() - 1
-                live[a] = live.get(a, -1) & mask
-                read[a] = read.get(a, 0) + 1
-                m ^= low
-
-        for pdf in batches:
-            pdf["number"] = pdf["number"].astype("Int64").astype(object).where(pdf["number"].notna(), None)
-            for family, number, string, attr in zip(pdf["family"], pdf["number"], pdf["string"], pdf["attr"], strict=True):
-                value = (family, number, string)
-                if value != current:
-                    settle(members)
-                    current, members = value, 0
-                members |= 1 << attr
-        settle(members)
-        if live:
-            part = (1 << BITS) - 1
-            yield pd.DataFrame([[d, *[m >> BITS * i & part for i in range(len(names))], read[d], 2 * read[d] * log + read[d]] for d, m in live.items()], columns=["dep", *names, "values_read", "comparisons"])
-
-    parts = rows.mapInPandas(walk, schema)
-    return parts.groupBy("dep").agg(*[F.bit_and(w).alias(w) for w in names], F.sum("values_read").alias("values_read"), F.sum("comparisons").alias("comparisons"))
-
-
-def waves(cat: Catalog, registry: list[Attribute], slices: tuple[int, ...] = (1, 16, 256)) -> tuple[DataFrame, list[tuple[int, int, int]]]:
-    """Pairs (dep, ref), and (slices read, live candidates, live attributes) after each wave.
-
-    The value space is cut into 256 slices by hash; a wave reads the slices up to the given number. Attributes
-    that are in no live candidate are not read again. The driver gets one mask an attribute and wave.
+        bit = np.zeros((size, len(names)), np.int64)
+        bit[np.arange(size), np.arange(size) // BITS] = 1 << (np.arange(size) % BITS)
+        part = (1 << BITS) - 1
+        live = np.array([[m >> BITS * k & part for k in range(len(names))] for m in start], np.int64)
+        read, tested, made = np.zeros(size, np.int64), np.zeros(size, np.int64), np.zeros(size)
+        alive, met = np.ones(size, bool), np.zeros(size, bool)
+        held, last = np.zeros(0, np.int64), None
+
+        def settle(attr: np.ndarray, first: np.ndarray) -> None:
+            """Runs of equal values, told by their first rows, narrow the candidates of all attributes in them."""
+            if not len(attr):
+                return
+            masks = np.repeat(np.bitwise_or.reduceat(bit[attr], first), np.diff(first, append=len(attr)), axis=0)
+            by = np.argsort(attr, kind="stable")
+            own, at = np.unique(attr[by], return_index=True)
+            live[own] &= np.bitwise_and.reduceat(masks[by], at)
+            met[own] = True
+            n = np.bincount(attr, minlength=size)
+            tested[:] += n
+            made[:] += n * (2 * math.log2(max(2, int(alive.sum()))) + 1)
+            others = live & ~bit
+            wanted = np.bitwise_or.reduce(np.where(met[:, None] | alive[:, None], others, 0))
+            alive[:] &= (others != 0).any(1) | (bit & wanted != 0).any(1)
+
+        def steps():
+            """Few rows at first, so that what is refuted early leaves early."""
+            size = 64
+            for b in batches:
+                at = 0
+                while at < b.num_rows:
+                    yield b.slice(at, size)
+                    at, size = at + size, min(2 * size, 8192)
+
+        for b in steps():
+            attr = b.column(3).to_numpy().astype(np.int64)
+            read += np.bincount(attr, minlength=size)
+            keys = [b.column(0), b.column(1).is_null(), pc.fill_null(b.column(1), 0), pc.fill_null(b.column(2), "")]
+            new = np.ones(len(attr), bool)
+            for k in keys:
+                differs = pc.not_equal(k[1:], k[:-1]).to_numpy(zero_copy_only=False)
+                new[1:] = differs if k is keys[0] else new[1:] | differs
+            head = tuple(k[0].as_py() for k in keys)
+            new[0] = head != last
+            last = tuple(k[-1].as_py() for k in keys)
+            # the run that is open at the end of a batch waits for the next; values of attributes that left are not tested
+            group = np.cumsum(new)
+            if not new[0]:
+                group, attr = np.concatenate([np.zeros(len(held), np.int64), group]), np.concatenate([held, attr])
+            else:
+                settle(held, np.zeros(1, np.int64))
+            stay = alive[attr]
+            open_ = group == group[-1]
+            held = attr[open_ & stay]
+            done = stay & ~open_
+            own = group[done]
+            settle(attr[done], np.flatnonzero(np.concatenate([[True], own[1:] != own[:-1]])) if len(own) else own)
+        settle(held, np.zeros(1, np.int64))
+        at = np.flatnonzero(read)
+        if len(at):
+            columns = [at.astype(np.int32), *live[at].T, read[at], tested[at], made[at]]
+            yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(c)) for c in columns], names=["dep", *names, "values_read", "values_tested", "comparisons"])
+
+    parts = rows.mapInArrow(walk, schema)
+    return parts.groupBy("dep").agg(*[F.bit_and(w).alias(w) for w in names], *[F.sum(c).alias(c) for c in ("values_read", "values_tested", "comparisons")])
+
+
+def waves(cat: Catalog, registry: list[Attribute], slices: tuple[int, ...] = (4, 256), stored: DataFrame | None = None) -> tuple[DataFrame, list[tuple[int, int, int]], dict[int, int]]:
+    """Pairs (dep, ref); (slices read, live candidates, live attributes) after each wave; distinct values read by attribute.
+
+    The value space is cut into as many slices by hash as the last number says; a wave reads the slices up to its
+    number. An attribute that is in no live candidate, in either role, is not read again; without any the
+    walk ends. ``stored`` is read_value_sets() of that many slices: then only a wave's slices are read. The
+    driver gets one mask an attribute and wave.
     """
     spark, total = next(iter(cat.tables.values())).sparkSession, slices[-1]
-    alive, trace, start, left = {}, [], 0, list(registry)
-    names = words(registry)
+    of = {f: sum(1 << a.id for a in registry if a.family == f) for f in {a.family for a in registry}}
+    refs = {a.id: of[a.family] & ~(1 << a.id) for a in registry}
+    seen, trace, start, left = {}, [], 0, list(registry)
     for stop in slices:
-        # without any value yet an attribute may still be included in all others
-        sig = value_signatures(cat, left).where(F.pmod(F.xxhash64("family", "number", "string"), F.lit(total)).between(start, stop - 1))
         own = words(left)
+        if stored is None:
+            sig = value_signatures(cat, left, f"pmod(xxhash64(family, number, string), {total}) between {start} and {stop - 1}")
+        else:
+            sig = stored.where(F.col("slice").between(start, stop - 1))
         for r in fold(signature_histogram(sig, left), own).collect():
-            mask = sum(r[w] << BITS * i for i, w in enumerate(own))
-            alive[r.dep] = alive.get(r.dep, -1) & mask
-        used = {a.id for a in left}
-        for d in alive:
-            alive[d] &= sum(1 << i for i in used) & ~(1 << d) if alive[d] != -1 else -1
-        if stop < total:  # an attribute not met in this slice keeps its candidates of the same family
-            unseen = {a.id for a in left} - set(alive)
-            needed = {d for d, m in alive.items() if m} | unseen
-            needed |= {i for d, m in alive.items() for i in used if m >> i & 1}
-            if unseen:
-                families = {a.family for a in left if a.id in unseen}
-                needed |= {a.id for a in left if a.family in families}
-            left = [a for a in left if a.id in needed]
-        size = {f: sum(a.family == f for a in registry) for f in {a.family for a in registry}}
-        open_ = sum(size[a.family] - 1 for a in left if a.id not in alive) if stop < total else 0
-        trace.append((stop, open_ + sum(m.bit_count() for m in alive.values() if m > 0), len(left)))
+            if r.dep in refs:
+                refs[r.dep] &= sum(r[w] << BITS * i for i, w in enumerate(own))
+                seen[r.dep] = seen.get(r.dep, 0) + r.n_distinct
+        if stop == total:
+            refs = {d: m if d in seen else 0 for d, m in refs.items()}
+        wanted = 0
+        for m in refs.values():
+            wanted |= m
+        left = [a for a in left if refs[a.id] or wanted >> a.id & 1]
+        trace.append((stop, sum(m.bit_count() for m in refs.values()), len(left)))
         start = stop
         if not left:
             break
-    pairs = [(d, i) for d, m in alive.items() if m > 0 for i in range(len(names) * BITS) if m >> i & 1]
-    return spark.createDataFrame(pairs, "dep int, ref int"), trace
+    pairs = [(d, i) for d, m in refs.items() if d in seen for i in range(m.bit_length()) if m >> i & 1]
+    return spark.createDataFrame(pairs, "dep int, ref int"), trace, seen
 
 
 def first_counter_example(cat: Catalog, dep: str, ref: str) -> DataFrame:
@@ -161,26 +204,66 @@ def column_values(cat: Catalog, name: str) -> DataFrame:
 
 
 def test_candidate(cat: Catalog, dep: str, ref: str) -> DataFrame:
-    """(satisfied, counter_example, comparisons) by the walk of two sorted cursors, in parallel over hash buckets of values.
-
-    Every bucket is walked until its first counter-example; the smallest of them is the candidate's."""
-    keyed = [column_values(cat, n).select("v", F.pmod(F.xxhash64(F.col("v").cast("string")), F.lit(64)).alias("b")) for n in (dep, ref)]
-
-    def walk(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        a, b = sorted(left["v"]), sorted(right["v"])
-        i = j = n = 0
-        while i < len(a):
-            n += 1
-            if j == len(b) or a[i] < b[j]:
-                return pd.DataFrame({"bad": [a[i]], "n": [n]})
-            i, j = i + (a[i] == b[j]), j + 1
-        return pd.DataFrame({"bad": [None], "n": [n]})
-
-    kind = keyed[0].schema["v"].dataType.simpleString()
-    walked = keyed[0].groupBy("b").cogroup(keyed[1].groupBy("b")).applyInPandas(walk, f"bad {kind}, n long")
+    """(satisfied, counter_example, comparisons) by the walk of two sorted cursors, in parallel over ranges of values.
+
+    Every range is walked until its first counter-example; the smallest of them is the candidate's. No range is held
+    whole: rows stream by in order, a dependent value before the referenced one that equals it.
+    """
+    sides = [column_values(cat, n).select("v", F.col("v").cast("string").alias("k"), F.lit(side).alias("side")) for side, n in enumerate((dep, ref))]
+    kind = sides[0].schema["v"].dataType.simpleString()
+    rows = sides[0].union(sides[1]).repartitionByRange("v").sortWithinPartitions("v", "side")
+
+    def walk(batches):
+        open_, bad, n, done = None, None, 0, False  # a dependent value that still waits for its referenced one
+        for b in batches:
+            if done or not b.num_rows:
+                continue
+            k, side = b.column(1), b.column(2).to_numpy()
+            same = np.concatenate([pc.equal(k[1:], k[:-1]).to_numpy(zero_copy_only=False), [False]])
+            if open_ is not None and open_[1] != k[0].as_py():
+                bad, done = open_[0], True
+                continue
+            open_ = None
+            miss = np.flatnonzero((side == 0) & ~same)
+            if len(miss) and miss[-1] == len(side) - 1:
+                open_ = b.column(0)[-1:], k[-1].as_py()
+                miss = miss[:-1]
+            stop = int(miss[0]) + 1 if len(miss) else len(side)
+            n += stop - int(same[:stop].sum())
+            if len(miss):
+                bad, done, open_ = b.column(0)[stop - 1 : stop], True, None
+        if open_ is not None and not done:
+            bad = open_[0]
+        values = pa.nulls(1, pa.null()) if bad is None else bad
+        yield pa.RecordBatch.from_arrays([values, pa.array([n])], names=["bad", "n"])
+
+    walked = rows.mapInArrow(_typed(walk, kind, cat), f"bad {kind}, n long")
     return walked.agg(F.min("bad").cast("string").alias("counter_example"), F.sum("n").alias("comparisons")).select(F.col("counter_example").isNull().alias("satisfied"), "counter_example", "comparisons")
 
 
+def _typed(walk, kind: str, cat: Catalog):
+    """Gives the walk's first column the type that the frame declares, where it holds only a null."""
+    from pyspark.sql.pandas.types import to_arrow_schema
+    from pyspark.sql.types import StructType
+
+    schema = to_arrow_schema(StructType.fromDDL(f"bad {kind}, n long"))
+
+    def run(batches):
+        for b in walk(batches):
+            yield pa.RecordBatch.from_arrays([c.cast(f.type) for c, f in zip(b.columns, schema, strict=True)], schema=schema)
+
+    return run
+
+
+def equivalence_classes(inds: DataFrame) -> DataFrame:
+    """(attribute, class, size): attributes with equal value sets, named by the smallest of them. Equality is
+    transitive and every pair of it is an inclusion, so the smallest equal name is the class."""
+    eq = equivalent_attributes(inds)
+    both = eq.union(eq.select("b", "a")).toDF("attribute", "other")
+    each = both.groupBy("attribute").agg(F.min("other").alias("low"), (F.count("*") + 1).alias("size"))
+    return each.select("attribute", F.least("attribute", "low").alias("class"), "size")
+
+
 def equivalent_attributes(inds: DataFrame) -> DataFrame:
     """(a, b): pairs of attributes with equal value sets, a before b by name."""
     x = inds.select(F.concat_ws(".", "dep_table", "dep_col").alias("a"), F.concat_ws(".", "ref_table", "ref_col").alias("b"))

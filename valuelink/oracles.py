@@ -24,7 +24,7 @@ COLUMNS = {
 }
 TRADE = ["region", "nation", "customer", "supplier", "part", "orders", "lineitem"]
 SMALL = ["region", "nation", "supplier"]
-SQL_TYPE = {"int": "bigint", "string": "varchar", "double": "double", "timestamp": "timestamp", "number": "decimal(38,10)"}
+SQL_TYPE = {"int": "bigint", "string": "varchar", "double": "double", "timestamp": "timestamp", "number": "varchar"}
 PAIR = "dep_table, dep_col, ref_table, ref_col"
 
 
@@ -42,6 +42,8 @@ def values_cte(tables: list[str] | None = None, numeric: bool = False) -> str:
     for t, c, f in columns(tables):
         f = "number" if numeric and f in ("int", "double") else f
         v = f'"{c}"::{SQL_TYPE[f]}'
+        if numeric and f == "number":  # numbers by their exact value: whole ones as digits, others as the shortest text of the double
+            v = f"case when isfinite(\"{c}\"::double) and trunc(\"{c}\"::double) = \"{c}\" and abs(\"{c}\"::double) < 9.2e18 then \"{c}\"::bigint::varchar else \"{c}\"::double::varchar end"
         by.setdefault(f, []).append(f"select '{t}' as t, '{c}' as c, {v} as v, count(*) as n from {t} where \"{c}\" is not null group by 3")
     return ",\n".join(f"lv_{f} as materialized ({' union all '.join(parts)})" for f, parts in by.items())
 

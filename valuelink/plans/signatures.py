@@ -10,12 +10,13 @@ from being hot; no step is quadratic in attributes before the histogram.
 from __future__ import annotations
 
 import tempfile
+from dataclasses import replace
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from valuelink.functions.attributes import Attribute, attribute_registry
+from valuelink.functions.attributes import WHOLE, Attribute, attribute_registry
 from valuelink.sources.catalog import Catalog
 
 BITS = 63
@@ -33,29 +34,51 @@ def words(registry: list[Attribute]) -> list[str]:
     return [f"w{i}" for i in range(max((a.id for a in registry), default=0) // BITS + 1)]
 
 
-def value_long(cat: Catalog, registry: list[Attribute], masks: bool = True) -> DataFrame:
-    """A row for each non-null attribute value: (family, number, string) and a one-bit mask, or the attribute's id."""
+def mask_sql(attr: int, names: list[str]) -> list[str]:
+    return [f"{1 << attr % BITS if i == attr // BITS else 0}L as {w}" for i, w in enumerate(names)]
+
+
+def value_long(cat: Catalog, registry: list[Attribute], masks: bool = True, part: str = "true") -> DataFrame:
+    """A row for each non-null attribute value: (family, number, string) and a one-bit mask, or the attribute's id.
+
+    Columnar relations are read column by column, so each value once, in plans that stay compiled; others are
+    scanned once, their columns as structs. ``part`` is a condition on the value that is asked before anything moves.
+    """
     names, parts = words(registry), []
     for table, df in cat.tables.items():
-        for group in ([a for a in registry if a.table == table and not a.nested], *[[a] for a in registry if a.table == table and a.nested]):
-            if not group:
+        own = [a for a in registry if a.table == table]
+        together = [a for a in own if not a.nested and table not in cat.columnar]
+        for a in own:
+            if a in together:
                 continue
-            frame = df
-            if group[0].nested:
-                frame = df.selectExpr(f"explode({group[0].value}) as element")
-                group = [Attribute(a.id, a.source, a.table, a.column, a.family, "element") for a in group]
+            frame, value = (df.selectExpr(f"explode({a.value}) as element"), "element") if a.nested else (df, a.value)
+            number, string = replace(a, value=value).keys()
+            last = mask_sql(a.id, names) if masks else [f"{a.id} as attr"]
+            parts.append(frame.where(f"{value} is not null").selectExpr(f"'{a.family}' as family", f"{number} as number", f"{string} as string", *last).where(part))
+        if together:
             structs = []
-            for a in group:
+            for a in together:
                 number, string = a.keys()
-                own = ", ".join(f"{1 << a.id % BITS if i == a.id // BITS else 0}L as {w}" for i, w in enumerate(names)) if masks else f"{a.id} as attr"
-                structs.append(f"if({a.value} is null, null, named_struct('family', '{a.family}', 'number', {number}, 'string', {string}, {', '.join(repr(x.split(' as ')[1]) + ', ' + x.split(' as ')[0] for x in own.split(', '))}))")
-            parts.append(frame.selectExpr(f"inline(filter(array({', '.join(structs)}), x -> x is not null))"))
+                last = mask_sql(a.id, names) if masks else [f"{a.id} as attr"]
+                structs.append(f"if({a.value} is null, null, struct('{a.family}' as family, {number} as number, {string} as string, {', '.join(last)}))")
+            parts.append(df.selectExpr(f"inline(filter(array({', '.join(structs)}), x -> x is not null))").where(part))
     return reduce(DataFrame.unionByName, parts)
 
 
-def value_signatures(cat: Catalog, registry: list[Attribute]) -> DataFrame:
-    """(family, number, string, w0..): a row for each distinct value of the database."""
-    return value_long(cat, registry).groupBy("family", "number", "string").agg(*[F.bit_or(w).alias(w) for w in words(registry)])
+def value_signatures(cat: Catalog, registry: list[Attribute], part: str = "true") -> DataFrame:
+    """(family, number, string, w0..): a row for each distinct value of the database, family by family.
+
+    In most families either the number or the string alone tells values apart, and is all that is grouped by.
+    """
+    names, found = words(registry), []
+    for family in dict.fromkeys(a.family for a in registry):
+        own = [a for a in registry if a.family == family]
+        key = ["number", "string"] if family == "number" else ["number"] if family in WHOLE else ["string"]
+        none = {"number": "cast(null as bigint) as number", "string": "cast(null as string) as string"}
+        sig = value_long(cat, own, part=part)
+        sig = sig.withColumns({w: F.lit(0).cast("long") for w in names if w not in sig.columns}).groupBy(*key).agg(*[F.bit_or(w).alias(w) for w in names])
+        found.append(sig.selectExpr(f"'{family}' as family", *[c if c in key else none[c] for c in ("number", "string")], *names))
+    return reduce(DataFrame.unionByName, found)
 
 
 def signature_histogram(signatures: DataFrame, registry: list[Attribute]) -> DataFrame:
@@ -76,35 +99,58 @@ def attributes_frame(spark: SparkSession, registry: list[Attribute]) -> DataFram
 class SignatureStore:
     """The histogram of a catalog with what decodes it. Its size is the number of distinct signatures."""
 
-    def __init__(self, cat: Catalog, mode: str = "typed", explode_nested: bool = False, columns: list[str] | None = None, numeric_strings: list[str] = (), registry: list[Attribute] | None = None):
+    def __init__(self, cat: Catalog, mode: str = "typed", explode_nested: bool = False, columns: list[str] | None = None, numeric_strings: list[str] = (), registry: list[Attribute] | None = None, histogram: bool = True):
         self.cat = cat
         self.registry = registry if registry is not None else attribute_registry(cat, mode, explode_nested, columns, numeric_strings)
         self.spark = next(iter(cat.tables.values())).sparkSession
         self.words = words(self.registry)
-        self.histogram = materialize(signature_histogram(value_signatures(cat, self.registry), self.registry))
+        self._sizes = self.known = None
+        self.histogram = materialize(signature_histogram(value_signatures(cat, self.registry), self.registry)) if histogram else None
 
     def distincts(self) -> DataFrame:
-        """(id, n_distinct) of attributes with a value."""
+        """(id, n_distinct) of attributes with a value; without a histogram from one aggregation an attribute."""
+        if self.histogram is None:
+            return value_long(self.cat, self.registry, masks=False).distinct().groupBy(F.col("attr").alias("id")).agg(F.count("*").alias("n_distinct"))
         return self.histogram.select(F.explode(bits_of(self.words)).alias("id"), "n_values").groupBy("id").agg(F.sum("n_values").alias("n_distinct"))
 
     def row_counts(self) -> DataFrame:
-        """(id, n_rows, n_nonnull), one aggregation for each relation."""
+        """(tbl, n_rows) of every relation; of files that keep their number of rows nothing else is read."""
+        return reduce(DataFrame.unionByName, [df.agg(F.count("*").alias("n_rows")).select(F.lit(t).alias("tbl"), "n_rows") for t, df in self.cat.tables.items()])
+
+    def sizes(self) -> DataFrame:
+        """(id, source, tbl, col, family, n_rows, n_distinct, is_unique) of every attribute, as a local frame: metadata, a row an attribute."""
+        if self._sizes is None:
+            rows = {r[0]: r[1] for r in self.row_counts().collect()}
+            distinct = self.known or {r[0]: r[1] for r in self.distincts().collect()}
+            told = [(a.id, a.source, a.table, a.column, a.family, rows[a.table], distinct.get(a.id, 0), 0 < rows[a.table] == distinct.get(a.id, 0)) for a in self.registry]
+            self._sizes = self.spark.createDataFrame(told, "id int, source string, tbl string, col string, family string, n_rows long, n_distinct long, is_unique boolean")
+        return self._sizes
+
+    def profile(self, exact: bool = True) -> DataFrame:
+        """sizes() with n_nonnull, min_value, max_value (as text, null for nested attributes), min_len, max_len, and n_approx where not ``exact``.
+
+        One more scan of each relation. Inexact, n_distinct is a HyperLogLog estimate that is computed in it.
+        """
         parts = []
         for table, df in self.cat.tables.items():
-            own = [a for a in self.registry if a.table == table]
-            if own:
-                one = df.agg(F.count("*").alias("n"), *[F.count(F.expr(a.value)).alias(f"c{a.id}") for a in own])
-                parts.append(one.select(F.inline(F.array(*[F.struct(F.lit(a.id).alias("id"), F.col("n").alias("n_rows"), F.col(f"c{a.id}").alias("n_nonnull")) for a in own]))))
-        return reduce(DataFrame.unionByName, parts)
-
-    def profile(self) -> DataFrame:
-        """(id, source, tbl, col, family, n_rows, n_nonnull, n_distinct, is_unique) of every attribute."""
-        return (
-            attributes_frame(self.spark, self.registry).join(self.row_counts(), "id").join(self.distincts(), "id", "left")
-            .withColumn("n_distinct", F.coalesce("n_distinct", F.lit(0))).withColumn("is_unique", (F.col("n_distinct") == F.col("n_rows")) & (F.col("n_rows") > 0))
-        )
+            own = [a for a in self.registry if a.table == table and not a.nested]
+            if not own:
+                continue
+            aggs = []
+            for a in own:
+                v = F.expr(a.value)
+                n = F.length(v.cast("string"))
+                aggs += [F.struct(F.lit(a.id).alias("p_id"), F.count(v).alias("n_nonnull"), F.min(v).cast("string").alias("min_value"), F.max(v).cast("string").alias("max_value"), F.min(n).alias("min_len"), F.max(n).alias("max_len"), *([] if exact else [F.approx_count_distinct(v).alias("n_approx")])).alias(f"c{a.id}")]
+            parts.append(df.agg(*aggs).select(F.inline(F.array(*[F.col(f"c{a.id}") for a in own]))))
+        told = reduce(DataFrame.unionByName, parts)
+        return self.sizes().join(told, F.col("id") == F.col("p_id"), "left").drop("p_id")
 
     def overlaps(self) -> DataFrame:
         """(dep, ref, matched) of all ordered pairs with a common value."""
         both = self.histogram.select(bits_of(self.words).alias("a"), "n_values").select(F.explode("a").alias("dep"), "a", "n_values").select("dep", F.explode("a").alias("ref"), "n_values")
         return both.where("dep <> ref").groupBy("dep", "ref").agg(F.sum("n_values").alias("matched"))
+
+
+def drop_empty(profile: DataFrame) -> DataFrame:
+    """Only attributes with a value."""
+    return profile.where("n_distinct > 0")
