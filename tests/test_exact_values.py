@@ -78,7 +78,13 @@ def test_against_a_heap(spark, data):
     assert {name[r.dep]: r.values_read for r in folded} == {a: len(v) for a, v in sets.items()}
     for r in folded:
         assert 0 < r.values_tested <= r.values_read and r.comparisons <= r.values_tested * (2 * math.log2(len(sets)) + 1) + 1e-6
-    assert sum(r.values_tested for r in folded) < sum(r.values_read for r in folded) >= sum(read.values())
+    assert sum(r.values_read for r in folded) >= sum(read.values())
+
+
+def test_attributes_without_candidates_leave(spark):
+    cat = catalog(spark, a=([(2 * i,) for i in range(20_000)], "k long"), b=([(2 * i + 1,) for i in range(20_000)], "k long"))
+    folded = ind_exact.ordered_fold(cat, attribute_registry(cat)).collect()
+    assert [r.values_read for r in folded] == [20_000] * 2 and all(r.values_tested < 2_000 for r in folded)
 
 
 def test_waves_from_the_store_and_their_trace(spark, data, tmp_path):

@@ -1,7 +1,8 @@
 """Previous ways to find inclusions, one candidate at a time, to compare with; and cost measures.
 
-All give the (dep, ref) pairs that the shared pass gives. They build a subquery for each candidate of one
-family, so their plans grow with the square of the attributes: that is what they are here to show.
+All give the (dep, ref) pairs that the shared pass gives. Every candidate reads both of its value sets anew: the sets
+go once to each candidate that they are in, so the rows that move grow with the square of the attributes. That is
+what these methods are here to show; the plan itself stays one.
 """
 
 from __future__ import annotations
@@ -9,51 +10,81 @@ from __future__ import annotations
 import math
 import time
 from collections.abc import Callable
-from functools import reduce
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from valuelink.functions.attributes import attribute_registry
-from valuelink.operators import ind_exact
-from valuelink.plans.signatures import value_long
-from valuelink.sources.catalog import Catalog
+from valuelink.functions.attributes import Attribute, attribute_registry
+from valuelink.operators import ind_exact, partial
+from valuelink.plans.signatures import SignatureStore, materialize, value_long
+from valuelink.sources.catalog import Catalog, load_catalog
 
+METHODS = ("join", "except", "anti", "cursor", "inverted")
 
-def candidates(cat: Catalog, columns: list[str] | None = None) -> list[tuple[str, str]]:
-    reg = attribute_registry(cat, columns=columns)
-    return [(a.name, b.name) for a in reg for b in reg if a.id != b.id and a.family == b.family]
+
+def candidates(registry: list[Attribute]) -> list[tuple[int, int]]:
+    return [(a.id, b.id) for a in registry for b in registry if a.id != b.id and a.family == b.family]
 
 
 def baseline_inds(cat: Catalog, method: str, columns: list[str] | None = None) -> DataFrame:
-    """(dep, ref) by "join", "except", "anti", "cursor" (each candidate alone) or "inverted" (lists of attributes by value)."""
+    """(dep, ref) by one of METHODS: the candidate's sets joined and counted, subtracted, anti-joined, or walked by two
+    cursors; or lists of attributes by value, whose pairs are counted."""
+    reg = attribute_registry(cat, columns=columns)
+    spark = next(iter(cat.tables.values())).sparkSession
+    key = F.coalesce(F.col("number").cast("string"), "string").alias("k")
+    sets = materialize(value_long(cat, reg, masks=False).distinct().select("family", key, "attr"))
+    names = F.broadcast(spark.createDataFrame([(a.id, a.name) for a in reg], "id int, name string"))
     if method == "inverted":
-        return _inverted(cat, columns)
-    parts = []
-    for dep, ref in candidates(cat, columns):
-        a, b = ind_exact.column_values(cat, dep), ind_exact.column_values(cat, ref)
+        pairs = _inverted(sets)
+    else:
+        cands = F.broadcast(spark.createDataFrame(candidates(reg), "d int, r int"))  # metadata: a row a candidate
+        a = sets.join(cands, F.col("attr") == F.col("d")).select("d", "r", "k")
+        b = sets.join(cands, F.col("attr") == F.col("r")).select("d", "r", "k")
+        whole = a.groupBy("d", "r").agg(F.count("*").alias("n"))
         if method == "join":
-            one = a.agg(F.count("*").alias("n")).crossJoin(a.join(b, "v").agg(F.count("*").alias("m"))).select(((F.col("n") == F.col("m")) & (F.col("n") > 0)).alias("ok"))
+            pairs = a.join(b, ["d", "r", "k"]).groupBy("d", "r").agg(F.count("*").alias("m")).join(whole, ["d", "r"]).where("m = n")
         elif method == "except":
-            one = a.exceptAll(b).agg(F.count("*").alias("bad")).select((F.col("bad") == 0).alias("ok"))
+            pairs = whole.join(a.exceptAll(b).select("d", "r").distinct(), ["d", "r"], "left_anti")
         elif method == "anti":
-            one = a.join(b, "v", "left_anti").limit(1).agg(F.count("*").alias("bad")).select((F.col("bad") == 0).alias("ok"))
+            pairs = whole.join(a.join(b, ["d", "r", "k"], "left_anti").select("d", "r").distinct(), ["d", "r"], "left_anti")
         elif method == "cursor":
-            one = ind_exact.test_candidate(cat, dep, ref).select(F.col("satisfied").alias("ok"))
+            pairs = whole.join(_refuted_by_cursors(a, b).distinct(), ["d", "r"], "left_anti")
         else:
             raise ValueError(f"unknown baseline {method}")
-        parts.append(one.where("ok").select(F.lit(dep).alias("dep"), F.lit(ref).alias("ref")))
-    return reduce(DataFrame.union, parts)
-
-
-def _inverted(cat: Catalog, columns: list[str] | None) -> DataFrame:
-    reg = attribute_registry(cat, columns=columns)
-    lists = value_long(cat, reg, masks=False).groupBy("family", "number", "string").agg(F.collect_set("attr").alias("held"))
+    return pairs.join(names.toDF("d", "dep"), "d").join(names.toDF("r", "ref"), "r").select("dep", "ref")
+
+
+def _refuted_by_cursors(a: DataFrame, b: DataFrame) -> DataFrame:
+    """(d, r) of candidates with a dependent value that no referenced one follows in order."""
+    rows = a.withColumn("side", F.lit(0)).union(b.withColumn("side", F.lit(1))).repartitionByRange("d", "r", "k").sortWithinPartitions("d", "r", "k", "side")
+
+    def walk(batches):
+        held = None  # the last row of the batch before, if it is a dependent value
+        for batch in batches:
+            if held is not None:
+                batch = pa.Table.from_batches([held, batch]).combine_chunks().to_batches()[0]
+            d, r, k, side = (batch.column(i) for i in range(4))
+            same = np.ones(batch.num_rows - 1, bool)
+            for c in (d, r, k):
+                same &= pc.equal(c[1:], c[:-1]).to_numpy(zero_copy_only=False)
+            alone = np.flatnonzero((side.to_numpy()[:-1] == 0) & ~same)
+            held = batch.slice(batch.num_rows - 1) if batch.num_rows and side[-1].as_py() == 0 else None
+            if len(alone):
+                yield pa.RecordBatch.from_arrays([d.take(pa.array(alone)), r.take(pa.array(alone))], names=["d", "r"])
+        if held is not None:
+            yield pa.RecordBatch.from_arrays([held.column(0), held.column(1)], names=["d", "r"])
+
+    return rows.mapInArrow(walk, "d int, r int")
+
+
+def _inverted(sets: DataFrame) -> DataFrame:
+    lists = sets.groupBy("family", "k").agg(F.collect_set("attr").alias("held"))  # a list has no more entries than there are attributes
     pairs = lists.select(F.explode("held").alias("d"), "held").select("d", F.explode("held").alias("r")).groupBy("d", "r").agg(F.count("*").alias("n"))
     size = pairs.where("d = r").select(F.col("d").alias("s"), F.col("n").alias("total"))
-    names = next(iter(cat.tables.values())).sparkSession.createDataFrame([(a.id, a.name) for a in reg], "id int, name string")
-    kept = pairs.where("d <> r").join(size, (F.col("d") == F.col("s")) & (F.col("n") == F.col("total")))
-    return kept.join(names.toDF("d", "dep"), "d").join(names.toDF("r", "ref"), "r").select("dep", "ref")
+    return pairs.where("d <> r").join(size, (F.col("d") == F.col("s")) & (F.col("n") == F.col("total"))).select("d", "r")
 
 
 def name_matches(columns: DataFrame, least: float = 0.75) -> DataFrame:
@@ -90,7 +121,35 @@ def comparison_frame(spark: SparkSession, ns: list[int], t: int) -> DataFrame:
 def replicated(cat: Catalog, copies: int) -> Catalog:
     """Every column so many times: the same values under more attributes, to see how cost moves with their number."""
     wide = {t: df.select(*[F.col(c).alias(f"{c}_{k}") for k in range(copies) for c in df.columns]) for t, df in cat.tables.items()}
-    return Catalog(wide, cat.source_of)
+    return Catalog(wide, cat.source_of, cat.columnar)
+
+
+def sketch_inds(cat: Catalog, least: float = 0.95, mode: str = "typed") -> DataFrame:
+    """(dep, ref, containment): pairs of one family that HyperLogLog sketches call included, approximate.
+
+    One aggregation of all values; sketches are a few kilobytes an attribute and meet pairwise.
+    """
+    reg = attribute_registry(cat, mode)
+    spark = next(iter(cat.tables.values())).sparkSession
+    key = F.coalesce(F.col("number").cast("string"), F.col("string"))
+    s = materialize(value_long(cat, reg, masks=False).groupBy("family", "attr").agg(F.hll_sketch_agg(key, F.lit(14)).alias("s")))
+    a, b = s.toDF("family", "d", "ds"), s.toDF("family", "r", "rs")
+    j = a.join(F.broadcast(b), "family").where("d <> r")
+    n = F.hll_sketch_estimate("ds")
+    held = (n + F.hll_sketch_estimate("rs") - F.hll_sketch_estimate(F.hll_union("ds", "rs"))) / n
+    names = F.broadcast(spark.createDataFrame([(x.id, x.name) for x in reg], "id int, name string"))
+    j = j.select("d", "r", F.greatest(F.lit(0.0), F.least(F.lit(1.0), held)).alias("containment")).where(F.col("containment") >= least)
+    return j.join(names.toDF("d", "dep"), "d").join(names.toDF("r", "ref"), "r").select("dep", "ref", "containment")
+
+
+def sample_inds(cat: Catalog, share: int = 16, mode: str = "typed") -> DataFrame:
+    """(dep, ref): pairs that one in ``share`` values by hash do not refute. No inclusion is missed; false ones may stay."""
+    reg = attribute_registry(cat, mode)
+    store = SignatureStore(cat, registry=reg, histogram=False)
+    store.histogram = materialize(ind_exact.signature_histogram(ind_exact.value_signatures(cat, reg, f"pmod(xxhash64(family, number, string), {share}) = 0"), reg))
+    pairs = ind_exact.decode(ind_exact.fold(store.histogram, store.words), store.words)
+    names = F.broadcast(store.spark.createDataFrame([(x.id, x.name) for x in reg], "id int, name string"))
+    return pairs.join(names.toDF("dep", "dep_name"), "dep").join(names.toDF("ref", "ref_name"), "ref").select(F.col("dep_name").alias("dep"), F.col("ref_name").alias("ref"))
 
 
 def timed(make: Callable[[], DataFrame]) -> tuple[float, int]:
@@ -103,3 +162,36 @@ def timed(make: Callable[[], DataFrame]) -> tuple[float, int]:
 def speedup(report: dict[str, float], ours: str = "signature") -> dict[str, float]:
     """Times that each other entry takes longer."""
     return {k: v / report[ours] for k, v in report.items() if k != ours}
+
+
+def measured(cat: Catalog, methods: list[str], copies: tuple[int, ...] = (1,)) -> DataFrame:
+    """(method, copies, n_attributes, n_inds, seconds, times_ours): every method on the same tables, each column so many times."""
+    out, spark = [], next(iter(cat.tables.values())).sparkSession
+    for k in copies:
+        wide = replicated(cat, k) if k > 1 else cat
+        took = {}
+        for m in methods:
+            make = (lambda m=m: ind_exact.discover_inds(wide, m)) if m in ("signature", "pairs", "ordered", "waves") else (lambda m=m: baseline_inds(wide, m))
+            took[m] = timed(make)
+        ours = took.get("signature", (None, 0))[0]
+        n = len(attribute_registry(wide))
+        out += [(m, k, n, rows, seconds, seconds / ours if ours else None) for m, (seconds, rows) in took.items()]
+    return spark.createDataFrame(out, "method string, copies int, n_attributes int, n_inds long, seconds double, times_ours double")
+
+
+def tolerant_overhead(cat: Catalog, max_missing_rate: float = 0.02) -> DataFrame:
+    """(strict_seconds, tolerant_seconds, ratio): the strict and the tolerant search over the same tables, each from the start."""
+    spark = next(iter(cat.tables.values())).sparkSession
+    strict = timed(lambda: ind_exact.discover_inds(cat))[0]
+    tolerant = timed(lambda: partial.discover_partial_inds(cat, max_missing_rate=max_missing_rate))[0]
+    return spark.createDataFrame([(strict, tolerant, tolerant / strict)], "strict_seconds double, tolerant_seconds double, ratio double")
+
+
+def scaling_counts(spark: SparkSession, d: str, tables: list[str], copies: tuple[int, ...] = (1, 2, 4)) -> DataFrame:
+    """(copies, n_attributes, n_inds) found by the shared pass when every column is there so many times."""
+    out = []
+    for k in copies:
+        cat = load_catalog(spark, d, tables=tables)
+        wide = replicated(cat, k) if k > 1 else cat
+        out.append((k, len(attribute_registry(wide)), ind_exact.discover_inds(wide).count()))
+    return spark.createDataFrame(out, "copies int, n_attributes long, n_inds long")

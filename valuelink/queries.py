@@ -189,9 +189,9 @@ def ind_incremental(spark, d):
 
 # ---- baselines and costs
 
-_SMALL_PAIRS = O.inds(tables=O.SMALL, select="dep_table || '.' || dep_col as dep, ref_table || '.' || ref_col as ref")
+_TRADE_PAIRS = O.inds(tables=O.TRADE, select="dep_table || '.' || dep_col as dep, ref_table || '.' || ref_col as ref")
 for _m in ("join", "except", "anti", "cursor", "inverted"):
-    query(_SMALL_PAIRS, f"base_{_m}")(lambda spark, d, m=_m: baselines.baseline_inds(load_catalog(spark, d, tables=O.SMALL), m))
+    query(_TRADE_PAIRS, f"base_{_m}")(lambda spark, d, m=_m: baselines.baseline_inds(load_catalog(spark, d, source="trade"), m))
 
 
 @query(f"""with c(t, c) as (values {', '.join(str((t, c)) for t, c, _ in O.columns())}), b as (select t, c, regexp_replace(c, '^[a-z]+_', '') as x from c)
@@ -205,6 +205,39 @@ def base_sketch(spark, d):
     return baselines.sketch_containment(load_catalog(spark, d, source="trade"), "lineitem.l_orderkey", "orders.o_orderkey")
 
 
+@query()
+def base_sketch_all(spark, d):
+    return baselines.sketch_inds(load_catalog(spark, d))
+
+
+@query()
+def base_sample(spark, d):
+    return baselines.sample_inds(load_catalog(spark, d))
+
+
+@query(f"with {O.overlap_cte(O.SMALL)}, k(k) as (values (1), (2), (4)), n as (select count(*) as a, count(*) filter (where d > 0) as e from sz), i as (select count(*) as i from ov where missing = 0) select k as copies, (k * a)::bigint as n_attributes, (k * k * i + k * (k - 1) * e)::bigint as n_inds from k, n, i")
+def scaling_counts(spark, d):
+    """Copies of columns include each other: k * k inclusions for each, and k * (k - 1) among the copies of one."""
+    return baselines.scaling_counts(spark, d, O.SMALL)
+
+
+@query()
+def measured_speedup(spark, d):
+    """The shared pass and every baseline on the same tables, timed."""
+    return baselines.measured(load_catalog(spark, d, source="trade"), ["signature", "waves", "ordered", *baselines.METHODS])
+
+
+@query()
+def measured_scaling(spark, d):
+    """Time against the number of attributes, on the three smallest tables that hold each kind of inclusion."""
+    return baselines.measured(load_catalog(spark, d, tables=["nation", "customer", "supplier"]), ["signature", "join", "cursor"], (1, 2, 4, 8))
+
+
+@query()
+def measured_tolerance(spark, d):
+    return baselines.tolerant_overhead(load_catalog(spark, d, source="trade"))
+
+
 @query("""with n(n) as (values (62), (124), (248), (496)), m as (select n::bigint as n, 150000::bigint as t, log2(150000) as lt, log2(n) as ln from n)
 select n, t, phase, round(c, 3) as comparisons from (select n, t, unnest(['sort','push','pop','equal_min','test','total','per_candidate']) as phase,
  unnest([n * t * lt, n * t * ln, n * t * ln, n * t, 2 * n * t * ln + n * t, n * t * lt + 2 * n * t * ln + n * t, 2.0 * n * (n - 1) * t]) as c from m)""")

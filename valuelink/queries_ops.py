@@ -53,10 +53,11 @@ def op_unpivot(spark, d):
 
 for _how, _sql in (("inner", "join"), ("left", "left join"), ("right", "right join"), ("full", "full join")):
 
-    @query(f"select c_custkey, o_orderkey from (select * from customer where c_custkey % 3 = 0) {_sql} (select * from orders where o_orderkey % 5 = 0) on c_custkey = o_custkey", f"op_join_{_how}")
+    @query(f"select c_custkey, s_suppkey, s_name from customer {_sql} supplier on c_custkey = s_suppkey + 3", f"op_join_{_how}")
     def _join(spark, d, how=_how):
-        c, o = table(spark, d, "customer").where("c_custkey % 3 = 0"), table(spark, d, "orders").where("o_orderkey % 5 = 0")
-        return c.join(o, F.col("c_custkey") == F.col("o_custkey"), how).select("c_custkey", "o_orderkey")
+        """Keys that are shifted against each other: both sides have rows without a partner."""
+        c, o = table(spark, d, "customer"), table(spark, d, "supplier").withColumn("k", F.col("s_suppkey") + 3)
+        return c.join(o, F.col("c_custkey") == F.col("k"), how).select("c_custkey", "s_suppkey", "s_name")
 
 
 for _how, _sql in (("semi", "exists"), ("anti", "not exists")):
@@ -321,12 +322,13 @@ def _events(spark, d):
     """Events as a stream of files in a folder of its own."""
     path = work_dir(spark)
     e = table(spark, d, "events")
-    e.coalesce(1).write.parquet(path)
-    return monitor.read_stream(spark, path, e.schema)
+    e.repartitionByRange(4, "ts").write.parquet(path)
+    return monitor.read_stream(spark, path, e.schema, files=2)
 
 
 def _keys(spark, d):
-    return table(spark, d, "customer").where("c_custkey % 2 = 0")
+    """The referenced keys: suppliers, so that most users of events dangle and some do not."""
+    return table(spark, d, "supplier").select(F.col("s_suppkey").alias("c_custkey"))
 
 
 def drained(f):
@@ -336,14 +338,14 @@ def drained(f):
         path = work_dir(spark)
         q = out.writeStream.foreachBatch(lambda b, i: b.write.mode("overwrite").parquet(f"{path}/b{i}")).option("checkpointLocation", f"{path}-c").outputMode("complete" if f.__name__ in ("st_tumbling", "st_sliding", "st_profile") else "append").trigger(availableNow=True).start()
         q.awaitTermination()
-        last = q.lastProgress["batchId"] if q.lastProgress else 0
-        names = [f"{path}/b{i}" for i in range(last + 1)]
-        return spark.read.parquet(names[0] if f.__name__ in ("st_tumbling", "st_sliding", "st_profile") else f"{path}/b*")
+        if f.__name__ in ("st_tumbling", "st_sliding", "st_profile"):  # every batch holds the complete result so far
+            return spark.read.parquet(f"{path}/b{max(p['batchId'] for p in q.recentProgress)}")
+        return spark.read.parquet(f"{path}/b*")
 
     return run
 
 
-_WIN = "select start, start + interval {len} as \"end\", count(*)::bigint as n_rows, count(*) filter (where user_id is not null and c_custkey is null)::bigint as n_dangling from (select *, unnest([time_bucket(interval {step}, ts) - interval {step} * i for i in range({n})]) as start from events left join (select c_custkey from customer where c_custkey % 2 = 0) on c_custkey = user_id) where ts >= start and ts < start + interval {len} group by 1"
+_WIN = "select start, start + interval {len} as \"end\", count(*)::bigint as n_rows, count(*) filter (where user_id is not null and c_custkey is null)::bigint as n_dangling from (select *, unnest([time_bucket(interval {step}, ts) - interval {step} * i for i in range({n})]) as start from events left join (select s_suppkey as c_custkey from supplier) on c_custkey = user_id) where ts >= start and ts < start + interval {len} group by 1"
 
 
 @query(_WIN.format(len="'1 hour'", step="'1 hour'", n=1))
@@ -360,10 +362,15 @@ def st_sliding(spark, d):
     return out.select(F.col("start").cast("timestamp_ntz").alias("start"), F.col("end").cast("timestamp_ntz").alias("end"), "n_rows", "n_dangling")
 
 
-@query()
+@query("""with e as (select *, coalesce(ts > lag(ts) over w + interval '30 minutes', true) as opens from events window w as (partition by user_id order by ts)),
+s as (select *, sum(opens::int) over (partition by user_id order by ts rows unbounded preceding) as nth from e)
+select min(ts) as start, max(ts) + interval '30 minutes' as "end", user_id as dep, count(*)::bigint as n_rows, count(*) filter (where user_id is not null and s_suppkey is null)::bigint as n_dangling
+from s left join supplier on s_suppkey = user_id group by user_id, nth having max(ts) + interval '30 minutes' <= (select max(ts) - interval '2 hours' from events)""")
 @drained
 def st_session(spark, d):
-    return monitor.monitor_references(_events(spark, d), "ts", "user_id", _keys(spark, d), "c_custkey", session_gap="30 minutes")
+    """Sessions that the watermark has closed: only these are final in an append stream."""
+    out = monitor.monitor_references(_events(spark, d), "ts", "user_id", _keys(spark, d), "c_custkey", session_gap="30 minutes")
+    return out.select(F.col("start").cast("timestamp_ntz").alias("start"), F.col("end").cast("timestamp_ntz").alias("end"), "dep", "n_rows", "n_dangling")
 
 
 @query("select distinct event_type from events")
@@ -372,7 +379,7 @@ def st_dedup(spark, d):
     return monitor.new_values(_events(spark, d), "ts", ["event_type"], "1000 days").select("event_type")
 
 
-@query("select event_id, user_id from events where user_id not in (select c_custkey from customer where c_custkey % 2 = 0)")
+@query("select event_id, user_id from events where user_id not in (select s_suppkey from supplier)")
 @drained
 def st_dangling(spark, d):
     k = _keys(spark, d).select("c_custkey")
@@ -385,7 +392,7 @@ def st_profile(spark, d):
     return monitor.stream_profile(_events(spark, d), "event_type", "ts").select(F.col("start").cast("timestamp_ntz").alias("start"), "rows", "min_len", "max_len", "nondigit")
 
 
-@query("select count(*)::bigint as n_values from (select distinct event_type from events)")
+@query("select (select count(distinct event_type) from events)::bigint + (select count(distinct user_id) from events)::bigint as n_values")
 def st_signatures(spark, d):
     """Signatures kept up to date by micro-batches, as many as in one batch."""
     from valuelink.functions.attributes import attribute_registry
@@ -396,8 +403,11 @@ def st_signatures(spark, d):
 
     def to_signatures(batch):
         cat = Catalog({"events": batch}, {"events": "web"})
-        return value_signatures(cat, attribute_registry(cat, columns=["events.event_type"]))
+        return value_signatures(cat, attribute_registry(cat, columns=["events.event_type", "events.user_id"]))
 
     q = monitor.maintain_signatures(_events(spark, d), to_signatures, path, f"{path}-c")
     q.awaitTermination()
-    return spark.read.parquet(f"{path}/v{q.lastProgress['batchId'] if q.lastProgress else 0}").agg(F.count("*").alias("n_values"))
+    batches = [p["batchId"] for p in q.recentProgress]
+    if len(batches) < 2:
+        raise AssertionError("the stream came in one batch: nothing was merged")
+    return spark.read.parquet(f"{path}/v{max(batches)}").agg(F.count("*").alias("n_values"))

@@ -2,16 +2,15 @@
 
 from __future__ import annotations
 
-import os
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from valuelink.operators.ind_exact import update_signatures
 
 
-def read_stream(spark: SparkSession, path: str, schema) -> DataFrame:
-    return spark.readStream.schema(schema).parquet(path)
+def read_stream(spark: SparkSession, path: str, schema, files: int = 1000) -> DataFrame:
+    """At most so many files in a micro-batch."""
+    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files).parquet(path)
 
 
 def with_time(stream: DataFrame, ts: str, watermark: str) -> DataFrame:
@@ -63,5 +62,9 @@ def stream_profile(stream: DataFrame, column: str, watermark_ts: str, watermark:
     return out.select(F.col("w.start").alias("start"), "rows", "distinct_estimate", "min_len", "max_len", "nondigit")
 
 
-def latest_version(path: str) -> str:
-    return max((p for p in os.listdir(path) if p.startswith("v")), key=lambda p: int(p[1:]))
+def latest_version(spark: SparkSession, path: str) -> str | None:
+    """The newest version below a path that Spark can read, wherever it lies; None without any."""
+    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    folder = jvm.org.apache.hadoop.fs.Path(path)
+    names = [s.getPath().getName() for s in folder.getFileSystem(conf).listStatus(folder)]
+    return max((n for n in names if n[:1] == "v" and n[1:].isdigit()), key=lambda n: int(n[1:]), default=None)
