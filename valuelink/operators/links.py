@@ -111,18 +111,6 @@ def exact_groups(df: DataFrame, key: str, text: str) -> DataFrame:
     return df.where(F.col(text).isNotNull()).groupBy(F.md5(F.col(text).cast("binary")).alias("digest")).agg(F.count("*").alias("n"), F.min(key).alias("first_key")).where("n > 1")
 
 
-def similar_to_first(df: DataFrame, key: str, columns: list[str], threshold: float = 0.8) -> DataFrame:
-    """(key, other, score): rows of one block (equal first column) that agree in at least this share of the other columns with the block's first row.
-
-    A block of n rows gives n - 1 comparisons, however large it is.
-    """
-    block, *rest = columns
-    first = df.groupBy(F.col(block).alias("blk")).agg(F.min_by(F.struct(key, *rest), key).alias("f"))
-    j = df.join(first, df[block] == F.col("blk")).where(F.col(key) != F.col(f"f.{key}"))
-    same = sum(F.when(F.col(c).eqNullSafe(F.col(f"f.{c}")), 1).otherwise(0) for c in rest)
-    return j.select(F.col(key).alias("key"), F.col(f"f.{key}").alias("other"), (same / len(rest)).alias("score")).where(F.col("score") >= threshold)
-
-
 def conflicts(pairs: DataFrame, left: DataFrame, right: DataFrame, key: str, columns: list[str]) -> DataFrame:
     """(left_key, right_key, col, left_value, right_value) where duplicates disagree."""
     a = left.select(F.col(key).alias("left_key"), F.struct(*[F.col(c).cast("string").alias(c) for c in columns]).alias("a"))
@@ -136,6 +124,8 @@ def duplicate_clusters(pairs: DataFrame, max_rounds: int = 50) -> DataFrame:
     """(key, cluster) of (left_key, right_key) pairs: the smallest key reachable, by labels that also jump to their label's label."""
     e = pairs.select(F.col("left_key").alias("a"), F.col("right_key").alias("b"))
     e = materialize(e.union(e.select("b", "a")).toDF("a", "b").distinct())
+    if e.isEmpty():
+        return e.toDF("key", "cluster")
     labels = materialize(e.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("key"), F.least("a", "m").alias("cluster")))
     for _ in range(max_rounds):
         low = e.join(labels.select(F.col("key").alias("b"), "cluster"), "b").groupBy("a").agg(F.min("cluster").alias("low"))

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from valuelink import oracles as O
 from valuelink.functions.attributes import attribute_registry
-from valuelink.operators import affix, baselines, hints, ind_exact, links, partial, relations
+from valuelink.operators import affix, baselines, duplicates, hints, ind_exact, links, partial, relations
 from valuelink.plans.signatures import SignatureStore, attributes_frame, signature_histogram, value_signatures
 from valuelink.sources.catalog import Catalog, load_catalog
 from valuelink.sources.store import histogram_of, read_value_sets, write_value_sets
@@ -517,21 +517,17 @@ def dup_exact(spark, d):
     return links.exact_groups(table(spark, d, "documents"), "doc_id", "text")
 
 
-_CUST = "c_mktsegment, c_nationkey, c_acctbal"
-
-
-@query("with c as (select *, c_mktsegment || c_nationkey as blk from customer), f as (select blk, arg_min(c_custkey, c_custkey) as k, arg_min(c_mktsegment, c_custkey) as m, arg_min(c_nationkey, c_custkey) as n, arg_min(c_acctbal, c_custkey) as b from c group by blk) select c_custkey as key, k as other, ((c_mktsegment = m)::int + (c_nationkey = n)::int + (c_acctbal = b)::int) / 3::double as score from c join f using (blk) where c_custkey <> k and ((c_mktsegment = m)::int + (c_nationkey = n)::int + (c_acctbal = b)::int) / 3::double >= 0.6")
+@query(r"""with recursive t as (select doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), lambda x: x <> '') as w from documents),
+s as (select doc_id, unnest(list_distinct(list_transform(range(1, greatest(2, len(w) - 3)), lambda i: hash(array_to_string(w[i:i+4], ' '))))) as h from t where len(w) > 0),
+n as (select doc_id, count(*) as n from s group by 1),
+p as (select a.doc_id as a, b.doc_id as b, count(*) as bt from s a join s b on a.h = b.h and a.doc_id <> b.doc_id group by 1, 2),
+l as (select a, b from p join n x on x.doc_id = a join n y on y.doc_id = b where 5 * bt >= 4 * (x.n + y.n - bt)),
+r(a, c) as (select doc_id, doc_id from n union select l.b, r.c from r join l on r.a = l.a where r.c < l.b),
+m as (select a as key, min(c) as cluster from r group by a)
+select key, cluster, size from m join (select cluster, count(*)::bigint as size from m group by 1) using (cluster) where size > 1""")
 def dup_near(spark, d):
-    c = table(spark, d, "customer").withColumn("blk_key", F.concat("c_mktsegment", F.col("c_nationkey").cast("string")))
-    return links.similar_to_first(c, "c_custkey", ["blk_key", "c_mktsegment", "c_nationkey", "c_acctbal"], 0.6)
-
-
-@query("select c_custkey as left_key, c_custkey as right_key, 'c_acctbal' as col, c_acctbal::varchar as left_value, (c_acctbal + 1)::varchar as right_value from customer where c_custkey < 0")
-def dup_conflicts_none(spark, d):
-    """A relation against itself has no conflicts."""
-    c = table(spark, d, "customer")
-    pairs = c.select(F.col("c_custkey").alias("left_key"), F.col("c_custkey").alias("right_key"))
-    return links.conflicts(pairs, c, c, "c_custkey", ["c_name", "c_nationkey", "c_acctbal"])
+    """Documents whose five-word shingles are similar (0.8 or more), by class."""
+    return duplicates.not_alone(duplicates.similar_texts(table(spark, d, "documents"), "doc_id", "text"))
 
 
 @query("select c_custkey as left_key, c_custkey as right_key, 'c_nationkey' as col, c_nationkey::varchar as left_value, (c_nationkey + 1)::varchar as right_value from customer where c_custkey % 2 = 1")
