@@ -107,22 +107,62 @@ h1 as (select *, round(alike, 6) as name_similarity, 0.5::double * alike + 0.3::
 hints as (select *, round(raw, 6) as score, row_number() over (partition by dep_table, dep_col order by raw desc, ref_table, ref_col) as rank from h1)"""
 
 
-def affix_prefix(deps: list[str], refs: list[str], side: str, affix: str, retention: float, key_constant: bool = False) -> str:
-    """Constant or variable affixes by generated spans; independent of the engine's length histogram."""
-    val = lambda names, label: " union ".join(f"select '{n}' as {label}, \"{n.split('.')[1]}\"::varchar as v from {n.split('.')[0]} where \"{n.split('.')[1]}\" is not null" for n in names)
+#: Attributes of prose, whose values are texts and no keys.
+PROSE = ["documents.text", "benchmark.text", "conversations.text", "pages.html"]
+
+
+def attribute_names(families: list[str], prose: bool = True) -> list[str]:
+    return [f"{t}.{c}" for t, c, f in columns() if f in families and (prose or f"{t}.{c}" not in PROSE)]
+
+
+def values_of(names: list[str], label: str) -> str:
+    return " union ".join(f"select '{n}' as {label}, \"{n.split('.')[1]}\"::varchar as v from {n.split('.')[0]} where \"{n.split('.')[1]}\" is not null" for n in names)
+
+
+def affix_sql(deps: str, refs: str, side: str, affix: str, retention: float = 0.0, key: str = "variable", rate: float = 0.0, literal: bool = False) -> str:
+    """From SQL of (dep, v) and (ref, v): every span at a length that a referenced value has, and the rules applied to all of them."""
     spans = {
-        "prefix": "select dep, v, i as pre, 0 as suf, substr(v, i + 1) as k from (select dep, v, unnest(range(1, length(v))) as i from d)",
-        "suffix": "select dep, v, 0 as pre, i as suf, substr(v, 1, length(v) - i) as k from (select dep, v, unnest(range(1, length(v))) as i from d)",
-        "both": "select dep, v, i as pre, j as suf, substr(v, i + 1, length(v) - i - j) as k from (select dep, v, i, unnest(range(1, length(v) - i)) as j from (select dep, v, unnest(range(1, length(v))) as i from d))",
+        "prefix": "select dep, v, length(v) - l as pre, 0 as suf, right(v, l) as k from d join lens on l < length(v)",
+        "suffix": "select dep, v, 0 as pre, length(v) - l as suf, left(v, l) as k from d join lens on l < length(v)",
+        "both": "select dep, v, pre, length(v) - l - pre as suf, substr(v, pre + 1, l) as k from (select dep, v, l, unnest(range(1, length(v) - l)) as pre from d join lens on l < length(v) - 1)",
     }
-    only = "where ref in (select ref from r0 group by ref having count(distinct length(v)) = 1)" if key_constant else ""
+    only = "where ref in (select ref from r0 group by ref having count(distinct length(v)) = 1)" if key == "constant" else ""
     pick = "select * from m" if affix == "constant" else "select * from (select *, row_number() over (partition by dep, ref, v order by length(k) desc, pre) as o from m) where o = 1"
     group = "dep, ref, pre, suf" if affix == "constant" else "dep, ref"
     length = "(pre + suf)::int" if affix == "constant" else "null::int"
     best = "qualify row_number() over (partition by g.dep, ref order by affix_len, pre) = 1" if affix == "constant" else ""
-    return f"""with d as ({val(deps, 'dep')}), r0 as ({val(refs, 'ref')}), r as (select * from r0 {only}),
+    return f"""with d as ({deps}), r0 as ({refs}), r as (select * from r0 {only}), lens as (select distinct length(v) as l from r where v <> ''),
 sz as (select dep, count(*) as n from d group by dep), k as ({spans[side]}),
-m as (select k.*, r.ref, substr(k.v, 1, pre) || case when pre > 0 and suf > 0 then '…' else '' end || right(k.v, suf) as txt from k join r on r.v = k.k and r.ref <> k.dep),
+m as (select k.*, r.ref, left(k.v, pre) || case when pre > 0 and suf > 0 then '…' else '' end || right(k.v, suf) as txt from k join r on r.v = k.k and r.ref <> k.dep),
 p as ({pick}), g as (select {group}, count(*) as matched, count(distinct k) as ks, min(txt) as lo, max(txt) as hi from p group by {group})
 select g.dep, ref, '{side}' as side, {length} as affix_len, case when lo = hi then lo end as affix_text, n::bigint as dep_distinct, matched::bigint as matched, (n - matched)::bigint as missing, ks / n::double as retention
-from g join sz on sz.dep = g.dep where matched = n and ks >= {retention} * n {best}"""
+from g join sz on sz.dep = g.dep where n - matched <= {rate}::double * n and ks >= {retention} * n {"and lo = hi" if literal else ""} {best}"""
+
+
+#: The grid of affix inclusions: (side, affix, key, dependent values, referenced values), as SQL that both engines run.
+PADDED = "select lpad(cast(c_custkey as string), 9, '0') as v from {customer}"
+GRID = {
+    "suffix_constant_constant": ("select v || 'A0' as v from (" + PADDED + ") x", PADDED),
+    "suffix_constant_variable": ("select 'abcd' as v union select 'abce'", "select 'ab' as v union select 'abc' union select 'abd'"),
+    "suffix_variable_constant": ("select distinct o_orderpriority as v from {orders}", "select distinct cast(l_linenumber as string) as v from {lineitem}"),
+    "suffix_variable_variable": ("select 'ab1' as v union select 'abc22'", "select 'ab' as v union select 'abc'"),
+    "prefix_constant_constant": ("select c_name as v from {customer}", PADDED),
+    "prefix_constant_variable": ("select n_name as v from {nation}", "select cast(n_nationkey as string) as v from {nation}"),
+    "prefix_variable_constant": ("select 'customer#' || v as v from (" + PADDED + ") x union select 'supplier#' || lpad(cast(s_suppkey as string), 9, '0') from {supplier}", PADDED + " union select lpad(cast(s_suppkey as string), 9, '0') from {supplier}"),
+    "prefix_variable_variable": ("select distinct url as v from {pages} where right(url, 1) between '0' and '9'", "select cast(doc_id as string) as v from {documents}"),
+    "both_constant_constant": ("select 'REF:' || v || '/x' as v from (" + PADDED + ") x", PADDED),
+    "both_constant_variable": ("select distinct props as v from {events}", "select cast(s_suppkey as string) as v from {supplier}"),
+    "both_variable_constant": ("select distinct event_type || ':' || lpad(cast(user_id as string), 9, '0') || '/' || event_type as v from {events}", PADDED),
+    "both_variable_variable": ("select distinct url as v from {pages}", "select cast(doc_id as string) as v from {documents}"),
+}
+GRID_RATE = 0.02
+
+
+def plain_names(text: str) -> str:
+    return text.replace("{", "").replace("}", "")
+
+
+def grid_sql(cell: str, rate: float = 0.0) -> str:
+    side, affix, key = cell.split("_")
+    dep, ref = (plain_names(x) for x in GRID[cell])
+    return affix_sql(f"select 'dep' as dep, v from ({dep}) q where v is not null", f"select 'ref' as ref, v from (select distinct v from ({ref}) q) where v is not null", side, affix, key=key, rate=rate)

@@ -400,23 +400,52 @@ def dangling(spark, d):
 
 # ---- affixes
 
-_STR = ["nation.n_name", "part.p_brand", "documents.source", "customer.c_name", "supplier.s_name", "orders.o_orderpriority", "events.props"]
-_INT = ["nation.n_nationkey", "part.p_size", "supplier.s_suppkey", "lineitem.l_linenumber", "customer.c_custkey"]
+_STRINGS, _NO_PROSE, _KEYS = O.attribute_names(["string"]), O.attribute_names(["string"], prose=False), O.attribute_names(["int", "string"], prose=False)
+_ALL, _SHORT, _REFS = O.values_of(_STRINGS, "dep"), O.values_of(_NO_PROSE, "dep"), O.values_of(_KEYS, "ref")
+
+# every string attribute into the text of every whole-number and string attribute; prose is no referenced key, and
+# as a dependent it is searched for keys by the prose operators where both of its ends would have to be cut
 for _side in ("prefix", "suffix", "both"):
     for _kind in ("constant", "variable"):
-        query(O.affix_prefix(_STR, _INT, _side, _kind, 0.9), f"affix_{_side}_{_kind[:5].rstrip('ai')}")(lambda spark, d, s=_side, k=_kind: affix.discover_affix_inds(load_catalog(spark, d), _STR, _INT, s, k, min_retention=0.9))
+        _deps, _from = (_NO_PROSE, _SHORT) if _side == "both" else (_STRINGS, _ALL)
+        query(O.affix_sql(_from, _REFS, _side, _kind, 0.9), f"affix_{_side}_{_kind[:5].rstrip('ai')}")(lambda spark, d, s=_side, k=_kind, deps=_deps: affix.discover_affix_inds(load_catalog(spark, d), deps, _KEYS, s, k, min_retention=0.9))
 
 
-@query(O.affix_prefix(["customer.c_name", "orders.o_orderpriority"], ["lineitem.l_linenumber", "nation.n_nationkey"], "suffix", "variable", 0.0, True))
+@query(O.affix_sql(_ALL, _REFS, "suffix", "variable", 0.0, "constant"))
 def affix_const_key(spark, d):
     """Referenced values of one length only; each dependent value may lose its own suffix."""
-    return affix.discover_affix_inds(load_catalog(spark, d), ["customer.c_name", "orders.o_orderpriority"], ["lineitem.l_linenumber", "nation.n_nationkey"], "suffix", "variable", key="constant")
+    return affix.discover_affix_inds(load_catalog(spark, d), _STRINGS, _KEYS, "suffix", "variable", key="constant")
 
 
-@query(O.affix_prefix(["customer.c_name", "supplier.s_name", "nation.n_name"], _INT, "prefix", "constant", 0.0))
+@query(O.affix_sql(_ALL, _REFS, "prefix", "constant"))
 def affix_no_guard(spark, d):
     """Without the retention guard short keys are included everywhere."""
-    return affix.discover_affix_inds(load_catalog(spark, d), ["customer.c_name", "supplier.s_name", "nation.n_name"], _INT, "prefix", "constant")
+    return affix.discover_affix_inds(load_catalog(spark, d), _STRINGS, _KEYS, "prefix", "constant")
+
+
+@query(O.affix_sql(_ALL, _REFS, "prefix", "constant", 0.9, literal=True))
+def affix_literal(spark, d):
+    """The stripped characters are one text."""
+    return affix.discover_affix_inds(load_catalog(spark, d), _STRINGS, _KEYS, "prefix", "constant", min_retention=0.9, literal_affix=True)
+
+
+@query(O.affix_sql(_ALL, _REFS, "prefix", "constant", 0.5, rate=0.2))
+def affix_tolerant(spark, d):
+    """Up to a fifth of the dependent values may lack their key."""
+    return affix.discover_affix_inds(load_catalog(spark, d), _STRINGS, _KEYS, "prefix", "constant", max_missing_rate=0.2, min_retention=0.5)
+
+
+def _grid(spark, d, cell: str, rate: float) -> DataFrame:
+    names = ["customer", "supplier", "orders", "lineitem", "nation", "events", "pages", "documents"]
+    dep, ref = ({t: table(spark, d, t) for t in names if "{" + t + "}" in x} for x in O.GRID[cell])
+    cat = Catalog({"x": spark.sql(O.GRID[cell][0], **dep), "y": spark.sql(O.GRID[cell][1], **ref)})
+    side, kind, key = cell.split("_")
+    values = affix.text_values(cat, ["x.v"], "dep").withColumn("dep", F.lit("dep")), affix.text_values(cat, ["y.v"], "ref").withColumn("ref", F.lit("ref"))
+    return affix.discover_affix_inds(cat, [], [], side, kind, key, max_missing_rate=rate, values=values)
+
+
+for _cell in O.GRID:
+    query(O.grid_sql(_cell, O.GRID_RATE), f"grid_{_cell}")(lambda spark, d, c=_cell: _grid(spark, d, c, O.GRID_RATE))
 
 
 @query("select v, key, (length(v) - length(key))::int as affix_len from (values ('abcd'), ('abce')) a(v), (values ('ab'), ('abc'), ('abd')) b(key) where starts_with(v, key) and length(v) > length(key)")
