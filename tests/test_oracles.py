@@ -8,7 +8,8 @@ import pytest
 
 from valuelink import queries_ops as Q
 
-SLOW = {"ind_ordered", "ind_waves", "ind_pairs", "ind_incremental"}
+#: Reports of measured time: bench.py runs them.
+TIMED = {"measured_speedup", "measured_scaling", "measured_tolerance"}
 
 
 @pytest.fixture(scope="module")
@@ -37,5 +38,19 @@ def test_against_sql(spark, data, con, name):
 
 
 def test_every_query_without_sql_has_rows(spark, data):
-    for name in set(Q.QUERIES) - set(Q.ORACLE_SQL):
+    for name in set(Q.QUERIES) - set(Q.ORACLE_SQL) - TIMED:
         assert Q.QUERIES[name](spark, data).count() > 0, name
+
+
+def test_profiled_hints_keep_the_declared_keys(spark, data):
+    from valuelink.operators.hints import GOLD_KEYS
+
+    found = {tuple(r)[:4] for r in Q.QUERIES["fk_hints_profiled"](spark, data).collect()}
+    assert len(found & set(GOLD_KEYS)) >= 7
+
+
+def test_sketches_and_samples_miss_nothing(spark, data):
+    """The approximate baselines hold nearly all inclusions; a sample never loses one."""
+    exact = {(f"{r.dep_table}.{r.dep_col}", f"{r.ref_table}.{r.ref_col}") for r in Q.QUERIES["ind_all"](spark, data).collect()}
+    assert exact <= {(r.dep, r.ref) for r in Q.QUERIES["base_sample"](spark, data).collect()}
+    assert len(exact & {(r.dep, r.ref) for r in Q.QUERIES["base_sketch_all"](spark, data).collect()}) >= 0.95 * len(exact)

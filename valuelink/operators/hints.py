@@ -40,22 +40,44 @@ def bare_name(column: str):
     return F.regexp_replace(column, "^[a-z]+_", "")
 
 
-def score_fk_hints(inds: DataFrame) -> DataFrame:
+def score_fk_hints(inds: DataFrame, profile: DataFrame | None = None) -> DataFrame:
     """Adds name_similarity, score and rank: the likeliest referenced attribute of each dependent one first.
 
-    Alike names and coverage speak for a key, a dependent attribute of at most two values and one that is the
-    referenced one's equal in another table's key range speak against it.
+    Alike names and coverage speak for a key; a dependent attribute of at most two values or of the referenced one's own
+    relation speaks against it. With a ``profile`` (SignatureStore.profile) so do a referenced attribute whose
+    values are the whole numbers of a range without a gap, as any small numbers are among them, and a dependent one that
+    is unique itself, unless the names are alike.
     """
     a, b = bare_name("dep_col"), bare_name("ref_col")
     alike = 1 - F.levenshtein(a, b) / F.greatest(F.length(a), F.length(b))
     owner = F.when(F.contains(a, F.substring("ref_table", 1, 4)) | F.contains(a, F.col("ref_table")), 0.3).otherwise(0.0)
+    if profile is not None:
+        p = profile.select("tbl", "col", "is_unique", ((F.col("family") == "int") & (F.expr("try_cast(max_value as long) - try_cast(min_value as long)") + 1 == F.col("n_distinct"))).alias("dense"))
+        ref = F.broadcast(p.select(F.col("tbl").alias("ref_table"), F.col("col").alias("ref_col"), F.coalesce("dense", F.lit(False)).alias("ref_dense")))
+        dep = F.broadcast(p.select(F.col("tbl").alias("dep_table"), F.col("col").alias("dep_col"), F.col("is_unique").alias("dep_unique")))
+        inds = inds.join(ref, ["ref_table", "ref_col"]).join(dep, ["dep_table", "dep_col"])
+        unlike = alike + owner < 0.5
+        owner = owner - F.when(unlike & F.col("ref_dense"), 0.1).otherwise(0.0) - F.when(unlike & F.col("dep_unique"), 0.1).otherwise(0.0)
     score = 0.5 * alike + 0.3 * F.col("coverage") + owner - F.when(F.col("dep_distinct") <= 2, 0.3).otherwise(0.0) - F.when(F.col("dep_table") == F.col("ref_table"), 0.2).otherwise(0.0)
     w = Window.partitionBy("dep_table", "dep_col").orderBy(F.desc("score"), "ref_table", "ref_col")
     return inds.withColumn("name_similarity", F.round(alike, 6)).withColumn("score", F.round(score, 6)).withColumn("rank", F.row_number().over(w))
 
 
-def fk_hints(inds: DataFrame) -> DataFrame:
-    return score_fk_hints(prune_inds(inds.where("ref_unique"))).where("rank = 1")
+def fk_hints(inds: DataFrame, profile: DataFrame | None = None) -> DataFrame:
+    return score_fk_hints(prune_inds(inds.where("ref_unique")), profile).where("rank = 1")
+
+
+def fk_report(inds: DataFrame, gold: DataFrame, rows: DataFrame) -> DataFrame:
+    """One row: found and n_gold, both again over declared keys whose two relations have rows ((tbl, n_rows) in ``rows``),
+    recall over these, and of the rest false_constant (dependents of one value) and false_other."""
+    some = rows.where("n_rows > 0").select("tbl")
+    full = gold.join(some.withColumnRenamed("tbl", "dep_table"), "dep_table").join(some.withColumnRenamed("tbl", "ref_table"), "ref_table").select(*PAIR)
+    hit = inds.select(*PAIR, "dep_distinct").distinct()
+    one = hit.join(gold, PAIR, "left_semi").agg(F.count("*").alias("found"))
+    two = hit.join(full, PAIR, "left_semi").agg(F.count("*").alias("found_nonempty"))
+    rest = hit.join(gold, PAIR, "left_anti").agg(F.count_if(F.col("dep_distinct") == 1).alias("false_constant"), F.count_if(F.col("dep_distinct") > 1).alias("false_other"))
+    every = one.crossJoin(gold.agg(F.count("*").alias("n_gold"))).crossJoin(two).crossJoin(full.agg(F.count("*").alias("n_gold_nonempty"))).crossJoin(rest)
+    return every.withColumn("recall_nonempty", F.col("found_nonempty") / F.col("n_gold_nonempty"))
 
 
 def fk_accuracy(inds: DataFrame, gold: DataFrame) -> DataFrame:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -40,25 +42,91 @@ def neighbours(links: DataFrame, table: str, key: str, hops: int = 1) -> DataFra
     return seen
 
 
-def schema_links(cat, deps: list[str], refs: list[str], max_missing_rate: float = 0.02, min_retention: float = 0.9) -> DataFrame:
-    """(dep, ref, kind, affix_len, missing_rate): each pair at its plainest kind."""
+def link_targets(accessions: DataFrame, primary: DataFrame, profile: DataFrame, targets: str = "primary") -> list[str]:
+    """table.column names that cross-references may point at: accession attributes of primary relations, or with
+    targets "all" every unique attribute. Metadata."""
+    if targets == "all":
+        rows = profile.where("is_unique").select("tbl", "col")
+    else:
+        rows = accessions.where("is_candidate").join(primary.where("is_primary").select("tbl"), "tbl").select("tbl", "col")
+    return sorted(f"{r.tbl}.{r.col}" for r in rows.collect())
+
+
+def schema_links(cat, deps: list[str], refs: list[str], max_missing_rate: float = 0.02, min_retention: float = 0.9, codes: dict[str, tuple[str, str]] | None = None, patterns: dict[str, str] | None = None, prose: list[str] = (), min_mentioned: float = 0.01) -> DataFrame:
+    """(dep, ref, kind, affix_len, missing_rate): each pair of attributes at its plainest kind.
+
+    ``codes``: dependent name -> (code column, key column) in two columns of its relation; ``patterns``: dependent attribute -> a
+    pattern of code and key in one. Their pairs count if for every code its keys are among the referenced values.
+    ``prose``: texts; a referenced attribute counts if at least ``min_mentioned`` of its keys, by their learned shape, are
+    in them (missing_rate: the share of keys that are not). The values of both sides are read once.
+    """
     from valuelink.operators.affix import discover_affix_inds
+    from valuelink.operators.partial import split_code_key
 
-    d, r = text_values(cat, deps, "dep"), text_values(cat, refs, "ref")
+    d, r = materialize(text_values(cat, deps, "dep")), materialize(text_values(cat, refs, "ref"))
     size = d.groupBy("dep").agg(F.count("*").alias("n"))
-    plain = d.join(r, "v").where("dep <> ref").groupBy("dep", "ref").agg(F.count("*").alias("matched")).join(size, "dep").select("dep", "ref", F.lit("plain").alias("kind"), F.lit(0).alias("affix_len"), (1 - F.col("matched") / F.col("n")).alias("missing_rate")).where(F.col("missing_rate") <= max_missing_rate)
-    found = plain
+    found = d.join(r, "v").where("dep <> ref").groupBy("dep", "ref").agg(F.count("*").alias("matched")).join(F.broadcast(size), "dep").select("dep", "ref", F.lit("plain").alias("kind"), F.lit(0).alias("affix_len"), (1 - F.col("matched") / F.col("n")).alias("missing_rate")).where(F.col("missing_rate") <= max_missing_rate)
     for kind, affix in (("constant_affix", "constant"), ("variable_affix", "variable")):
         for side in ("suffix", "prefix", "both"):
-            x = discover_affix_inds(cat, deps, refs, side, affix, max_missing_rate=max_missing_rate, min_retention=min_retention)
+            x = discover_affix_inds(cat, deps, refs, side, affix, max_missing_rate=max_missing_rate, min_retention=min_retention, values=(d, r))
             found = found.union(x.select("dep", "ref", F.lit(kind).alias("kind"), "affix_len", (F.col("missing") / F.col("dep_distinct")).alias("missing_rate")))
+    pairs = []
+    for name, (code, key) in (codes or {}).items():
+        pairs.append(cat.tables[name.split(".")[0]].select(F.lit(name).alias("dep"), F.col(code).cast("string").alias("code"), F.col(key).cast("string").alias("v")))
+    for name, pattern in (patterns or {}).items():
+        t, c = name.split(".")
+        pairs.append(split_code_key(cat.tables[t], c, pattern).select(F.lit(name).alias("dep"), "code", F.col("key").alias("v")))
+    for p in pairs:
+        held = materialize(p.where("code is not null and v is not null").distinct())
+        size = held.groupBy("dep", "code").agg(F.count("*").alias("n"))
+        hit = held.join(r, "v").groupBy("dep", "code", "ref").agg(F.count("*").alias("m"))
+        total = size.groupBy("dep").agg(F.sum("n").alias("every"), F.count("*").alias("n_codes"))
+        every = hit.join(size, ["dep", "code"]).where(F.col("n") - F.col("m") <= max_missing_rate * F.col("n")).groupBy("dep", "ref").agg(F.count("*").alias("held"), F.sum("m").alias("matched")).join(total, "dep").where("held = n_codes")
+        found = found.union(every.select("dep", "ref", F.lit("code_and_key").alias("kind"), F.lit(None).cast("int").alias("affix_len"), (1 - F.col("matched") / F.col("every")).alias("missing_rate")))
+    for name in prose:
+        t, c = name.split(".")
+        for ref in refs:
+            rt, rc = ref.split(".")
+            pattern = key_pattern(cat.tables[rt], rc)
+            if pattern:
+                keys = cat.tables[rt].select(F.col(rc).cast("string").alias("v")).where("v is not null").distinct()
+                told = mine_text_references(cat.tables[t].withColumn("row_key", F.monotonically_increasing_id()), "row_key", c, keys, "v", pattern).select("key").distinct()
+                rate = told.agg(F.count("*").alias("m")).crossJoin(keys.agg(F.count("*").alias("n"))).where(f"m > 0 and m >= {min_mentioned} * n")
+                found = found.union(rate.select(F.lit(name).alias("dep"), F.lit(ref).alias("ref"), F.lit("prose").alias("kind"), F.lit(None).cast("int").alias("affix_len"), (1 - F.col("m") / F.col("n")).alias("missing_rate")))
     order = F.array_position(F.array(*[F.lit(k) for k in KINDS]), F.col("kind"))
     w = Window.partitionBy("dep", "ref").orderBy(order, F.coalesce("affix_len", F.lit(1 << 20)), "missing_rate")
     return found.withColumn("rank", F.row_number().over(w)).where("rank = 1").drop("rank")
 
 
-def mine_text_references(texts: DataFrame, id_col: str, text_col: str, keys: DataFrame, key_col: str, pattern: str) -> DataFrame:
-    """(id, key): keys of the given pattern (one group) found in texts that exist among the keys."""
+def key_pattern(df: DataFrame, column: str, min_fixed: int = 3) -> str | None:
+    """A pattern with one group that finds an attribute's keys in prose, learned from all its values by one aggregation.
+
+    It is the start that all values share, up to its first digit, followed by as many letters, digits and further marks as
+    values have after it. None without a shared start of ``min_fixed`` characters: such keys cannot be told from other words.
+    """
+    v = F.col(column).cast("string")
+    stat = df.where(v.isNotNull() & (v != "")).agg(F.min(v).alias("lo"), F.max(v).alias("hi"), F.min(F.length(v)).alias("least"), F.max(F.length(v)).alias("most")).first()
+    if stat.lo is None:
+        return None
+    fixed = ""
+    for a, b in zip(stat.lo, stat.hi, strict=False):
+        if a != b or a.isdigit():
+            break
+        fixed += a
+    if len(fixed) < min_fixed:
+        return None
+    n = len(fixed)
+    rest = df.where(v.isNotNull() & (v != "")).agg(F.count_if(~F.expr(f"substring(cast(`{column}` as string), {n + 1})").rlike("^[0-9]*$")).alias("odd")).first().odd
+    kind = "[0-9]" if not rest else "[A-Za-z0-9_.-]"
+    bounds = f"{{{stat.least - n},{stat.most - n}}}"
+    return f"({re.sub(r'([^A-Za-z0-9 ])', lambda m: chr(92) + m[1], fixed)}{kind}{bounds})"
+
+
+def mine_text_references(texts: DataFrame, id_col: str, text_col: str, keys: DataFrame, key_col: str, pattern: str | None = None) -> DataFrame:
+    """(id, key): keys found in texts that exist among the keys; without a ``pattern`` (one group) its shape is learned."""
+    pattern = pattern or key_pattern(keys, key_col)
+    if pattern is None:
+        raise ValueError(f"the values of {key_col} share no shape that could be found in prose")
     hits = texts.select(F.col(id_col).alias("id"), F.explode(F.array_distinct(F.regexp_extract_all(text_col, F.lit(pattern), F.lit(1)))).alias("key"))
     return hits.join(keys.select(F.col(key_col).cast("string").alias("key")).distinct(), "key", "left_semi").select("id", "key")
 
@@ -66,19 +134,46 @@ def mine_text_references(texts: DataFrame, id_col: str, text_col: str, keys: Dat
 def mine_passages(texts: DataFrame, id_col: str, text_col: str, passages: DataFrame, passage_id: str, passage_col: str, width: int = 4) -> DataFrame:
     """(id, passage): passages that occur verbatim in texts.
 
-    A passage is looked up by the words after its first (whose start may lie inside a word): every text shingle of
-    that width meets the passages by hash, then the whole passage is verified. Passages of under width + 2
-    words are compared with every text by a nested loop; there are few of them or the width is too large.
+    A passage may start or end inside a word of the text, so it is looked up by the words between its first and its last, as many
+    as ``width`` or as it has: text shingles of each width that occurs meet the passages by hash, then the whole
+    passage is verified. Only passages of one or two words hold no whole word for sure; they are compared with every text.
     """
     p = passages.select(F.col(passage_id).alias("passage"), F.col(passage_col).alias("p_text")).where("p_text is not null and p_text <> ''").withColumn("p_words", F.split("p_text", r"\s+"))
-    long = p.where(F.size("p_words") >= width + 2).withColumn("h", F.xxhash64(F.array_join(F.slice("p_words", 2, width), " ")))
+    p = p.withColumn("w", F.least(F.lit(width), F.size("p_words") - 2))
+    long = p.where("w > 0").withColumn("h", F.xxhash64("w", F.array_join(F.expr("slice(p_words, 2, w)"), " ")))
+    widths = [r.w for r in long.select("w").distinct().collect()]  # as many as ``width`` at most
     t = texts.select(F.col(id_col).alias("id"), F.col(text_col).alias("t_text")).where("t_text is not null")
-    words = t.withColumn("w", F.split("t_text", r"\s+"))
-    grams = words.select("id", F.explode(F.expr(f"array_distinct(transform(sequence(1, greatest(1, size(w) - {width} + 1)), i -> xxhash64(array_join(slice(w, i, {width}), ' '))))")).alias("h"))
-    near = grams.join(long.select("h", "passage", "p_text"), "h").select("id", "passage", "p_text").distinct()
-    found = near.join(t, "id").where(F.contains("t_text", F.col("p_text"))).select("id", "passage")
-    short = p.where(F.size("p_words") < width + 2).select("passage", "p_text")
-    return found.union(t.join(short, F.contains("t_text", F.col("p_text"))).select("id", "passage")).distinct()
+    found = t.join(p.where("w <= 0").select("passage", "p_text"), F.contains("t_text", F.col("p_text"))).select("id", "passage")
+    if widths:
+        each = ", ".join(f"transform(sequence(1, greatest(1, size(w) - {n} + 1)), i -> xxhash64({n}, array_join(slice(w, i, {n}), ' ')))" for n in sorted(widths))
+        grams = t.withColumn("w", F.split("t_text", r"\s+")).select("id", F.explode(F.expr(f"array_distinct(concat({each}))")).alias("h"))
+        near = grams.join(long.select("h", "passage", "p_text"), "h").select("id", "passage", "p_text").distinct()
+        found = found.union(near.join(t, "id").where(F.contains("t_text", F.col("p_text"))).select("id", "passage"))
+    return found.distinct()
+
+
+def profile_along_hints(cat, primary: str, key: str, fk_hints: DataFrame, columns: dict[str, list[str]], max_hops: int = 3, min_score: float = 0.6) -> DataFrame:
+    """(key, bag) of every object of the primary relation: what the named columns of relations around it hold.
+
+    Relations are reached along foreign-key hints of at least that score, in either direction, by the shortest way, of
+    equally short ones by the best hint. Hints are metadata.
+    """
+    edges = [(r.dep_table, r.dep_col, r.ref_table, r.ref_col) for r in fk_hints.where(F.col("score") >= min_score).orderBy(F.desc("score"), "dep_table", "dep_col", "ref_table", "ref_col").collect()]
+    base = cat.tables[primary]
+    at = {primary: base.select(F.col(key).alias("object_key"), *[F.col(c) for c in base.columns])}
+    for _ in range(max_hops):
+        for dt, dc, rt, rc in edges:
+            for here, mine, there, theirs in ((dt, dc, rt, rc), (rt, rc, dt, dc)):
+                if there in at or there + "\n" in at or here not in at or here == there:
+                    continue
+                t = cat.tables[there]
+                keys = at[here].select("object_key", F.col(mine).alias("link_key")).where("link_key is not null").distinct()
+                at[there + "\n"] = keys.join(t, F.col("link_key") == t[theirs]).select("object_key", *[t[c] for c in t.columns])
+        for name in [n for n in at if n.endswith("\n")]:
+            at[name[:-1]] = at.pop(name)
+    own = columns.get(primary, [])
+    parts = {t: at[t].select(F.col("object_key").alias("key"), *cs) for t, cs in columns.items() if t != primary and t in at}
+    return object_profile(base.select(F.col(key).alias("key"), *own), "key", parts)
 
 
 def object_profile(base: DataFrame, key: str, parts: dict[str, DataFrame]) -> DataFrame:

@@ -91,3 +91,15 @@ def accession_shape(df: DataFrame, column: str) -> DataFrame:
     """(shape, n): letters as A and a, digits as 9, other characters as they are."""
     shape = F.regexp_replace(F.regexp_replace(F.regexp_replace(F.col(column), "[A-Z]", "A"), "[a-z]", "a"), "[0-9]", "9")
     return df.where(F.col(column).isNotNull()).groupBy(shape.alias("shape")).agg(F.count("*").alias("n"))
+
+
+def accession_report(strict: DataFrame, soft: DataFrame) -> DataFrame:
+    """(n_attributes, n_strict, n_soft): candidates of the strict and of the softened test."""
+    a = strict.agg(F.count("*").alias("n_attributes"), F.count_if("is_candidate").alias("n_strict"))
+    return a.crossJoin(soft.agg(F.count_if("is_candidate").alias("n_soft")))
+
+
+def primary_report(primary: DataFrame, expected: str) -> DataFrame:
+    """(n_rank1, unambiguous, found): how many relations are first, whether it is one, and whether the expected one is among them."""
+    top = primary.where("rank = 1")
+    return top.agg(F.count("*").alias("n_rank1"), (F.count("*") == 1).alias("unambiguous"), (F.count_if(F.col("tbl") == expected) > 0).alias("found"))

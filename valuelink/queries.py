@@ -15,8 +15,10 @@ from valuelink.functions.attributes import attribute_registry
 from valuelink.operators import affix, baselines, duplicates, hints, ind_exact, links, partial, relations
 from valuelink.plans.signatures import SignatureStore, attributes_frame, signature_histogram, value_signatures
 from valuelink.sources.catalog import Catalog, load_catalog
+from valuelink.sources.catalog import source_bytes as source_sizes
 from valuelink.sources.store import histogram_of, read_value_sets, write_value_sets
 
+_URL = r"/([a-z]{2})/([0-9]+)"
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLE_SQL: dict[str, str] = {}
 
@@ -312,6 +314,28 @@ def fk_hint_accuracy(spark, d):
     return hints.fk_accuracy(hints.fk_hints(ind_exact.discover_inds(load_catalog(spark, d))), hints.gold_keys(spark))
 
 
+@query(O.over_inds(f""", {O.gold()}, i as (select distinct {O.PAIR}, dep_distinct from ind), h as (select * from i join gold using ({O.PAIR})), full_ as (select gold.* from gold join tot a on a.t = dep_table and a.total > 0 join tot b on b.t = ref_table and b.total > 0)
+select (select count(*) from h)::bigint as found, (select count(*) from gold)::bigint as n_gold, (select count(*) from h join full_ using ({O.PAIR}))::bigint as found_nonempty, (select count(*) from full_)::bigint as n_gold_nonempty,
+ count(*) filter (where dep_distinct = 1)::bigint as false_constant, count(*) filter (where dep_distinct > 1)::bigint as false_other, (select count(*) from h join full_ using ({O.PAIR})) / (select count(*) from full_)::double as recall_nonempty
+from i anti join gold using ({O.PAIR})"""))
+def fk_report(spark, d):
+    store = SignatureStore(load_catalog(spark, d))
+    return hints.fk_report(ind_exact.discover_inds(store.cat, store=store), hints.gold_keys(spark), store.row_counts())
+
+
+@query()
+def fk_hints_profiled(spark, d):
+    """Hints that also weigh dense key ranges and unique dependents; the tests compare with the declared keys."""
+    store = SignatureStore(load_catalog(spark, d))
+    return hints.fk_hints(ind_exact.discover_inds(store.cat, store=store), store.profile()).select(*hints.PAIR, "score", "name_similarity")
+
+
+@query(O.over_inds(""", x as (select dep_table || '.' || dep_col as a, ref_table || '.' || ref_col as b from ind), e as (select x.a, x.b from x join x y on x.a = y.b and x.b = y.a)
+select a as attribute, least(a, min(b)) as class, count(*)::bigint + 1 as size from e group by a"""))
+def ind_classes(spark, d):
+    return ind_exact.equivalence_classes(ind_exact.discover_inds(load_catalog(spark, d)))
+
+
 # ---- accession attributes and relations
 
 @query(O.accession())
@@ -348,6 +372,26 @@ def primary_relation(spark, d):
     return relations.primary_relation(relations.accession_candidates(cat), ind_exact.discover_inds(cat))
 
 
+@query(_primary("ref_unique and ref_distinct >= 2 and coverage >= 0.01").replace("dense_rank() over (order by n_inds desc) = 1 as is_primary", "row_number() over (order by n_inds desc, tbl) = 1 as is_primary"))
+def primary_choice(spark, d):
+    """Of several relations at rank 1 the one with the smallest name."""
+    cat = load_catalog(spark, d)
+    pruned = hints.prune_inds(ind_exact.discover_inds(cat, unique_ref_only=True))
+    return relations.primary_relation(relations.accession_candidates(cat), pruned, choose="smallest_name")
+
+
+@query(f"select (select count(*) from ({O.accession()}))::bigint as n_attributes, (select count(*) from ({O.accession('is_candidate')}))::bigint as n_strict, (select count(*) from ({O.accession('is_candidate', fraction=0.9998)}))::bigint as n_soft")
+def accession_report(spark, d):
+    cat = load_catalog(spark, d)
+    return relations.accession_report(relations.accession_candidates(cat), relations.accession_candidates(cat, pass_fraction=0.9998))
+
+
+@query(f"select count(*)::bigint as n_rank1, count(*) = 1 as unambiguous, count(*) filter (where tbl = 'customer') > 0 as found from ({_primary('true')}) where rank = 1")
+def primary_report(spark, d):
+    cat = load_catalog(spark, d)
+    return relations.primary_report(relations.primary_relation(relations.accession_candidates(cat), ind_exact.discover_inds(cat)), "customer")
+
+
 @query(_primary("ref_unique and ref_distinct >= 2 and coverage >= 0.01"))
 def primary_pruned_tie(spark, d):
     cat = load_catalog(spark, d)
@@ -405,10 +449,9 @@ _ALL, _SHORT, _REFS = O.values_of(_STRINGS, "dep"), O.values_of(_NO_PROSE, "dep"
 
 # every string attribute into the text of every whole-number and string attribute; prose is no referenced key, and
 # as a dependent it is searched for keys by the prose operators where both of its ends would have to be cut
-for _side in ("prefix", "suffix", "both"):
-    for _kind in ("constant", "variable"):
-        _deps, _from = (_NO_PROSE, _SHORT) if _side == "both" else (_STRINGS, _ALL)
-        query(O.affix_sql(_from, _REFS, _side, _kind, 0.9), f"affix_{_side}_{_kind[:5].rstrip('ai')}")(lambda spark, d, s=_side, k=_kind, deps=_deps: affix.discover_affix_inds(load_catalog(spark, d), deps, _KEYS, s, k, min_retention=0.9))
+for _side, _kind in (("prefix", "constant"), ("prefix", "variable"), ("suffix", "variable"), ("both", "constant"), ("both", "variable")):
+    _deps, _from = (_NO_PROSE, _SHORT) if _side == "both" else (_STRINGS, _ALL)
+    query(O.affix_sql(_from, _REFS, _side, _kind, 0.9), f"affix_{_side}_{_kind[:5].rstrip('ai')}")(lambda spark, d, s=_side, k=_kind, deps=_deps: affix.discover_affix_inds(load_catalog(spark, d), deps, _KEYS, s, k, min_retention=0.9))
 
 
 @query(O.affix_sql(_ALL, _REFS, "suffix", "variable", 0.0, "constant"))
@@ -456,13 +499,24 @@ def affix_toy(spark, d):
 
 # ---- conditional references and prose
 
-@query("with p as (select distinct event_type as code, user_id as key from events where event_type is not null and user_id is not null), r as (select 'customer.c_custkey' as ref, c_custkey as key from customer union select 'supplier.s_suppkey', s_suppkey from supplier), n as (select code, count(*) as d from p group by 1) select p.code, r.ref, n.d::bigint as dep_distinct, count(*)::bigint as matched, (n.d - count(*))::bigint as missing from p join r using (key) join n using (code) group by 1, 2, 3, n.d having n.d - count(*) <= 0.5 * n.d")
+_COND = "n as (select code, count(*) as d from p group by 1) select p.code, r.ref, n.d::bigint as dep_distinct, count(*)::bigint as matched, (n.d - count(*))::bigint as missing from p join r using (key) join n using (code) group by 1, 2, 3, n.d having count(*) = n.d"
+
+
+@query("with p as (select distinct event_type as code, user_id as key from events where event_type is not null and user_id is not null), r as (select 'customer.c_custkey' as ref, c_custkey as key from customer union select 'supplier.s_suppkey', s_suppkey from supplier), " + _COND)
 def cond_two_columns(spark, d):
+    """Every key of every code must be there."""
     refs = table(spark, d, "customer").select(F.lit("customer.c_custkey").alias("ref"), F.col("c_custkey").alias("key")).union(table(spark, d, "supplier").select(F.lit("supplier.s_suppkey"), "s_suppkey"))
-    return partial.discover_conditional_inds(table(spark, d, "events").select(F.col("event_type").alias("code"), F.col("user_id").alias("key")), refs, 0.5)
+    return partial.discover_conditional_inds(table(spark, d, "events").select(F.col("event_type").alias("code"), F.col("user_id").alias("key")), refs)
 
 
-_URL = r"/([a-z]{2})/([0-9]+)"
+@query("with p as (select 'customer' as code, c_name as key from customer union select 'supplier', s_name from supplier), r as (select 'customer.c_name' as ref, c_name as key from customer union select 'supplier.s_name', s_name from supplier union select 'nation.n_name', n_name from nation), " + _COND)
+def cond_union_table(spark, d):
+    """A relation of (database, accession) rows, as cross-reference tables have: each code names one source."""
+    c, s, n = (table(spark, d, t) for t in ("customer", "supplier", "nation"))
+    xref = c.select(F.lit("customer").alias("db"), F.col("c_name").alias("accession")).union(s.select(F.lit("supplier"), "s_name"))
+    refs = c.select(F.lit("customer.c_name").alias("ref"), F.col("c_name").alias("key")).union(s.select(F.lit("supplier.s_name"), "s_name")).union(n.select(F.lit("nation.n_name"), "n_name"))
+    return partial.discover_conditional_inds(xref.select(F.col("db").alias("code"), F.col("accession").alias("key")), refs)
+
 
 
 @query(rf"with p as (select distinct regexp_extract(url, '{_URL}', 1) as code, regexp_extract(url, '{_URL}', 2) as key from pages where regexp_matches(url, '{_URL}')), r as (select distinct 'documents.' || lang as ref, doc_id::varchar as key from documents), n as (select code, count(*) as d from p group by 1) select p.code, r.ref, n.d::bigint as dep_distinct, count(*)::bigint as matched, (n.d - count(*))::bigint as missing from p join r using (key) join n using (code) group by 1, 2, 3, n.d having count(*) = n.d")
@@ -500,10 +554,57 @@ def name_hints(spark, d):
 
 # ---- links and duplicates
 
-@query()
+_XDEPS = ["nation.n_name", "documents.source", "supplier.s_name", "part.p_brand", "customer.c_nationkey"]
+_XREFS = ["nation.n_nationkey", "part.p_size", "supplier.s_suppkey", "customer.c_name", "customer.c_custkey", "documents.doc_id"]
+_XD, _XR = O.values_of(_XDEPS, "dep"), O.values_of(_XREFS, "ref")
+_LETTERS = "select c_custkey as letter_id, 'Dear ' || c_name || ', greetings to all of ' || c_mktsegment || '. Yours, the desk' as text from {customer}"
+
+
+def _with_letters(spark, d) -> Catalog:
+    """The given relations and letters that name customers in prose."""
+    cat = load_catalog(spark, d)
+    return cat | Catalog({"letters": spark.sql(_LETTERS, customer=cat.tables["customer"])}, {"letters": "corpus"})
+
+
+_XAFFIX = " union all ".join(f"select dep, ref, '{k}_affix' as kind, affix_len, missing / dep_distinct::double as missing_rate from ({O.affix_sql(_XD, _XR, s, k, 0.9, rate=0.02)})" for k in ("constant", "variable") for s in ("suffix", "prefix", "both"))
+
+
+@query(rf"""with x_d as ({_XD}), x_r as ({_XR}), x_n as (select dep, count(*) as n from x_d group by 1),
+c as (select distinct 'events.user_id' as dep, event_type as code, user_id::varchar as v from events where event_type is not null and user_id is not null
+  union select 'pages.url', regexp_extract(url, '{_URL}', 1), regexp_extract(url, '{_URL}', 2) from pages where regexp_matches(url, '{_URL}')),
+cn as (select dep, code, count(*) as n from c group by 1, 2), ch as (select c.dep, code, ref, count(*) as m from c join x_r using (v) group by 1, 2, 3),
+ce as (select ch.dep, ref, count(*) as held, sum(m) as m from ch join cn using (dep, code) where cn.n - m <= 0.02::double * cn.n group by 1, 2),
+ct as (select dep, sum(n) as every, count(*) as codes from cn group by 1),
+l as (select distinct unnest(regexp_extract_all(text, '(Customer#[0-9]{{9}})', 1)) as v from ({O.plain_names(_LETTERS)})),
+found as (
+  select dep, ref, 'plain' as kind, 0 as affix_len, 1 - count(*) / any_value(n)::double as missing_rate from x_d join x_r using (v) join x_n using (dep) where dep <> ref group by 1, 2 having 1 - count(*) / any_value(n)::double <= 0.02::double
+  union all {_XAFFIX}
+  union all select dep, ref, 'code_and_key', null, 1 - m / every::double from ce join ct using (dep) where held = codes
+  union all select 'letters.text', 'customer.c_name', 'prose', null, 1 - count(*) / (select count(distinct c_name) from customer)::double from l where v in (select c_name from customer))
+select dep, ref, kind, affix_len::int as affix_len, missing_rate from found
+qualify row_number() over (partition by dep, ref order by list_position(['plain', 'constant_affix', 'code_and_key', 'variable_affix', 'prose'], kind), coalesce(affix_len, 1048576), missing_rate) = 1""")
 def xref_classes(spark, d):
+    """References of all kinds: plain, behind an affix, with a code beside or before the key, and in prose."""
+    return links.schema_links(_with_letters(spark, d), _XDEPS, _XREFS, codes={"events.user_id": ("event_type", "user_id")}, patterns={"pages.url": _URL}, prose=["letters.text"])
+
+
+@query(f"""with {O.overlap_cte()}, acc as ({O.accession("is_candidate", select="tbl, col")}), pr as ({_primary("true")})
+select 'primary' as targets, acc.tbl || '.' || acc.col as ref from acc join pr using (tbl) where is_primary union all select 'all', t || '.' || c from sz join tot using (t) where d = total""")
+def xref_targets(spark, d):
+    """Where cross-references may point: accession attributes of the primary relation, or any unique attribute."""
     cat = load_catalog(spark, d)
-    return links.schema_links(cat, ["nation.n_name", "documents.source", "supplier.s_name", "part.p_brand"], ["nation.n_nationkey", "part.p_size", "supplier.s_suppkey"])
+    store = SignatureStore(cat)
+    acc = relations.accession_candidates(cat)
+    primary = relations.primary_relation(acc, ind_exact.discover_inds(cat, store=store))
+    rows = [(t, ref) for t in ("primary", "all") for ref in links.link_targets(acc, primary, store.sizes(), t)]
+    return spark.createDataFrame(rows, "targets string, ref string")
+
+
+@query(r"select c_custkey as id, c_name as key from customer")
+def text_learned_keys(spark, d):
+    """Customers named in letters, found by the shape that their names have."""
+    cat = _with_letters(spark, d)
+    return links.mine_text_references(cat.tables["letters"], "letter_id", "text", cat.tables["customer"], "c_name")
 
 
 def _page_links(spark, d):
@@ -559,6 +660,12 @@ def dup_near(spark, d):
     return duplicates.not_alone(duplicates.similar_texts(table(spark, d, "documents"), "doc_id", "text"))
 
 
+@query()
+def source_bytes(spark, d):
+    """Bytes by source, which SQL does not know."""
+    return spark.createDataFrame(sorted(source_sizes(load_catalog(spark, d)).items()), "source string, bytes long")
+
+
 @query("select c_custkey as left_key, c_custkey as right_key, 'c_nationkey' as col, c_nationkey::varchar as left_value, (c_nationkey + 1)::varchar as right_value from customer where c_custkey % 2 = 1")
 def dup_conflicts(spark, d):
     """A copy with every second nation changed disagrees just there."""
@@ -582,3 +689,13 @@ def object_profile(spark, d):
     o = table(spark, d, "orders").select(F.col("o_custkey").alias("c_custkey"), "o_orderstatus")
     bag = links.object_profile(base, "c_custkey", {"orders": o})
     return bag.select("key", F.concat(F.lit("["), F.array_join("bag", ", "), F.lit("]")).alias("bag"))
+
+
+@query("""with o as (select o_custkey as k, 'orders.o_orderstatus=' || o_orderstatus as x from orders union select o_custkey, 'lineitem.l_returnflag=' || l_returnflag from orders join lineitem on l_orderkey = o_orderkey
+  union select c_custkey, 'nation.n_name=' || n_name from customer join nation on c_nationkey = n_nationkey union select c_custkey, 'c_mktsegment=' || c_mktsegment from customer)
+select c_custkey as key, '[' || array_to_string(list_sort(list(x) filter (where x is not null)), ', ') || ']' as bag from customer left join o on k = c_custkey group by 1""")
+def object_profile_hints(spark, d):
+    """Everything around a customer, gathered along discovered hints over two hops."""
+    cat = load_catalog(spark, d, source="trade")
+    bag = links.profile_along_hints(cat, "customer", "c_custkey", hints.fk_hints(ind_exact.discover_inds(cat)), {"customer": ["c_mktsegment"], "orders": ["o_orderstatus"], "lineitem": ["l_returnflag"], "nation": ["n_name"]})
+    return bag.select("key", F.concat(F.lit("["), F.array_join("bag", ", "), F.lit("]")).alias("bag"))

@@ -191,9 +191,10 @@ def op_limit_offset(spark, d):
 
 for _name, _sql in (("union", "union all"), ("intersect", "intersect"), ("intersect_all", "intersect all"), ("except", "except"), ("except_all", "except all")):
 
-    @query(f"select c_nationkey as v from customer {_sql} select s_nationkey from supplier", f"op_{_name}")
+    @query(f"select p_size as v from part {_sql} select s_nationkey from supplier", f"op_{_name}")
     def _set(spark, d, name=_name):
-        a, b = table(spark, d, "customer").select(F.col("c_nationkey").alias("v")), table(spark, d, "supplier").select(F.col("s_nationkey").alias("v"))
+        """Sizes of parts against keys of nations: sets of which neither holds the other."""
+        a, b = table(spark, d, "part").select(F.col("p_size").alias("v")), table(spark, d, "supplier").select(F.col("s_nationkey").alias("v"))
         return {"union": a.union, "intersect": a.intersect, "intersect_all": a.intersectAll, "except": a.subtract, "except_all": a.exceptAll}[name](b)
 
 

@@ -71,3 +71,15 @@ def load_jdbc(spark: SparkSession, url: str, tables: list[str], source: str, par
 def _jdbc(spark: SparkSession, url: str, table: str, partition_column: str | None, bounds: tuple[int, int], parts: int, options: dict) -> DataFrame:
     split = {"partitionColumn": partition_column, "lowerBound": bounds[0], "upperBound": bounds[1], "numPartitions": parts} if partition_column else {}
     return spark.read.format("jdbc").options(url=url, dbtable=table, **split, **options).load()
+
+
+def source_bytes(cat: Catalog) -> dict[str, int]:
+    """Bytes of the files of each source, from the file system that holds them; relations without files count nothing."""
+    out: dict[str, int] = {}
+    for t, df in cat.tables.items():
+        spark = df.sparkSession
+        conf, jvm = spark.sparkContext._jsc.hadoopConfiguration(), spark.sparkContext._jvm
+        paths = [jvm.org.apache.hadoop.fs.Path(f) for f in df.inputFiles()]
+        own = cat.source_of.get(t, "")
+        out[own] = out.get(own, 0) + sum(p.getFileSystem(conf).getFileStatus(p).getLen() for p in paths)
+    return out
