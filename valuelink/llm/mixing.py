@@ -299,7 +299,7 @@ def coded(zeros: np.ndarray, ones: np.ndarray) -> np.ndarray:
 def gated(kind: int, gate: np.ndarray, seen: list[np.ndarray]) -> np.ndarray:
     """The gate also tells how much was seen: after one word and after two; for spelling after three letters and after five."""
     a, b = (seen[0], seen[1]) if kind == 0 else (seen[2], seen[3])
-    return gate.astype(np.int64) + ((a & 3) << 2) + (b & 3)
+    return gate + ((a & 3) << 2) + (b & 3)
 
 
 class Mixer:
@@ -415,7 +415,7 @@ class Model:
         """log10 chance of each symbol or word, by the bits that came."""
         size, gate, at, bit, odds = bits
         seen = [t.take(s) for t, s in zip(self.slots[kind], at, strict=True)]
-        gate = gated(kind, gate, seen)
+        gate = gated(kind, gate, seen).astype(np.int64)
         mixed = self.first.take(gate) * odds if odds is not None else np.zeros(len(bit), np.float32)
         row = gate << 8
         for part, x in zip(self.parts[kind], seen, strict=True):
@@ -467,15 +467,15 @@ def every_bit(coder: Coder, w: Words, prior: str | None = None):
 
 
 class Counter:
-    """Counts numbers below ``size``; those at hand wait until there are half as many."""
+    """Counts numbers below ``size``; those at hand wait until there are as many."""
 
     def __init__(self, size: int, kind=np.int32):
         self.n, self.waiting, self.held = np.zeros(size, kind), [], 0
 
     def add(self, numbers: np.ndarray) -> None:
-        self.waiting.append(numbers.astype(np.int32))
+        self.waiting.append(numbers.astype(np.int32, copy=False))
         self.held += len(numbers)
-        if self.held > len(self.n) >> 1:
+        if self.held > len(self.n):
             self.flush()
 
     def flush(self) -> np.ndarray:
@@ -587,7 +587,7 @@ def _histogram(train_docs: DataFrame, sent: Broadcast, without: list[list[np.nda
             for kind, gate, at, bit, level in every_bit(coder, w, "level"):
                 fine = FINE[kind]
                 seen = [t.take((s << 1) + bit) for t, s in zip(without[kind], at, strict=True)]
-                cell = gated(kind, gate, seen)
+                cell = gated(kind, gate, seen).astype(np.int32)
                 for x in reversed(seen):
                     cell <<= fine
                     cell += x >> (8 - fine)
