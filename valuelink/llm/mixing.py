@@ -218,14 +218,14 @@ class Coder:
         if kind not in made:
             code, size = (self.code, self.size) if kind == 0 else (self.letter_code, self.letter_size)
             offset = np.cumsum(size) - size
-            node, meta = np.zeros(int(size.sum()), np.uint64), np.zeros(int(size.sum()), np.uint8)
+            node, meta = np.zeros(int(size.sum()), np.uint32), np.zeros(int(size.sum()), np.uint8)
             odds = np.zeros(len(meta), np.float32) if kind == 0 else None
             order = np.lexsort((np.arange(len(size)), size))  # that of the codes
             for depth in range(int(size.max())):
                 own = order[size[order] > depth]
                 before, bit = code[own] >> (size[own] - depth), (code[own] >> (size[own] - 1 - depth)) & 1
                 at = offset[own] + depth
-                node[at] = (before.astype(np.uint64) | np.uint64(1 << depth)) * np.uint64(0x9E3779B97F4A7C15)
+                node[at] = (before.astype(np.uint64) | np.uint64(1 << depth)) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(32)
                 meta[at] = (min(depth >> 2, 3) << 5 if kind == 0 else 0) | bit
                 if kind == 0:  # without a word before, the counts of words tell all: no table is needed
                     run = np.flatnonzero(np.concatenate([[True], before[1:] != before[:-1]]))
@@ -252,11 +252,12 @@ class Coder:
         return size, node.take(at), meta >> 1, meta & 1, None if priors[prior] is None else priors[prior].take(at)
 
     def _slots(self, kind: int, context: np.ndarray, size: np.ndarray, node: np.ndarray) -> np.ndarray:
-        h = np.repeat(context, size)
+        """The slot of each bit by the upper halves of the hashes of its context and of its place in the code."""
+        h = np.repeat((context >> np.uint64(32)).astype(np.uint32), size)
         h ^= node
-        h *= np.uint64(0xD6E8FEB86659FD93)
-        h >>= np.uint64(64 - self.slot_bits[kind])
-        return h.view(np.int64)
+        h *= np.uint32(0x9E3779B1)
+        h >>= np.uint32(32 - self.slot_bits[kind])
+        return h
 
     def word_bits(self, symbols: np.ndarray, first: np.ndarray, prior: str | None = None):
         """Bits of symbols in a row; ``first`` marks where texts begin, before which there is no word. ``prior``: what
@@ -473,7 +474,7 @@ class Counter:
         self.n, self.waiting, self.held = np.zeros(size, kind), [], 0
 
     def add(self, numbers: np.ndarray) -> None:
-        self.waiting.append(numbers.astype(np.int32, copy=False))
+        self.waiting.append(numbers.view(np.int32) if numbers.itemsize == 4 else numbers.astype(np.int32))
         self.held += len(numbers)
         if self.held > len(self.n):
             self.flush()
