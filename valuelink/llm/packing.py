@@ -76,11 +76,14 @@ class WordEncoder:
             vocabulary = json.load(f)["model"]["vocab"]
         self.merger, self.id_of_rank = merger(vocabulary)
         # special tokens are found as they are written, before lower-casing: texts with one in any case keep theirs
-        special = [re.escape(t.content) for t in self.lib.get_added_tokens_decoder().values()]
-        self.as_written = re.compile("|".join([MARKS.pattern, *special]), re.IGNORECASE)
+        special = [t.content for t in self.lib.get_added_tokens_decoder().values()]
+        self.special = re.compile("|".join(map(re.escape, special)) or r"\b\B", re.IGNORECASE)
+        # what they all begin with, up to the first letter: most texts are told apart by that alone
+        self.sign = re.match(r"[^\w]*", os.path.commonprefix(special))[0]
 
     def words(self, text: str) -> list[bytes]:
-        return text.encode().split() if self.as_written.search(text) else text.encode().lower().split()
+        as_written = MARKS.search(text) or (self.sign in text and self.special.search(text))
+        return text.encode().split() if as_written else text.encode().lower().split()
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian 32-bit ids of each text, without special tokens."""
@@ -260,23 +263,26 @@ class Search:
 def improve(bins: list[list[int]], lengths: np.ndarray, capacity: int) -> list[list[int]]:
     """Empty the least filled bins by moves and swaps that raise the sum of squared fills.
 
-    Ends at the lower bound or when no bin has such a move left; a gain opens every bin again.
+    Goes over all bins until a whole round brings nothing, or the lower bound is reached.
     """
     fill = np.array([lengths[b].sum() for b in bins], np.int64)
     full = [b for b, f in zip(bins, fill, strict=True) if f == capacity]
     s = Search([b for b, f in zip(bins, fill, strict=True) if f < capacity], lengths, capacity)
-    least, stuck = -(-int(s.size.sum()) // capacity), set()
-    while int((s.room < capacity).sum()) > least:
-        used = [k for k in np.argsort(-s.room, kind="stable").tolist() if s.room[k] < capacity and k not in stuck]
-        if not used:
-            break
-        src = used[0]
-        own = np.flatnonzero(s.place == src)
-        gains = (act(j, src) for j in own[np.argsort(-s.size[own], kind="stable")].tolist() for act in (s.move, s.swap, s.two_for_one, s.one_for_two))
-        if any(gains):
-            stuck.clear()
+    least, gained = -(-int(s.size.sum()) // capacity), True
+    while gained:
+        stuck, gained = set(), False
+        while int((s.room < capacity).sum()) > least:
+            used = [k for k in np.argsort(-s.room, kind="stable").tolist() if s.room[k] < capacity and k not in stuck]
+            if not used:
+                break
+            src = used[0]
+            own = np.flatnonzero(s.place == src)
+            if any(act(j, src) for j in own[np.argsort(-s.size[own], kind="stable")].tolist() for act in (s.move, s.swap, s.two_for_one, s.one_for_two)):
+                gained = True
+            else:
+                stuck.add(src)
         else:
-            stuck.add(src)
+            break
     rest: dict[int, list[int]] = {}
     for i, k in zip(s.item.tolist(), s.place.tolist(), strict=True):
         rest.setdefault(k, []).append(i)
