@@ -143,11 +143,15 @@ def sketch_inds(cat: Catalog, least: float = 0.95, mode: str = "typed") -> DataF
 
 
 def sample_inds(cat: Catalog, share: int = 16, mode: str = "typed") -> DataFrame:
-    """(dep, ref): pairs that one in ``share`` values by hash do not refute. No inclusion is missed; false ones may stay."""
+    """(dep, ref): pairs that one in ``share`` values by hash do not refute. No inclusion is missed; false ones may stay, all
+    candidates of an attribute without such a value among them."""
     reg = attribute_registry(cat, mode)
     store = SignatureStore(cat, registry=reg, histogram=False)
     store.histogram = materialize(ind_exact.signature_histogram(ind_exact.value_signatures(cat, reg, f"pmod(xxhash64(family, number, string), {share}) = 0"), reg))
-    pairs = ind_exact.decode(ind_exact.fold(store.histogram, store.words), store.words)
+    folded = ind_exact.fold(store.histogram, store.words)
+    seen = {r.dep for r in folded.select("dep").collect()}
+    open_ = [(d, r) for d, r in candidates(reg) if d not in seen]  # metadata: candidates
+    pairs = ind_exact.decode(folded, store.words).select("dep", "ref").union(store.spark.createDataFrame(open_, "dep int, ref int"))
     names = F.broadcast(store.spark.createDataFrame([(x.id, x.name) for x in reg], "id int, name string"))
     return pairs.join(names.toDF("dep", "dep_name"), "dep").join(names.toDF("ref", "ref_name"), "ref").select(F.col("dep_name").alias("dep"), F.col("ref_name").alias("ref"))
 
