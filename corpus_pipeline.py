@@ -1,4 +1,4 @@
-"""Corpus pipeline: toxicity, line dedup, near-dedup by shingles, substring dedup, packing.
+"""Corpus pipeline: toxicity, line dedup, near-dedup by SimHash and shingles, substring dedup, packing.
 
 Every stage takes all that the one before kept; all but the last give back the columns of documents.
 """
@@ -15,7 +15,7 @@ from valuelink.llm import lines, packing, shingles, substring, toxicity
 from valuelink.llm.common import NULL_ID, ensure_checkpoint_dir, like, read
 from valuelink.llm.queries import tokenizer_path
 
-#: SQL has no MinHash, no logistic regression and no tokenizer; tests/llm compares with brute force.
+#: SQL has no SimHash, no logistic regression and no tokenizer; tests/llm compares with brute force.
 ORACLE_SQL = None
 
 
@@ -33,8 +33,9 @@ def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def dedup_near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each class of documents whose five-word shingles are similar (0.8 or more) one row stays, unchanged.
 
-    It is the row with the smallest id, a null id before all others; of several texts under that id, the text of the
-    smallest digest. Unlike texts are told apart whatever their ids. Of rows equal in id and text one stays.
+    SimHash finds copies first, bands of MinHash what it leaves apart, and the shingles decide. It is the row with the
+    smallest id, a null id before all others; of several texts under that id, the text of the smallest digest. Unlike
+    texts are told apart whatever their ids. Of rows equal in id and text one stays.
     """
     near = shingles.near_classes(docs, size=5)
     stay = near.groupBy("component").agg(F.min(F.struct(F.coalesce("doc_id", F.lit(NULL_ID)).alias("stay_id"), F.col("k").alias("stay_k"))).alias("s")).select("s.*")

@@ -1,11 +1,12 @@
-"""Near duplicates by the Jaccard similarity of word shingles: MinHash bands find candidates, the shingles decide.
+"""Near duplicates by the Jaccard similarity of word shingles: SimHash and MinHash bands find candidates, the shingles decide.
 
-Texts with the same set of shingles are one node. Nodes that agree in one of ``BANDS`` bands of ``ROWS`` minima
-are candidates; a pair at similarity s agrees in none with probability (1 - s ** ROWS) ** BANDS, 3e-6 at 0.8.
+Texts with the same set of shingles are one node. SimHash fingerprints of the shingles are linked by ball hashing, and
+each node is compared with the smallest of its class. Fingerprints at 4 bits miss most pairs near 0.8, so what they
+leave apart is looked for in full: nodes that agree in one of ``BANDS`` bands of ``ROWS`` minima are candidates too; a pair at similarity s agrees in none with probability (1 - s ** ROWS) ** BANDS, 3e-6 at 0.8.
 Every link is verified on the two sets. A pair that links already join needs no comparison, so large classes need
-no pair of each two: every node meets first the node that is smallest in most of its bands, then the smallest of
-its other bands, then all nodes of its bands, each time only those that are not yet in its component. The
-components are those of all similar candidates.
+no pair of each two: every node meets first its SimHash class, then the node that is smallest in most of its bands, then
+the smallest of its other bands, then all nodes of its bands, each time only those that are not yet in its component.
+Bands whose nodes are all joined by then are not read again, nor are bands of the same nodes as another. The components are those of all similar candidates.
 """
 
 from __future__ import annotations
@@ -18,8 +19,9 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, documents, keyed, map_batches, ship, trim
+from .common import cut, documents, keyed, map_batches, meet, ship, trim
 from .components import connected_components
+from .simhash import ball_links, fingerprint_of
 from .substring import BASE, powers, rolled, word_hashes
 
 if TYPE_CHECKING:
@@ -59,18 +61,19 @@ def similar(a: np.ndarray, b: np.ndarray, num: int = 4, den: int = 5) -> bool:
 
 
 def signed(docs: DataFrame, size: int) -> DataFrame:
-    """(doc_id, k, node, n, bands): node names the set of n shingles; texts without words have no band."""
+    """(doc_id, k, node, n, fp, bands): node names the set of n shingles, fp is their SimHash; texts without words have no band."""
 
     def rows(batch):
-        node, n, bands = [], [], []
+        node, n, fp, bands = [], [], [], []
         for text in batch.column("text").to_pylist():
             s = shingles_of(text, size)
             node.append(xxhash.xxh3_64_intdigest(s.tobytes()) - (1 << 63))
             n.append(len(s))
+            fp.append(fingerprint_of(text, size))
             bands.append(bands_of(s) if len(s) else np.empty(0, np.int64))
-        return [batch.column("doc_id"), batch.column("k"), node, n, pa.array(bands, pa.list_(pa.int64()))]
+        return [batch.column("doc_id"), batch.column("k"), node, n, np.array(fp, np.uint64).view(np.int64), pa.array(bands, pa.list_(pa.int64()))]
 
-    return map_batches(keyed(documents(docs)), rows, "doc_id long, k long, node long, n long, bands array<long>")
+    return map_batches(keyed(documents(docs)), rows, "doc_id long, k long, node long, n long, fp long, bands array<long>")
 
 
 def verified(pairs: DataFrame, texts: DataFrame, size: int) -> DataFrame:
@@ -101,26 +104,48 @@ def near_classes(docs: DataFrame, size: int = 5) -> DataFrame:
     Rows are of one class if a chain of texts of similarity 0.8 or more joins them; texts without words are one class.
     """
     marked = cut(signed(docs, size))
-    nodes = marked.groupBy("node").agg(F.min(F.struct("doc_id", "k")).alias("row"), F.first("n").alias("n"), F.first("bands").alias("bands"))
+    nodes = marked.groupBy("node").agg(F.min(F.struct("doc_id", "k")).alias("row"), F.first("n").alias("n"), F.min("fp").alias("fp"), F.first("bands").alias("bands"))
+    alike = simhash_pairs(nodes)
     banded = nodes.select("node", "n", F.explode("bands").alias("band"))
     shared = banded.groupBy("band").agg(F.min("node").alias("least"), F.max("node").alias("most"), F.min_by("n", "node").alias("least_n")).where("least < most")
     met = cut(banded.join(shared, "band").select("band", "node", "n", "least", "least_n"))
     # the sizes alone rule a pair out if the smaller set is under 4/5 of the larger
     first = met.where("node <> least and 5 * least(n, least_n) >= 4 * greatest(n, least_n)").groupBy(F.col("least").alias("u"), F.col("node").alias("v")).agg(F.count("*").alias("bands"))
-    wanted = met.select(F.col("node").alias("w_node")).distinct()
+    wanted = met.select(F.col("node").alias("w_node")).union(alike.select("u")).union(alike.select("v")).distinct()
     rows = nodes.select("node", F.col("row.doc_id").alias("r_id"), F.col("row.k").alias("r_k")).join(wanted, F.col("node") == F.col("w_node"), "left_semi")
     d = keyed(documents(docs))
     texts = cut(d.join(rows, F.col("doc_id").eqNullSafe(F.col("r_id")) & (F.col("k") == F.col("r_k"))).select("node", "text").dropDuplicates(["node"]))
     most = first.groupBy("v").agg(F.max(F.struct("bands", "u")).alias("m")).select(F.col("m.u").alias("u"), "v")
     first = first.select("u", "v")
-    found = _joined(None, most, texts, size)
+    found = _joined(None, alike, texts, size)
+    found = _joined(found, _apart(most, found), texts, size)
     found = _joined(found, _apart(first.join(most, ["u", "v"], "left_anti"), found), texts, size)
     parts = cut(_placed(met, found, "node", "comp").select("band", "node", "n", "comp"))
-    links = parts.join(texts, "node").groupBy("band").applyInPandas(lambda rows: _across(rows, size), "u long, v long")
+    links = _open(parts).join(texts, "node").groupBy("band").applyInPandas(lambda rows: _across(rows, size), "u long, v long")
     label = connected_components(found.toDF("u", "v").union(cut(links)))
     return _placed(marked, label, "node", "component").select("doc_id", "k", "component")
 
 
+def simhash_pairs(nodes: DataFrame, distance: int = 4) -> DataFrame:
+    """(u, v): every node with the smallest node of its SimHash class, where their sizes allow it."""
+    own = cut(nodes.where("n > 0").select("node", "n", "fp"))
+    fps = cut(own.groupBy("fp").agg(F.count("*").alias("held")))
+    label = connected_components(ball_links(fps.select("fp"), distance)).toDF("l_fp", "ball")
+    fps = fps.join(label, F.col("fp") == F.col("l_fp"), "left").select(F.col("fp").alias("f"), "held", F.coalesce("ball", "fp").alias("ball"))
+    own = cut(meet(own, cut(fps), [("fp", "f")], "held", own.count()).select("node", "n", "ball"))
+    least = own.groupBy(F.col("ball").alias("b")).agg(F.min("node").alias("u"), F.min_by("n", "node").alias("u_n"), F.count("*").alias("members")).where("members > 1")
+    pairs = meet(own, least, [("ball", "b")], "members", own.count()).where("u <> node and 5 * least(n, u_n) >= 4 * greatest(n, u_n)")
+    return cut(pairs.select("u", F.col("node").alias("v")))
+
+
+def _open(parts: DataFrame) -> DataFrame:
+    """The rows of bands whose nodes are in unlike components, of several bands with the same nodes those of one."""
+    told = [F.bit_xor(F.xxhash64("node", F.lit(i))).alias(f"x{i}") for i in (1, 2)]
+    bands = parts.groupBy("band").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("held"), *told).where("lo < hi")
+    one = bands.groupBy("held", "x1", "x2").agg(F.min("band").alias("band")).select("band")
+    return parts.join(one, "band", "left_semi")
+
+
 def _across(rows: pd.DataFrame, size: int) -> pd.DataFrame:
     """Links of the nodes of one band that are in unlike components: all such pairs are compared until a link joins them.
 
