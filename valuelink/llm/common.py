@@ -72,8 +72,11 @@ def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
-def map_batches(df: DataFrame, rows: Callable, schema: str) -> DataFrame:
-    """mapInArrow where rows(batch as dict of lists) gives a list of columns in the order of the schema."""
+def map_batches(df: DataFrame, rows: Callable, schema: str, forget: Callable | None = None) -> DataFrame:
+    """mapInArrow where rows(batch as dict of lists) gives a list of columns in the order of the schema.
+
+    ``forget`` ends a task: workers that wait for their next one hold what it clears no longer.
+    """
     ship(df.sparkSession)
     target = arrow_schema(df.sparkSession, schema)
 
@@ -82,6 +85,8 @@ def map_batches(df: DataFrame, rows: Callable, schema: str) -> DataFrame:
             for at in range(0, whole.num_rows, STEP_ROWS):
                 columns = rows(whole.slice(at, STEP_ROWS))
                 yield pa.RecordBatch.from_arrays([c if isinstance(c, pa.Array) and c.type == t.type else pa.array(c, t.type) for c, t in zip(columns, target, strict=True)], schema=target)
+        if forget:
+            forget()
         trim()
 
     return df.mapInArrow(run, schema)

@@ -65,7 +65,7 @@ def merger(vocabulary: dict[str, int]):
 class WordEncoder:
     """Ids as the tokenizers library gives them, kept per word: this vocabulary's splitting never crosses ASCII white space."""
 
-    def __init__(self, path: str, keep: int = 500_000):
+    def __init__(self, path: str, keep: int = 100_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -133,6 +133,12 @@ def encoder(path: str) -> WordEncoder:
     return _encoders[path]
 
 
+def forget() -> None:
+    """An executor may have twice as many workers as cores, which take turns: each would keep words of its own."""
+    for e in _encoders.values():
+        e.known.clear()
+
+
 def token_pieces(docs: DataFrame, tokenizer: str, capacity: int = 2048, end_id: int = 0) -> DataFrame:
     """(doc_id, piece, start, length, ids_crc32): the ids of each text and the end id, cut at the capacity."""
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long"
@@ -151,7 +157,7 @@ def token_pieces(docs: DataFrame, tokenizer: str, capacity: int = 2048, end_id:
                         column.append(x)
         return out
 
-    return map_batches(d, rows, schema)
+    return map_batches(d, rows, schema, forget)
 
 
 def best_fit(lengths: np.ndarray, capacity: int) -> list[list[int]]:
