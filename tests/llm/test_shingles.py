@@ -2,6 +2,7 @@
 
 import itertools
 import random
+import uuid
 
 import pytest
 
@@ -91,3 +92,41 @@ def test_no_labels_no_toxic_documents(spark, tmp_path):
     spark.createDataFrame([(1, None)], "doc_id long, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
     docs = spark.createDataFrame([(1, "clean"), (2, None), (2, None)], "doc_id long, text string")
     assert corpus_pipeline.drop_toxic(spark, docs, str(tmp_path)).count() == 3
+
+
+def _jobs(spark, run) -> int:
+    group = uuid.uuid4().hex
+    spark.sparkContext.setJobGroup(group, group)
+    try:
+        run()
+        return len(spark.sparkContext.statusTracker().getJobIdsForGroup(group))
+    finally:
+        spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+
+
+def test_few_edges_are_joined_without_rounds(spark):
+    from valuelink.llm import components
+
+    rng = random.Random(3)
+    chain = [(i, i + 1) for i in range(400)]
+    edges = chain + [(1000 + i, 1000 + rng.randrange(300)) for i in range(250)] + [(7, 7), (5000, 5000)]
+    rng.shuffle(edges)
+    df = spark.createDataFrame(edges, "a long, b long").repartition(16)
+    found = {few: {r.node: r.component for r in components.connected_components(df, few=few).collect()} for few in (0, 10, 100_000)}
+    assert found[0] == found[10] == found[100_000] and set(found[0].values()) >= {0, 1000}
+    rounds, one = (_jobs(spark, lambda n=n: components.connected_components(df, few=n).collect()) for n in (0, 100_000))
+    assert 2 * one < rounds
+    none = spark.createDataFrame([(None, 1), (2, None), (3, 3)], "a long, b long")
+    assert components.connected_components(none, few=100).collect() == []
+
+
+def test_near_classes_take_few_jobs_for_few_links(spark):
+    from valuelink.llm import shingles
+
+    words = [f"w{i}" for i in range(60)]
+    rows = [(i, " ".join(words[: 60 - i % 4]) + f" end{i}") for i in range(40)] + [(100 + i, f"lone text {i} of its own words {i * i}") for i in range(20)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(8)
+    got = []
+    n = _jobs(spark, lambda: got.extend(shingles.near_classes(docs).collect()))
+    assert len(got) == 60 and len({r.component for r in got}) == 21
+    assert n < 110

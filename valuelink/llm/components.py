@@ -2,7 +2,9 @@
 
 Each round is two aggregations and two equi-joins; the edges are cut to the checkpoint folder after every
 round, and the loop ends when a round changes nothing. No edge ever reaches the driver. Before the first
-round each task contracts the edges it holds with a union-find, which shortens long chains.
+round each task contracts the edges it holds with a union-find, which shortens long chains. A caller may name a number
+of edges up to which one task ends the work in the same way: rounds over few edges cost as many tasks, shuffle files
+and checkpoint files as rounds over many.
 """
 
 from __future__ import annotations
@@ -38,7 +40,7 @@ def local_stars(pairs: Iterable[tuple[int, int]]) -> list[tuple[int, int]]:
 
 
 def contract_locally(edges: DataFrame) -> DataFrame:
-    """The same components with fewer edges: every task replaces its edges by stars."""
+    """The same components with fewer edges, (u, v) with v < u: every task replaces its edges by stars."""
 
     def run(batches):
         pairs = ((a, b) for x in batches for a, b in zip(x.column(0).to_pylist(), x.column(1).to_pylist(), strict=True))
@@ -50,13 +52,18 @@ def contract_locally(edges: DataFrame) -> DataFrame:
     return edges.mapInArrow(run, "u long, v long")
 
 
-def connected_components(edges: DataFrame, max_rounds: int = 60, local: bool = True) -> DataFrame:
+def connected_components(edges: DataFrame, max_rounds: int = 60, local: bool = True, few: int = 0) -> DataFrame:
     """(u, v) edges of longs -> (node, component): the smallest node reachable; nodes without an edge do not appear.
 
     Self loops, repeated edges and either direction are allowed; null ends are ignored; no edges give no rows.
+    Where the tasks' own contraction leaves ``few`` edges or fewer, one task contracts these and there are no rounds.
     """
     ship(edges.sparkSession)
     e = contract_locally(edges.toDF("u", "v").where("u is not null and v is not null")) if local else edges
+    if few:
+        e = cut(e)
+        if e.count() <= few:
+            return _with_roots(contract_locally(e.toDF("u", "v").where("u is not null and v is not null").coalesce(1)))
     e = e.toDF("u", "v").where("u is not null and v is not null and u <> v")
     e = e.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct()
     e, mark = cut(e), None
@@ -74,4 +81,9 @@ def connected_components(edges: DataFrame, max_rounds: int = 60, local: bool = T
         e = cut(e)
     else:
         raise RuntimeError(f"components did not settle in {max_rounds} rounds")
-    return e.union(e.select("v", "v")).toDF("u", "v").groupBy("u").agg(F.min("v").alias("component")).withColumnRenamed("u", "node")
+    return _with_roots(e)
+
+
+def _with_roots(stars: DataFrame) -> DataFrame:
+    """(node, component) of stars, their centres included."""
+    return stars.union(stars.select("v", "v")).toDF("u", "v").groupBy("u").agg(F.min("v").alias("component")).withColumnRenamed("u", "node")

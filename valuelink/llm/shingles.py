@@ -32,6 +32,8 @@ BANDS, ROWS = 32, 5
 FACTORS = np.random.default_rng(42).integers(0, 2**63, BANDS * ROWS).astype(np.uint64) * np.uint64(2) + np.uint64(1)
 #: Shingles that are multiplied at once.
 BLOCK = 2048
+#: Edges that one task joins to components, at most; more go through rounds over all tasks.
+FEW = 250_000
 
 
 def shingles_of(text: str, size: int) -> np.ndarray:
@@ -122,7 +124,7 @@ def near_classes(docs: DataFrame, size: int = 5) -> DataFrame:
     found = _joined(found, _apart(first.join(most, ["u", "v"], "left_anti"), found), texts, size)
     parts = cut(_placed(met, found, "node", "comp").select("band", "node", "n", "comp"))
     links = _open(parts).join(texts, "node").groupBy("band").applyInPandas(lambda rows: _across(rows, size), "u long, v long")
-    label = connected_components(found.toDF("u", "v").union(cut(links)))
+    label = connected_components(found.toDF("u", "v").union(links), few=FEW)
     return _placed(marked, label, "node", "component").select("doc_id", "k", "component")
 
 
@@ -130,7 +132,7 @@ def simhash_pairs(nodes: DataFrame, distance: int = 4) -> DataFrame:
     """(u, v): every node with the smallest node of its SimHash class, where their sizes allow it."""
     own = cut(nodes.where("n > 0").select("node", "n", "fp"))
     fps = cut(own.groupBy("fp").agg(F.count("*").alias("held")))
-    label = connected_components(ball_links(fps.select("fp"), distance)).toDF("l_fp", "ball")
+    label = connected_components(ball_links(fps.select("fp"), distance), few=FEW).toDF("l_fp", "ball")
     fps = fps.join(label, F.col("fp") == F.col("l_fp"), "left").select(F.col("fp").alias("f"), "held", F.coalesce("ball", "fp").alias("ball"))
     own = cut(meet(own, cut(fps), [("fp", "f")], "held", own.count()).select("node", "n", "ball"))
     least = own.groupBy(F.col("ball").alias("b")).agg(F.min("node").alias("u"), F.min_by("n", "node").alias("u_n"), F.count("*").alias("members")).where("members > 1")
@@ -185,5 +187,5 @@ def _apart(pairs: DataFrame, found: DataFrame) -> DataFrame:
 
 def _joined(found: DataFrame | None, pairs: DataFrame, texts: DataFrame, size: int) -> DataFrame:
     """(node, component) after the similar ones of the pairs are linked too."""
-    links = cut(verified(pairs, texts, size))
-    return cut(connected_components(links if found is None else found.toDF("u", "v").union(links)))
+    links = verified(pairs, texts, size)
+    return cut(connected_components(links if found is None else found.toDF("u", "v").union(links), few=FEW))
