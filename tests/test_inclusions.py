@@ -3,6 +3,7 @@
 import pytest
 from pyspark.sql import functions as F
 
+from valuelink.functions.attributes import attribute_registry
 from valuelink.operators import affix, baselines, hints, ind_exact, links, partial, relations
 from valuelink.plans.signatures import SignatureStore
 from valuelink.sources.catalog import Catalog, load_catalog
@@ -136,3 +137,16 @@ def test_numeric_and_text_modes(spark):
     assert pairs(ind_exact.discover_inds(cat, mode="numeric")) == {("a", "b")}
     assert pairs(ind_exact.discover_inds(cat, store=SignatureStore(cat, "text"))) == {("c", "b")}
     assert ("c", "b") in pairs(ind_exact.discover_inds(cat, store=SignatureStore(cat, "numeric", numeric_strings=["c.v"])))
+
+
+@pytest.mark.parametrize("method", ["join", "except", "anti", "cursor"])
+def test_baselines_move_each_value_once(spark, data, method):
+    """Values are dealt to tasks by value; the rows that move do not grow with the candidates."""
+    cat = load_catalog(spark, data, tables=["nation", "customer", "supplier"])
+    wide = baselines.replicated(cat, 3)
+    sets = baselines.value_sets(wide, attribute_registry(wide))
+    got = baselines.baseline_inds(wide, method, sets=sets)
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" not in plan and plan.count("hashpartitioning(number") == 1
+    want = {(f"{r.dep_table}.{r.dep_col}", f"{r.ref_table}.{r.ref_col}") for r in ind_exact.discover_inds(wide).collect()}
+    assert {tuple(r) for r in got.collect()} == want
